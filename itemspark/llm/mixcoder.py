@@ -1,0 +1,217 @@
+"""A context-mixing range coder for token ids, many blocks in step.
+
+A block of ids is coded by itself: every model starts afresh and the block carries checksums.
+Blocks of a file are the lanes of NumPy arrays, so one step codes one id of every block.
+
+For each id the order-2 and the order-1 context (the last two ids, the last id) each hold the id
+that last followed them, with a confidence. The proposal is the order-2 id, or the order-1 id
+where the longer context is new. Two adaptive probabilities that the proposal is right, one for
+both confidences and whether the orders agree, one for the recent outcomes in the block, are
+stretched, weighted by weights learned in the block, and squashed into one. A miss is coded with
+order-0 frequencies of id classes, rebuilt as the block goes on. The two outcomes and the order-0
+interval go to a carry-less range coder with 64-bit state and 16-bit words. All arithmetic is on
+integers, so coding and decoding agree on any machine.
+"""
+
+from __future__ import annotations
+
+import numpy as np
+
+BLOCK = 4096
+#: Lanes coded together, which bounds memory (about 60 KB a lane).
+LANES = 1600
+SLOTS2, SLOTS1 = 2048, 1024
+GROUP = GROUPS = 40
+CLASSES = GROUP * GROUPS
+LOW_BITS = 5
+GAIN = 24
+#: Steps after which the order-0 frequencies take in what was seen: ever rarer, as they settle.
+REBUILD = {32, 96, 224, 480, 992, 2016, 3040}
+_TOP, _BOTTOM, _MASK = np.uint64(1 << 48), np.uint64(1 << 40), np.uint64((1 << 40) - 1)
+_W = np.uint64(16)
+
+_p = (np.arange(4096) + 0.5) / 4096
+STRETCH = np.clip(np.round(np.log(_p / (1 - _p)) * 256), -2047, 2047).astype(np.int32)
+#: Wide enough for any weighted sum between two trims of the weights.
+SQUASH = np.clip(np.round(4096 / (1 + np.exp(-np.clip(np.arange(-32768, 32768), -2047, 2047) / 256))), 1, 4080).astype(np.int32)
+TRIM, WEIGHT = 8, 1 << 17
+#: The next confidence by (confidence * 2 + was right), shifted as stored; 1 for an id just taken in.
+_NEXT = np.array([(min(c + 1, 7) if right else max(c >> 1, 1)) << 16 for c in range(8) for right in (0, 1)], np.int32)
+
+
+class _Model:
+    def __init__(self, lanes: int) -> None:
+        self.lane = np.arange(lanes, dtype=np.int64)
+        self.t2, self.t1 = np.zeros(lanes * SLOTS2, np.int32), np.zeros(lanes * SLOTS1, np.int32)
+        self.qa, self.qb = np.full(lanes * 128, 1 << 14, np.int32), np.full(lanes * 16, 1 << 14, np.int32)
+        self.wa, self.wb = np.full(lanes, 45_000, np.int32), np.full(lanes, 20_000, np.int32)
+        self.count = np.ones((lanes, CLASSES), np.int32)
+        self.at2, self.at1, self.at_a, self.at_b = (self.lane * n for n in (SLOTS2, SLOTS1, 128, 16))
+        self.at_class, self.at_group = self.lane * CLASSES, self.lane * GROUPS
+        self.i2, self.i1, self.past = self.at2, self.at1, np.zeros(lanes, np.int64)
+        self.last = np.zeros(lanes, np.uint32)
+        self.recent: list[np.ndarray] = []
+        self.step = 0
+        self._rebuild()
+
+    def _rebuild(self) -> None:
+        flat = self.count.ravel()
+        if self.recent:
+            flat += (GAIN * np.bincount((self.at_class + (np.array(self.recent) >> LOW_BITS)).ravel(), minlength=flat.size)).astype(np.int32)
+            self.recent.clear()
+        start = np.zeros(flat.size + 1, np.int32)
+        start[:-1] = (np.cumsum(self.count, 1, dtype=np.int32) - self.count).ravel()
+        self.start = start
+        self.rows = start[:-1].reshape(-1, GROUP)
+        self.heads = np.ascontiguousarray(self.rows[:, 0].reshape(-1, GROUPS))
+        self.total = CLASSES + GAIN * self.step
+
+    def predict(self) -> np.ndarray:
+        """The part of 32768 that goes to the proposal ``self.p``."""
+        e2, e1 = self.t2.take(self.i2), self.t1.take(self.i1)
+        self.c2, self.c1, self.h2, self.h1 = e2 >> 16, e1 >> 16, e2 & 0xFFFF, e1 & 0xFFFF
+        self.p = np.where(self.c2 > 0, self.h2, self.h1)
+        self.ka = self.at_a + (self.c2 * 16 + self.c1 * 2 + (self.h1 == self.h2))
+        self.kb = self.at_b + self.past
+        self.a, self.b = self.qa.take(self.ka), self.qb.take(self.kb)
+        self.sa, self.sb = STRETCH.take(self.a >> 4), STRETCH.take(self.b >> 4)
+        x = (self.wa * self.sa + self.wb * self.sb) >> 16
+        self.q = SQUASH.take(x + 32768)
+        return self.q << 3
+
+    def update(self, ids: np.ndarray, hit: np.ndarray) -> None:
+        gain = hit * np.int32(4096) - self.q
+        self.wa += self.sa * gain >> 8
+        self.wb += self.sb * gain >> 8
+        if self.step % TRIM == 0:
+            for w in (self.wa, self.wb):
+                np.clip(w, -WEIGHT, WEIGHT, out=w)
+        goal = hit * np.int32(65535)
+        self.qa[self.ka] = self.a + ((goal - self.a) >> 4)
+        self.qb[self.kb] = self.b + ((goal - self.b) >> 5)
+        self.past = (self.past * 2 + hit) & 15
+        for table, at, held, c in ((self.t2, self.i2, self.h2, self.c2), (self.t1, self.i1, self.h1, self.c1)):
+            table[at] = np.where(c < 2, ids, held) | _NEXT.take(c * 2 + (held == ids))
+        self.recent.append(ids)
+        x = ids.astype(np.uint32) * np.uint32(2654435761)
+        self.i1 = self.at1 + (x >> np.uint32(22))
+        self.i2 = self.at2 + ((x ^ self.last) * np.uint32(0xC2B2AE35) >> np.uint32(21))
+        self.last = (x >> np.uint32(5)) + np.uint32(0x27D4EB2F)
+        self.step += 1
+        if self.step in REBUILD:
+            self._rebuild()
+
+
+class _Writer:
+    def __init__(self, lanes: int, room: int) -> None:
+        self.low, self.range = np.zeros(lanes, np.uint64), np.full(lanes, (1 << 64) - 1, np.uint64)
+        self.out, self.used, self.room = np.zeros(lanes * room, np.uint16), np.arange(lanes, dtype=np.int64) * room, room
+
+    def _emit(self, at: np.ndarray, low: np.ndarray) -> None:
+        self.out[self.used[at]] = (low >> np.uint64(48)).astype(np.uint16)
+        self.used[at] += 1
+
+    def settle(self) -> None:
+        low, width = self.low, self.range
+        open_ = ((low ^ (low + width)) < _TOP) | (width < _BOTTOM)
+        at = np.flatnonzero(open_)
+        while len(at):
+            lo, wi = low[at], width[at]
+            split = (lo ^ (lo + wi)) >= _TOP
+            if split.any():
+                wi = np.where(split, (np.uint64(0) - lo) & _MASK, wi)
+            self._emit(at, lo)
+            lo, wi = lo << _W, wi << _W
+            low[at], width[at] = lo, wi
+            at = at[((lo ^ (lo + wi)) < _TOP) | (wi < _BOTTOM)]
+
+    def finish(self) -> list[bytes]:
+        every = np.arange(len(self.low))
+        for _ in range(4):
+            self._emit(every, self.low)
+            self.low <<= _W
+        begin = every * self.room
+        return [self.out[b:e].astype("<u2", copy=False).tobytes() for b, e in zip(begin.tolist(), self.used.tolist(), strict=True)]
+
+
+def encode(grid: np.ndarray) -> list[bytes]:
+    """The payload of each row of ``grid`` (blocks x ids)."""
+    lanes, steps = grid.shape
+    model, coder = _Model(lanes), _Writer(lanes, steps * 3 + 8)
+    for ids in np.ascontiguousarray(grid.T.astype(np.int32)):
+        f = model.predict().astype(np.uint64)
+        hit = ids == model.p
+        r = coder.range >> np.uint64(15)
+        rf = r * f
+        coder.range = np.where(hit, rf, (r << np.uint64(15)) - rf)
+        coder.low += rf * ~hit
+        at = np.flatnonzero(~hit)
+        x = ids[at]
+        k = model.at_class[at] + (x >> LOW_BITS)
+        begin = model.start.take(k).astype(np.int64)
+        freq = _freq(model, k, begin)
+        r = coder.range[at] // np.uint64(model.total << LOW_BITS)
+        coder.low[at] += r * ((begin << LOW_BITS) + (x & ((1 << LOW_BITS) - 1)) * freq).astype(np.uint64)
+        coder.range[at] = r * freq.astype(np.uint64)
+        coder.settle()
+        model.update(ids, hit)
+    return coder.finish()
+
+
+def _freq(model: _Model, k: np.ndarray, begin: np.ndarray) -> np.ndarray:
+    """Frequency of class ``k``: the next class's start (the total, after a lane's last) less its own."""
+    end = model.start.take(k + 1).astype(np.int64)
+    return np.where(end > begin, end, model.total) - begin
+
+
+def decode(payloads: list[bytes], steps: int) -> np.ndarray:
+    """The ids of blocks; the inverse of ``encode``."""
+    lanes = len(payloads)
+    model = _Model(lanes)
+    size = np.fromiter(map(len, payloads), np.int64, lanes) // 2
+    words = np.frombuffer(b"".join([*payloads, b"\0" * 64]), "<u2").astype(np.uint64)
+    last_word = len(words) - 1
+    at_word = np.append(0, np.cumsum(size))[:-1]
+    code = np.zeros(lanes, np.uint64)
+    for _ in range(4):
+        code = (code << _W) | words[at_word]
+        at_word = at_word + 1
+    low, width = np.zeros(lanes, np.uint64), np.full(lanes, (1 << 64) - 1, np.uint64)
+    out = np.empty((steps, lanes), np.int32)
+    for step in range(steps):
+        f = model.predict().astype(np.uint64)
+        r = width >> np.uint64(15)
+        rf = r * f
+        hit = code - low < rf
+        width = np.where(hit, rf, (r << np.uint64(15)) - rf)
+        low += rf * ~hit
+        ids = model.p
+        at = np.flatnonzero(~hit)
+        r = width[at] // np.uint64(model.total << LOW_BITS)
+        v = np.minimum((code[at] - low[at]) // r, np.uint64((model.total << LOW_BITS) - 1)).astype(np.int64)
+        v_class = (v >> LOW_BITS).astype(np.int32)[:, None]
+        group = np.count_nonzero(model.heads.take(at, 0) <= v_class, 1) - 1
+        cls = group * GROUP + np.count_nonzero(model.rows.take(model.at_group[at] + group, 0) <= v_class, 1) - 1
+        k = model.at_class[at] + cls
+        begin = model.start.take(k).astype(np.int64)
+        freq = _freq(model, k, begin)
+        x = (v - (begin << LOW_BITS)) // freq
+        ids[at] = (cls << LOW_BITS) + x
+        low[at] += r * ((begin << LOW_BITS) + x * freq).astype(np.uint64)
+        width[at] = r * freq.astype(np.uint64)
+
+        at = np.flatnonzero(((low ^ (low + width)) < _TOP) | (width < _BOTTOM))
+        while len(at):
+            lo, wi = low[at], width[at]
+            split = (lo ^ (lo + wi)) >= _TOP
+            if split.any():
+                wi = np.where(split, (np.uint64(0) - lo) & _MASK, wi)
+            w = at_word[at]
+            code[at] = (code[at] << _W) | words[np.minimum(w, last_word)]
+            at_word[at] = w + 1
+            lo, wi = lo << _W, wi << _W
+            low[at], width[at] = lo, wi
+            at = at[((lo ^ (lo + wi)) < _TOP) | (wi < _BOTTOM)]
+        out[step] = ids
+        model.update(ids, hit)
+    return np.ascontiguousarray(out.T)

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from itemspark.llm import bpe, near_dup, packing, quality
+from itemspark.llm import bpe, near_dup, packing, quality, tokenfile
 from itemspark.session import table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -23,6 +23,10 @@ def op2_dominance_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"))
 
 
+def op3_mixing_coder(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return tokenfile.read(tokenfile.write(table(spark, sf_dir, "documents")))
+
+
 def op4_speculative_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.digests(table(spark, sf_dir, "documents"))
 
@@ -32,7 +36,7 @@ def op5_minhash_stars(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Query]:
-    return {"op1_isolation_rules": op1_isolation_rules, "op2_dominance_packing": op2_dominance_packing, "op4_speculative_bpe": op4_speculative_bpe, "op5_minhash_stars": op5_minhash_stars}
+    return {"op1_isolation_rules": op1_isolation_rules, "op2_dominance_packing": op2_dominance_packing, "op3_mixing_coder": op3_mixing_coder, "op4_speculative_bpe": op4_speculative_bpe, "op5_minhash_stars": op5_minhash_stars}
 
 
 def oracle_sql() -> dict[str, str]:
