@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from itemspark.llm import bpe, near_dup, packing, quality, tokenfile
+from itemspark.llm import bpe, near_dup, packing, quality, tokenfile, warc
 from itemspark.session import table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -35,9 +35,31 @@ def op5_minhash_stars(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_dup.near_duplicates(table(spark, sf_dir, "documents"), width=3, percent=85)
 
 
+def op6_warc_chunks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    manifest = warc.write(warc.plan_records(table(spark, sf_dir, "pages")))
+    return warc.pages_of(warc.read(manifest, with_bytes=False))
+
+
 def queries() -> dict[str, Query]:
-    return {"op1_isolation_rules": op1_isolation_rules, "op2_dominance_packing": op2_dominance_packing, "op3_mixing_coder": op3_mixing_coder, "op4_speculative_bpe": op4_speculative_bpe, "op5_minhash_stars": op5_minhash_stars}
+    found = [op1_isolation_rules, op2_dominance_packing, op3_mixing_coder, op4_speculative_bpe, op5_minhash_stars, op6_warc_chunks]
+    return {f.__name__: f for f in found}
+
+
+OP6_SQL = """
+WITH p AS (SELECT page_id, encode(coalesce(html, '')) AS body FROM pages),
+s AS (SELECT page_id, octet_length(body) AS payload_bytes, sha1(coalesce(body, ''::BLOB)) AS h FROM p),
+d AS (
+  SELECT page_id, payload_bytes, max(page_id) OVER (PARTITION BY h) AS stored,
+    list_aggregate(list_transform(range(32), lambda i:
+      substr('ABCDEFGHIJKLMNOPQRSTUVWXYZ234567', 1 + CAST(
+        ((('0x' || substr(h, CAST(1 + (i // 8) * 10 AS INT), 10))::BIGINT >> (35 - 5 * (i % 8))) & 31) AS INT), 1)), 'string_agg', '') AS payload_digest
+  FROM s)
+SELECT page_id, CAST(payload_bytes AS BIGINT) AS payload_bytes, payload_digest,
+  CASE WHEN page_id < stored THEN 'revisit' ELSE 'response' END AS record_type,
+  CASE WHEN page_id < stored THEN stored END AS refers_to
+FROM d
+"""
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op6_warc_chunks": OP6_SQL}
