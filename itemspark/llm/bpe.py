@@ -27,16 +27,6 @@ from itemspark.session import ship
 END = "</w>"
 
 
-def byte_symbols() -> list[str]:
-    """The printable character that stands for each byte value in the vocabulary."""
-    plain = {*range(33, 127), *range(161, 173), *range(174, 256)}
-    out, spare = [], 256
-    for b in range(256):
-        out.append(chr(b) if b in plain else chr(spare))
-        spare += b not in plain
-    return out
-
-
 class Merges:
     """The vocabulary and merge list, with the arrays that the border test reads."""
 
@@ -61,7 +51,7 @@ class Merges:
         ranks = np.array([r for r, _ in self.rank.values()], np.int64)
         order = np.argsort(keys)
         self.pair_key, self.pair_rank, self.n = keys[order], ranks[order], n
-        self.symbol = byte_symbols()
+        self.symbol = tokens.byte_symbols()
         self.longest = max(len(t.removesuffix(END)) for t in self.vocab)
         #: Entries that merging their own text doesn't give back are never proposed.
         self.reachable = {t: i for t, i in self.vocab.items() if self.merge(self._atoms(t)) == [i]}

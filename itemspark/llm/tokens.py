@@ -57,19 +57,35 @@ def words(text: str | None) -> list[str]:
     return _WORD.findall(text.lower())
 
 
+def byte_symbols() -> list[str]:
+    """The printable character that stands for each byte value in the vocabulary."""
+    plain = {*range(33, 127), *range(161, 173), *range(174, 256)}
+    out, spare = [], 256
+    for b in range(256):
+        out.append(chr(b) if b in plain else chr(spare))
+        spare += b not in plain
+    return out
+
+
 def library_encoder(path: str | None = None) -> Callable[[list[str]], list[list[int]]]:
+    """Ids by the library: its BPE model on safely cut words, its whole chain on other texts."""
     tok = library(path)
+    model, symbol = tok.model, byte_symbols()
 
-    def encode(keys: list[str]) -> list[list[int]]:
-        return [x.ids for x in tok.encode_batch_fast([k.removeprefix(WHOLE) for k in keys], add_special_tokens=False)]
+    def ids(key: str) -> list[int]:
+        if key in SPECIAL:
+            return [SPECIAL[key]]
+        if key.startswith(WHOLE):
+            return tok.encode(key[1:], add_special_tokens=False).ids
+        return [t.id for t in model.tokenize(key if key.isascii() else "".join([symbol[b] for b in key.encode("utf-8")]))]
 
-    return encode
+    return lambda keys: [ids(k) for k in keys]
 
 
 class WordCache:
     """Ids of words seen so far. When there are more than ``most``, those met once are forgotten."""
 
-    def __init__(self, encode: Callable[[list[str]], list[list[int]]], most: int = 400_000) -> None:
+    def __init__(self, encode: Callable[[list[str]], list[list[int]]], most: int = 250_000) -> None:
         self.encode, self.most = encode, most
         self.clear()
 
