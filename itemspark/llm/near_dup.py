@@ -3,10 +3,10 @@
 1. One pass over the texts gives each row the fingerprint of its shingle set, band keys and a
    short signature. Rows with equal sets form a class, stood for by its smallest id.
 2. Class representatives that share a band key are candidates. A bucket of n members is not
-   expanded into n*n/2 pairs: each member is compared with the bucket's leader, verified links
-   are merged into components, and only members outside a bucket's largest component are then
-   compared with the members of other components. Pairs inside one component need no test, as
-   their link cannot change the result; no other pair of a bucket is left out.
+   expanded into n*n/2 pairs: each member is compared with the bucket's leader, and verified
+   links are merged into components. Pairs inside one component need no test, as their link
+   cannot change the result. A pair across components is left out only where a bound proves
+   that it is no link (``_across``); all others are compared.
 3. Candidates pass the signature check (an estimate, with five standard deviations of slack),
    then the exact check on full shingle sets.
 4. Components come from alternating large-star and small-star steps on tables.
@@ -25,7 +25,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from itemspark.llm import textbuf
@@ -176,6 +176,59 @@ def components(links: DataFrame, name: str = "stars") -> DataFrame:
     return nodes.unionByName(edges.select(F.col("b").alias("node"), F.col("b").alias("root")).distinct())
 
 
+def _across(docs: DataFrame, own: DataFrame, open_keys: DataFrame, width: int, percent: int) -> DataFrame:
+    """Pairs (a, b) of different components in one bucket that can still be links.
+
+    Let p be the root of the bucket's largest component and D(x) the shingles in just one of x
+    and p. Sets x and y differ in |D(x)| + |D(y)| - 2 |D(x) & D(y)| shingles, and a link allows
+    tau(x, y) = (1 - t) / (1 + t) * (|x| + |y|). So x itself links with p or not by |D(x)|. For an
+    x that does not, |D(x)| > tau(x, p), a link with y needs
+        |D(x) & D(y)| >= (|D(x)| + |D(y)| - tau(x, y)) / 2,
+    which is at least |D(x)| - tau(x, y) and at least (|D(y)| + tau(p, p)/2 - tau(y, y)/2) / 2:
+    about half of the smaller D. Hence such pairs share an element among the rarest few of each D
+    (prefix filtering). Copies edited in different places share none there, so a large group of
+    them makes no pairs, while no link is lost.
+    """
+    placed = cut(own.join(open_keys.select("key", F.col("main.root").alias("lead")).hint("merge"), "key").select("doc", "root", "lead").distinct(), "placed")
+    members = placed.select("doc").union(placed.select("lead")).distinct()
+    sets = cut(_sets(docs.join(members.hint("merge"), "doc", "left_semi"), width).dropDuplicates(["doc"]), "open-sets")
+
+    def differences(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for doc, root, lead, x, y in zip(*batch.columns, strict=True):
+                x, y = np.frombuffer(x.as_buffer(), np.int64), np.frombuffer(y.as_buffer(), np.int64)
+                odd = np.setxor1d(x, y, assume_unique=True)
+                # a row for p's own copy, too, as it has no difference
+                n = max(1, len(odd))
+                fixed = [pa.array(np.full(n, v, np.int64)) for v in (doc.as_py(), root.as_py(), lead.as_py(), len(x), len(y), len(odd))]
+                yield pa.RecordBatch.from_arrays([*fixed, pa.array(odd if len(odd) else [None], pa.int64())], names=["doc", "root", "lead", "size", "lead_size", "odd", "item"])
+
+    joined = placed.join(sets.withColumnRenamed("set", "x").hint("merge"), "doc").join(sets.select(F.col("doc").alias("lead"), F.col("set").alias("y")).hint("merge"), "lead")
+    rows = joined.select("doc", "root", "lead", "x", "y").mapInArrow(differences, "doc long, root long, lead long, size long, lead_size long, odd long, item long")
+    t = percent / 100
+    part = (1 - t) / (1 + t)
+    linked = (100 + percent) * F.col("odd") <= (100 - percent) * (F.col("size") + F.col("lead_size"))
+    least_x = F.greatest(F.lit(1), F.ceil(F.col("odd") - part * (1 + 1 / t) * F.col("size") - 1e-6))
+    least_y = F.greatest(F.lit(1), F.ceil((F.col("odd") + part * (F.col("lead_size") - F.col("size"))) / 2 - 1e-6))
+    rows = rows.withColumns({"linked": linked, "reach_x": F.col("odd") - least_x + 1, "reach_y": F.col("odd") - least_y + 1})
+    rows = cut(rows, "differences")
+    direct = rows.filter("linked and root <> lead and doc <> lead").select(F.greatest("doc", "lead").alias("a"), F.least("doc", "lead").alias("b")).distinct()
+    items = rows.filter("item is not null")
+    often = cut(items.groupBy("lead", "item").agg(F.count("*").alias("n")), "item-counts")
+    # ranks and sums inside one D: its rows only, at most two sets' sizes
+    whole = Window.partitionBy("doc", "lead")
+    counted = items.join(often.hint("merge"), ["lead", "item"]).withColumns({"place": F.row_number().over(whole.orderBy("n", "item")), "common": F.sum(F.when(F.col("n") > 1, 1).otherwise(0)).over(whole)})
+    counted = counted.filter("n > 1").withColumns({"by_x": ~F.col("linked") & F.expr("root <> lead and place <= reach_x and odd - reach_x + 1 <= common"), "by_y": F.expr("place <= reach_y and odd - reach_y + 1 <= common")})
+    ranked = cut(counted.filter("by_x or by_y"), "rarest")
+    side = lambda n: [F.col(c).alias(f"{c}{n}") for c in ("doc", "root", "size", "odd", "common")]
+    left, right = ranked.filter("by_x").select("lead", "item", *side(1)), ranked.filter("by_y").select("lead", "item", *side(2))
+    # elements held by one member only can't be shared
+    differ = F.col("odd1") + F.col("odd2") - 2 * F.least("common1", "common2")
+    can_be = (100 + percent) * differ <= (100 - percent) * (F.col("size1") + F.col("size2"))
+    found = left.join(right.hint("merge"), ["lead", "item"]).filter((F.col("root1") != F.col("root2")) & can_be).select(F.col("doc1").alias("d1"), F.col("doc2").alias("d2"))
+    return found.select(F.greatest("d1", "d2").alias("a"), F.least("d1", "d2").alias("b")).union(direct).distinct()
+
+
 def near_duplicates(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", width: int = 3, percent: int = 85) -> DataFrame:
     """For each row: its id, n_shingles, component_id and kept (see the module's text)."""
     ship(docs.sparkSession)
@@ -194,8 +247,7 @@ def near_duplicates(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "tex
     shared = member.groupBy("key").agg(F.count("*").alias("n")).filter("n > 1").select("key")
     member = cut(member.join(shared.hint("merge"), "key"), "members")
     root = member.select("doc", F.col("doc").alias("root")).distinct()
-    links = None
-    tested = None
+    links = tested = comp = None
     for k in range(LEADER_ROUNDS + 1):
         own = cut(member.join(root.hint("merge"), "doc"), f"own{k}")
         by_root = own.groupBy("key", "root").agg(F.count("*").alias("n"), F.min(F.struct(F.xxhash64("doc", F.lit(k)).alias("h"), "doc")).alias("lead"))
@@ -203,22 +255,18 @@ def near_duplicates(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "tex
         if k < LEADER_ROUNDS:
             leader = F.col("low") if k == 0 else F.col("lead.doc")
             pairs = own.join(open_keys.select("key", leader.alias("b")).hint("merge"), "key").filter("doc <> b")
-            pairs = pairs.select(F.greatest("doc", "b").alias("a"), F.least("doc", "b").alias("b"))
+            pairs = pairs.select(F.greatest("doc", "b").alias("a"), F.least("doc", "b").alias("b")).distinct()
         else:
-            placed = own.join(open_keys.select("key", F.col("main.root").alias("main")).hint("merge"), "key")
-            minor = placed.filter("root <> main").select("key", F.col("doc").alias("d1"), F.col("root").alias("r1"))
-            every = placed.select("key", F.col("doc").alias("d2"), F.col("root").alias("r2"))
-            pairs = minor.join(every.hint("merge"), "key").filter("r1 <> r2")
-            pairs = pairs.select(F.greatest("d1", "d2").alias("a"), F.least("d1", "d2").alias("b"))
-        pairs = pairs.distinct()
+            pairs = _across(sent, own, open_keys, width, percent)
         if tested is not None:
             pairs = pairs.join(tested.hint("merge"), ["a", "b"], "left_anti")
         pairs = cut(pairs, f"pairs{k}")
         found = _verified(sent, chosen, pairs, width, percent, minimum, f"round{k}")
         links = found if links is None else links.unionByName(found)
         tested = pairs if tested is None else tested.unionByName(pairs)
-        comp = cut(components(links, f"stars{k}"), f"components{k}")
-        root = member.select("doc").distinct().join(comp.select(F.col("node").alias("doc"), "root").hint("merge"), "doc", "left").select("doc", F.coalesce("root", "doc").alias("root"))
+        if comp is None or not found.isEmpty():
+            comp = cut(components(links, f"stars{k}"), f"components{k}")
+            root = member.select("doc").distinct().join(comp.select(F.col("node").alias("doc"), "root").hint("merge"), "doc", "left").select("doc", F.coalesce("root", "doc").alias("root"))
 
     named = all_rows.select("doc", "n_shingles", "f1", "f2").join(classes.hint("merge"), ["f1", "f2"], "left")
     named = named.select("doc", "n_shingles", F.when(F.col("n_shingles") > 0, F.col("rep")).otherwise(F.col("doc")).alias("node"))
