@@ -9,6 +9,7 @@ Of records with equal payloads the one with the largest id is stored in full, th
 it; they keep the payload digest and, in their HTTP head, the full length. Payloads below
 ``least`` bytes are never revisited.
 
+Each record is a gzip member of its own, as is usual for archives of this kind.
 Archives are written by tasks under names of their own attempt; the manifest table names those
 that count. Defined results: a null payload is empty; a null id takes part as a record of its own
 that never revisits nor is revisited; repeated ids are written each; an empty table gives an empty
@@ -20,6 +21,7 @@ from __future__ import annotations
 import base64
 import hashlib
 import uuid
+import zlib
 from collections.abc import Iterator
 
 import pyarrow as pa
@@ -58,12 +60,13 @@ class ArchiveWriter:
 
     def _record(self, kind: str, fields: list[tuple[str, str]], head: bytes, body: memoryview | bytes) -> None:
         lines = [("WARC-Type", kind), *fields, ("Content-Length", str(len(head) + len(body)))]
-        self.out.write(("WARC/1.1\r\n" + "".join(f"{k}: {v}\r\n" for k, v in lines) + "\r\n").encode("utf-8"))
-        self.out.write(head)
+        member = zlib.compressobj(4, zlib.DEFLATED, 31)
+        first = ("WARC/1.1\r\n" + "".join(f"{k}: {v}\r\n" for k, v in lines) + "\r\n").encode("utf-8")
+        self.out.write(member.compress(first + head))
         view = memoryview(body)
         for at in range(0, len(view), CHUNK):
-            self.out.write(view[at : at + CHUNK])
-        self.out.write(b"\r\n\r\n")
+            self.out.write(member.compress(view[at : at + CHUNK]))
+        self.out.write(member.compress(b"\r\n\r\n") + member.flush())
         self.records += 1
 
     def info(self) -> None:
@@ -90,7 +93,7 @@ def write(records: DataFrame, folder: str | None = None) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         where, base = fs.FileSystem.from_uri(folder)
         where.create_dir(base, recursive=True)
-        name = f"{base}/pages-{TaskContext.get().partitionId():06d}-{uuid.uuid4().hex}.warc"
+        name = f"{base}/pages-{TaskContext.get().partitionId():06d}-{uuid.uuid4().hex}.warc.gz"
         writer = None
         for b in batches:
             if b.num_rows and writer is None:
@@ -184,8 +187,8 @@ def read(manifest: DataFrame, *, chunk: int = CHUNK, with_bytes: bool = True) ->
                 where, _ = fs.FileSystem.from_uri(folder)
                 rows: list[dict] = []
                 held = 0
-                with where.open_input_stream(file, buffer_size=1 << 20) as raw:
-                    for row in read_records(_Lines(raw), chunk):
+                with where.open_input_stream(file, buffer_size=1 << 20, compression=None) as raw:
+                    for row in read_records(_Lines(_Inflated(raw)), chunk):
                         if not with_bytes:
                             if not row["last"]:
                                 continue
@@ -202,8 +205,30 @@ def read(manifest: DataFrame, *, chunk: int = CHUNK, with_bytes: bool = True) ->
     return manifest.select("file", "folder").repartition(n).mapInArrow(run, _ROW)
 
 
+class _Inflated:
+    """The members of a gzip file, one after another, a bounded piece at a time."""
+
+    def __init__(self, raw) -> None:
+        self.raw, self.member, self.rest = raw, None, b""
+
+    def read(self, n: int) -> bytes:
+        while data := self.rest or self.raw.read(1 << 16):
+            if self.member is None:
+                self.member = zlib.decompressobj(31)
+            out = self.member.decompress(data, n)
+            if self.member.eof:
+                self.rest, self.member = self.member.unused_data, None
+            else:
+                self.rest = self.member.unconsumed_tail
+            if out:
+                return out
+        if self.member is not None:
+            raise ValueError("archive ends inside a member")
+        return b""
+
+
 class _Lines:
-    """Buffered lines and reads over an Arrow input stream."""
+    """Buffered lines and reads over a stream."""
 
     def __init__(self, raw, block: int = 1 << 20) -> None:
         self.raw, self.block, self.data, self.at = raw, block, b"", 0
