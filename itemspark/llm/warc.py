@@ -97,7 +97,7 @@ def write(records: DataFrame, folder: str | None = None) -> DataFrame:
         writer = None
         for b in batches:
             if b.num_rows and writer is None:
-                writer = ArchiveWriter(where.open_output_stream(name))
+                writer = ArchiveWriter(where.open_output_stream(name, compression=None))
                 writer.info()
             for page, url, payload, digest, refers in zip(*b.columns, strict=True):
                 writer.page(page.as_py(), url.as_py(), payload.as_buffer() or b"", digest.as_py(), refers.as_py())
