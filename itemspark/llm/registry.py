@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from itemspark.llm import bpe, near_dup, packing, quality, tokenfile, warc
+from itemspark.llm import ann, bpe, near_dup, packing, quality, tokenfile, warc
 from itemspark.session import table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -40,8 +40,12 @@ def op6_warc_chunks(spark: SparkSession, sf_dir: str) -> DataFrame:
     return warc.pages_of(warc.read(manifest, with_bytes=False))
 
 
+def op7_multiprobe_hashing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ann.search(table(spark, sf_dir, "embeddings"))
+
+
 def queries() -> dict[str, Query]:
-    found = [op1_isolation_rules, op2_dominance_packing, op3_mixing_coder, op4_speculative_bpe, op5_minhash_stars, op6_warc_chunks]
+    found = [op1_isolation_rules, op2_dominance_packing, op3_mixing_coder, op4_speculative_bpe, op5_minhash_stars, op6_warc_chunks, op7_multiprobe_hashing]
     return {f.__name__: f for f in found}
 
 
