@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from itemspark.llm import ann, bpe, near_dup, packing, quality, tokenfile, warc
+from itemspark.llm import ann, bpe, langid, near_dup, packing, quality, tokenfile, warc
 from itemspark.session import table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -44,8 +44,15 @@ def op7_multiprobe_hashing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ann.search(table(spark, sf_dir, "embeddings"))
 
 
+def op8_nearest_centroid(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    model = langid.fit(docs)
+    found = langid.identify(docs.select("doc_id", "text"), model)
+    return found.select("doc_id", langid.held_out(F.col("doc_id")).alias("held_out"), "lang_pred", F.round("score", 9).alias("score"), "rejected")
+
+
 def queries() -> dict[str, Query]:
-    found = [op1_isolation_rules, op2_dominance_packing, op3_mixing_coder, op4_speculative_bpe, op5_minhash_stars, op6_warc_chunks, op7_multiprobe_hashing]
+    found = [op1_isolation_rules, op2_dominance_packing, op3_mixing_coder, op4_speculative_bpe, op5_minhash_stars, op6_warc_chunks, op7_multiprobe_hashing, op8_nearest_centroid]
     return {f.__name__: f for f in found}
 
 
