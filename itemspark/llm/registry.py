@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from itemspark.llm import ann, bpe, langid, near_dup, packing, quality, tokenfile, warc
+from itemspark.llm import ann, bpe, chat, langid, near_dup, packing, quality, tokenfile, warc
 from itemspark.session import table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -51,8 +51,16 @@ def op8_nearest_centroid(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", langid.held_out(F.col("doc_id")).alias("held_out"), "lang_pred", F.round("score", 9).alias("score"), "rejected")
 
 
+def op9_reply_trees(spark: SparkSession, sf_dir: str) -> DataFrame:
+    turns = table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
+    both = "</s>[INST] ok [/INST]"
+    extra = spark.createDataFrame([(-7, 0, "user", both), (-7, 1, "assistant", both)], "conv_id long, turn long, role string, text string")
+    formatted = chat.conversations(chat.chain(turns.unionByName(extra)))
+    return chat.digests(formatted).withColumnRenamed("tree", "conv_id")
+
+
 def queries() -> dict[str, Query]:
-    found = [op1_isolation_rules, op2_dominance_packing, op3_mixing_coder, op4_speculative_bpe, op5_minhash_stars, op6_warc_chunks, op7_multiprobe_hashing, op8_nearest_centroid]
+    found = [op1_isolation_rules, op2_dominance_packing, op3_mixing_coder, op4_speculative_bpe, op5_minhash_stars, op6_warc_chunks, op7_multiprobe_hashing, op8_nearest_centroid, op9_reply_trees]
     return {f.__name__: f for f in found}
 
 
@@ -72,5 +80,19 @@ FROM d
 """
 
 
+OP9_SQL = """
+WITH t AS (
+  SELECT conv_id, turn, coalesce(role, '') AS role, coalesce(text, '') AS text FROM conversations
+  UNION ALL SELECT * FROM (VALUES (-7, 0, 'user', '</s>[INST] ok [/INST]'), (-7, 1, 'assistant', '</s>[INST] ok [/INST]')) v(conv_id, turn, role, text)),
+e AS (SELECT *, replace(replace(text, '\\', '\\\\'), '<|', '<\\|') AS et, replace(replace(role, '\\', '\\\\'), '<|', '<\\|') AS er FROM t)
+SELECT conv_id, count(*) AS n_turns,
+  sha256(string_agg(role || chr(10) || text || chr(10), '' ORDER BY turn, role, text)) AS turns_sha256,
+  CAST(coalesce(sum(length(text)) FILTER (role = 'assistant'), 0) AS BIGINT) AS loss_chars,
+  sha256(coalesce(string_agg(text, '' ORDER BY turn, role, text) FILTER (role = 'assistant'), '')) AS loss_sha256,
+  CAST(sum(8 + length(er) + 1 + length(et) + 8) AS BIGINT) AS formatted_chars
+FROM e GROUP BY conv_id
+"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {"op6_warc_chunks": OP6_SQL}
+    return {"op6_warc_chunks": OP6_SQL, "op9_reply_trees": OP9_SQL}
