@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from itemspark.llm import ann, bpe, chat, langid, near_dup, packing, quality, tokenfile, warc
+from itemspark.llm import ann, bpe, chat, langid, near_dup, packing, pii, quality, tokenfile, warc
 from itemspark.session import table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -59,8 +59,12 @@ def op9_reply_trees(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat.digests(formatted).withColumnRenamed("tree", "conv_id")
 
 
+def op10_disclosure(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.find(table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict[str, Query]:
-    found = [op1_isolation_rules, op2_dominance_packing, op3_mixing_coder, op4_speculative_bpe, op5_minhash_stars, op6_warc_chunks, op7_multiprobe_hashing, op8_nearest_centroid, op9_reply_trees]
+    found = [op1_isolation_rules, op2_dominance_packing, op3_mixing_coder, op4_speculative_bpe, op5_minhash_stars, op6_warc_chunks, op7_multiprobe_hashing, op8_nearest_centroid, op9_reply_trees, op10_disclosure]
     return {f.__name__: f for f in found}
 
 
