@@ -92,16 +92,17 @@ def paths(tree: DataFrame, *, best: int | None = None) -> DataFrame:
     # the tree key may be null, which joins must match
     both = lambda a, b, on: F.expr(f"{a}.tree <=> {b}.tree") & on
     there = links.select(F.col("tree"), F.col("node").alias("up")).distinct()
-    known = links.alias("n").join(there.alias("p"), both("n", "p", F.expr("n.parent = p.up")), "left").select("n.tree", "n.node", F.col("p.up").alias("up"))
+    known = links.alias("n").join(there.alias("p"), both("n", "p", F.expr("n.parent = p.up"))).select("n.tree", "n.node", F.col("p.up").alias("up"))
     jump = cut(known, "jump0")
-    leaves = jump.alias("n").join(jump.alias("c"), both("n", "c", F.expr("c.up = n.node")), "left_anti").select("n.tree", F.col("n.node").alias("leaf"))
+    leaves = links.alias("n").join(jump.alias("c"), both("n", "c", F.expr("c.up = n.node")), "left_anti").select("n.tree", F.col("n.node").alias("leaf"))
     found = cut(leaves.select("tree", "leaf", F.col("leaf").alias("node"), F.lit(0).alias("away")), "paths0")
     step, r = 1, 0
-    while not jump.filter("up is not null").isEmpty():
-        more = found.alias("f").join(jump.filter("up is not null").alias("j"), both("f", "j", F.expr("f.node = j.node"))).select("f.tree", "f.leaf", F.col("j.up").alias("node"), (F.col("f.away") + step).alias("away"))
+    # only nodes with an ancestor so far away stay, so the rounds get smaller
+    while not jump.isEmpty():
+        more = found.alias("f").join(jump.alias("j"), both("f", "j", F.expr("f.node = j.node"))).select("f.tree", "f.leaf", F.col("j.up").alias("node"), (F.col("f.away") + step).alias("away"))
         r += 1
         found = cut(found.unionByName(more), f"paths{r}")
-        higher = jump.alias("a").join(jump.alias("b"), both("a", "b", F.expr("a.up = b.node")), "left").select("a.tree", "a.node", F.col("b.up").alias("up"))
+        higher = jump.alias("a").join(jump.alias("b"), both("a", "b", F.expr("a.up = b.node"))).select("a.tree", "a.node", F.col("b.up").alias("up"))
         jump = cut(higher, f"jump{r}")
         step *= 2
         if step > 1 << 40:
