@@ -7,8 +7,8 @@
    links are merged into components. Pairs inside one component need no test, as their link
    cannot change the result. A pair across components is left out only where a bound proves
    that it is no link (``_across``); all others are compared.
-3. Candidates pass the signature check (an estimate, with five standard deviations of slack),
-   then the exact check on full shingle sets.
+3. Leader pairs pass the signature check (an estimate, with five standard deviations of slack);
+   all candidates then pass the exact check on full shingle sets.
 4. Components come from alternating large-star and small-star steps on tables.
 
 Bands are chosen so that a pair at the threshold is missed with a chance under 1e-9.
@@ -33,8 +33,6 @@ from itemspark.session import cut, ship
 
 ROWS = 4
 MISS = 1e-9
-#: Rounds of leaders before all remaining pairs of a bucket are compared.
-LEADER_ROUNDS = 2
 
 
 def bands_for(percent: int) -> int:
@@ -139,11 +137,19 @@ def _pairs_where(pairs: DataFrame, side: DataFrame, column: str, test) -> DataFr
     return joined.mapInArrow(run, "a long, b long")
 
 
-def _verified(docs: DataFrame, sketches: DataFrame, pairs: DataFrame, width: int, percent: int, minimum: float, name: str) -> DataFrame:
+def _alike(pairs: DataFrame, sketches: DataFrame, minimum: float) -> DataFrame:
+    """Pairs whose signatures agree often enough."""
+
     def alike(x, y) -> bool:
         x, y = np.frombuffer(x, np.uint16), np.frombuffer(y, np.uint16)
         return (x == y).mean() >= minimum
 
+    return _pairs_where(pairs, sketches, "sig", alike)
+
+
+def _linked(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Pairs that are links by their full sets."""
+
     def linked(x, y) -> bool:
         x, y = np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)
         if 100 * min(len(x), len(y)) < percent * max(len(x), len(y)):
@@ -151,16 +157,19 @@ def _verified(docs: DataFrame, sketches: DataFrame, pairs: DataFrame, width: int
         both = len(np.intersect1d(x, y, assume_unique=True))
         return 100 * both >= percent * (len(x) + len(y) - both)
 
-    near = cut(_pairs_where(pairs, sketches, "sig", alike), f"{name}-near")
-    wanted = near.select(F.explode(F.array("a", "b")).alias("doc")).distinct()
-    sets = cut(_sets(docs.join(wanted.hint("merge"), "doc", "left_semi"), width), f"{name}-sets")
-    return cut(_pairs_where(near, sets, "set", linked), f"{name}-links")
+    return _pairs_where(pairs, sets, "set", linked)
+
+
+def _sets_of(docs: DataFrame, wanted: DataFrame, width: int, name: str) -> DataFrame:
+    return cut(_sets(docs.join(wanted.hint("merge"), "doc", "left_semi"), width).dropDuplicates(["doc"]), name)
 
 
 def components(links: DataFrame, name: str = "stars") -> DataFrame:
-    """(node, root) for each end of ``links`` (a, b): the smallest id that can be reached."""
+    """(node, root) for each end of ``links`` (a, b): the smallest id that can be reached.
+
+    Large-star and small-star steps in turn, until each node has one edge and no root has any.
+    """
     edges = cut(links.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).filter("a <> b").distinct(), f"{name}-edges")
-    before = None
     while True:
         both = edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
         least = cut(both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m")), f"{name}-least")
@@ -168,16 +177,14 @@ def components(links: DataFrame, name: str = "stars") -> DataFrame:
         least = cut(edges.groupBy("a").agg(F.min("b").alias("m")), f"{name}-least")
         down = edges.join(least.hint("merge"), "a").filter("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b"))
         edges = cut(down.unionByName(least.withColumnRenamed("m", "b")).distinct(), f"{name}-small")
-        now = tuple(edges.agg(F.count("*"), F.sum("b"), F.bit_xor(F.xxhash64("a", "b"))).first())
-        if now == before:
+        ends = edges.select(F.col("a").alias("node"), F.lit(1).alias("child"), F.lit(0).alias("root")).unionByName(edges.select(F.col("b").alias("node"), F.lit(0).alias("child"), F.lit(1).alias("root")))
+        if ends.groupBy("node").agg(F.sum("child").alias("child"), F.max("root").alias("root")).filter("child > 1 or (child = 1 and root = 1)").isEmpty():
             break
-        before = now
-    nodes = edges.select(F.col("a").alias("node"), F.col("b").alias("root"))
-    return nodes.unionByName(edges.select(F.col("b").alias("node"), F.col("b").alias("root")).distinct())
+    return edges.select(F.col("a").alias("node"), F.col("b").alias("root")).unionByName(edges.select(F.col("b").alias("node"), F.col("b").alias("root")).distinct())
 
 
-def _across(docs: DataFrame, own: DataFrame, open_keys: DataFrame, width: int, percent: int) -> DataFrame:
-    """Pairs (a, b) of different components in one bucket that can still be links.
+def _across(docs: DataFrame, own: DataFrame, width: int, percent: int) -> tuple[DataFrame, DataFrame]:
+    """Pairs (a, b) of different components in one bucket that can still be links, and their sets.
 
     Let p be the root of the bucket's largest component and D(x) the shingles in just one of x
     and p. Sets x and y differ in |D(x)| + |D(y)| - 2 |D(x) & D(y)| shingles, and a link allows
@@ -189,9 +196,11 @@ def _across(docs: DataFrame, own: DataFrame, open_keys: DataFrame, width: int, p
     (prefix filtering). Copies edited in different places share none there, so a large group of
     them makes no pairs, while no link is lost.
     """
-    placed = cut(own.join(open_keys.select("key", F.col("main.root").alias("lead")).hint("merge"), "key").select("doc", "root", "lead").distinct(), "placed")
-    members = placed.select("doc").union(placed.select("lead")).distinct()
-    sets = cut(_sets(docs.join(members.hint("merge"), "doc", "left_semi"), width).dropDuplicates(["doc"]), "open-sets")
+    by_root = own.groupBy("key", "root").agg(F.count("*").alias("n"))
+    main = by_root.groupBy("key").agg(F.max(F.struct("n", "root")).alias("main"), F.count("*").alias("roots")).filter("roots > 1")
+    main = cut(main.select("key", F.col("main.root").alias("lead")), "open")
+    placed = cut(own.join(main.hint("merge"), "key").select("doc", "root", "lead").distinct(), "placed")
+    sets = _sets_of(docs, placed.select("doc").union(placed.select("lead")).distinct(), width, "open-sets")
 
     def differences(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -226,7 +235,7 @@ def _across(docs: DataFrame, own: DataFrame, open_keys: DataFrame, width: int, p
     differ = F.col("odd1") + F.col("odd2") - 2 * F.least("common1", "common2")
     can_be = (100 + percent) * differ <= (100 - percent) * (F.col("size1") + F.col("size2"))
     found = left.join(right.hint("merge"), ["lead", "item"]).filter((F.col("root1") != F.col("root2")) & can_be).select(F.col("doc1").alias("d1"), F.col("doc2").alias("d2"))
-    return found.select(F.greatest("d1", "d2").alias("a"), F.least("d1", "d2").alias("b")).union(direct).distinct()
+    return found.select(F.greatest("d1", "d2").alias("a"), F.least("d1", "d2").alias("b")).union(direct).distinct(), sets
 
 
 def near_duplicates(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", width: int = 3, percent: int = 85) -> DataFrame:
@@ -243,30 +252,22 @@ def near_duplicates(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "tex
     reps = classes.select(F.col("rep").alias("doc"), "f1", "f2")
     chosen = cut(live.select("doc", "f1", "f2", "sig", "bands").join(reps.hint("merge"), ["doc", "f1", "f2"]).dropDuplicates(["doc", "f1", "f2"]), "reps")
 
-    member = chosen.select("doc", F.explode("bands").alias("key"))
-    shared = member.groupBy("key").agg(F.count("*").alias("n")).filter("n > 1").select("key")
-    member = cut(member.join(shared.hint("merge"), "key"), "members")
-    root = member.select("doc", F.col("doc").alias("root")).distinct()
-    links = tested = comp = None
-    for k in range(LEADER_ROUNDS + 1):
-        own = cut(member.join(root.hint("merge"), "doc"), f"own{k}")
-        by_root = own.groupBy("key", "root").agg(F.count("*").alias("n"), F.min(F.struct(F.xxhash64("doc", F.lit(k)).alias("h"), "doc")).alias("lead"))
-        open_keys = cut(by_root.groupBy("key").agg(F.max(F.struct("n", "root")).alias("main"), F.count("*").alias("roots"), F.min("lead.doc").alias("low"), F.min("lead").alias("lead")).filter("roots > 1"), f"open{k}")
-        if k < LEADER_ROUNDS:
-            leader = F.col("low") if k == 0 else F.col("lead.doc")
-            pairs = own.join(open_keys.select("key", leader.alias("b")).hint("merge"), "key").filter("doc <> b")
-            pairs = pairs.select(F.greatest("doc", "b").alias("a"), F.least("doc", "b").alias("b")).distinct()
-        else:
-            pairs = _across(sent, own, open_keys, width, percent)
-        if tested is not None:
-            pairs = pairs.join(tested.hint("merge"), ["a", "b"], "left_anti")
-        pairs = cut(pairs, f"pairs{k}")
-        found = _verified(sent, chosen, pairs, width, percent, minimum, f"round{k}")
-        links = found if links is None else links.unionByName(found)
-        tested = pairs if tested is None else tested.unionByName(pairs)
-        if comp is None or not found.isEmpty():
-            comp = cut(components(links, f"stars{k}"), f"components{k}")
-            root = member.select("doc").distinct().join(comp.select(F.col("node").alias("doc"), "root").hint("merge"), "doc", "left").select("doc", F.coalesce("root", "doc").alias("root"))
+    banded = chosen.select("doc", F.explode("bands").alias("key"))
+    shared = cut(banded.groupBy("key").agg(F.count("*").alias("n"), F.min("doc").alias("low")).filter("n > 1").drop("n"), "shared")
+    member = cut(banded.join(shared.hint("merge"), "key"), "members")
+
+    led = cut(member.filter("doc <> low").select(F.col("doc").alias("a"), F.col("low").alias("b")).distinct(), "led")
+    near = cut(_alike(led, chosen, minimum), "near")
+    sets = _sets_of(sent, near.select(F.explode(F.array("a", "b")).alias("doc")).distinct(), width, "sets")
+    links = cut(_linked(near, sets, percent), "links")
+    comp = cut(components(links), "components")
+
+    root = comp.select(F.col("node").alias("doc"), "root")
+    own = cut(member.join(root.hint("merge"), "doc", "left").select("doc", "key", F.coalesce("root", "doc").alias("root")), "own")
+    across, sets = _across(sent, own, width, percent)
+    more = cut(_linked(cut(across.join(led.hint("merge"), ["a", "b"], "left_anti"), "across"), sets, percent), "more-links")
+    if not more.isEmpty():
+        comp = cut(components(links.unionByName(more), "more-stars"), "more-components")
 
     named = all_rows.select("doc", "n_shingles", "f1", "f2").join(classes.hint("merge"), ["f1", "f2"], "left")
     named = named.select("doc", "n_shingles", F.when(F.col("n_shingles") > 0, F.col("rep")).otherwise(F.col("doc")).alias("node"))
