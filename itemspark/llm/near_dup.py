@@ -33,6 +33,8 @@ from itemspark.session import cut, ship
 
 ROWS = 4
 MISS = 1e-9
+#: Rows with texts, and rows with two shingle sets, that go to a Python worker at once.
+TEXT_ROWS, SET_ROWS = 1000, 200
 
 
 def bands_for(percent: int) -> int:
@@ -161,7 +163,7 @@ def _linked(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
 
 
 def _sets_of(docs: DataFrame, wanted: DataFrame, width: int, name: str) -> DataFrame:
-    return cut(_sets(docs.join(wanted.hint("merge"), "doc", "left_semi"), width).dropDuplicates(["doc"]), name)
+    return cut(_sets(docs.join(wanted.hint("merge"), "doc", "left_semi"), width).dropDuplicates(["doc"]), name, TEXT_ROWS)
 
 
 def components(links: DataFrame, name: str = "stars") -> DataFrame:
@@ -220,7 +222,7 @@ def _across(docs: DataFrame, own: DataFrame, width: int, percent: int) -> tuple[
     least_x = F.greatest(F.lit(1), F.ceil(F.col("odd") - part * (1 + 1 / t) * F.col("size") - 1e-6))
     least_y = F.greatest(F.lit(1), F.ceil((F.col("odd") + part * (F.col("lead_size") - F.col("size"))) / 2 - 1e-6))
     rows = rows.withColumns({"linked": linked, "reach_x": F.col("odd") - least_x + 1, "reach_y": F.col("odd") - least_y + 1})
-    rows = cut(rows, "differences")
+    rows = cut(rows, "differences", SET_ROWS)
     direct = rows.filter("linked and root <> lead and doc <> lead").select(F.greatest("doc", "lead").alias("a"), F.least("doc", "lead").alias("b")).distinct()
     items = rows.filter("item is not null")
     often = cut(items.groupBy("lead", "item").agg(F.count("*").alias("n")), "item-counts")
@@ -246,7 +248,7 @@ def near_duplicates(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "tex
     share = percent / 100
     minimum = share - 5 * math.sqrt(share * (1 - share) / (bands * ROWS))
 
-    all_rows = cut(_sketches(sent, width, bands), "sketches")
+    all_rows = cut(_sketches(sent, width, bands), "sketches", TEXT_ROWS)
     live = all_rows.filter("doc is not null and n_shingles > 0")
     classes = cut(live.groupBy("f1", "f2").agg(F.min("doc").alias("rep")), "classes")
     reps = classes.select(F.col("rep").alias("doc"), "f1", "f2")
@@ -259,13 +261,13 @@ def near_duplicates(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "tex
     led = cut(member.filter("doc <> low").select(F.col("doc").alias("a"), F.col("low").alias("b")).distinct(), "led")
     near = cut(_alike(led, chosen, minimum), "near")
     sets = _sets_of(sent, near.select(F.explode(F.array("a", "b")).alias("doc")).distinct(), width, "sets")
-    links = cut(_linked(near, sets, percent), "links")
+    links = cut(_linked(near, sets, percent), "links", SET_ROWS)
     comp = cut(components(links), "components")
 
     root = comp.select(F.col("node").alias("doc"), "root")
     own = cut(member.join(root.hint("merge"), "doc", "left").select("doc", "key", F.coalesce("root", "doc").alias("root")), "own")
     across, sets = _across(sent, own, width, percent)
-    more = cut(_linked(cut(across.join(led.hint("merge"), ["a", "b"], "left_anti"), "across"), sets, percent), "more-links")
+    more = cut(_linked(cut(across.join(led.hint("merge"), ["a", "b"], "left_anti"), "across"), sets, percent), "more-links", SET_ROWS)
     if not more.isEmpty():
         comp = cut(components(links.unionByName(more), "more-stars"), "more-components")
 
