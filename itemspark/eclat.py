@@ -142,7 +142,7 @@ def mine_classes(e: Encoded, layout: str, *, split_depth: int = 1, how: str = "d
     trie, payload, k = e.trie, cut(vertical(e, layout, complement), "payload1"), 1
     found = [trie]
     while k <= split_depth and (max_k is None or k < max_k):
-        trie, payload, counts = next_level(trie, payload, e.min_sup, layout, k, complement=complement)
+        trie, payload, counts = next_level(trie, payload, e.min_sup, layout, k, complement=complement, sparse=e)
         found.append(trie)
         k += 1
         if counts["frequent"] < 2:
