@@ -29,6 +29,8 @@ from pyspark.sql import functions as F
 from itemspark.llm import tokens
 from itemspark.session import cut, ship
 
+#: Rows with texts that go to a Python worker at once.
+TEXT_ROWS = 1000
 #: (length, first rank, ranks, first sequence, items in a sequence, offset of the first item)
 Segment = tuple[int, int, int, int, int, int]
 
@@ -198,7 +200,7 @@ def cut_documents(docs: DataFrame, *, doc_id: str, text: str, capacity: int, end
 def pack(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", capacity: int = 4096, end_id: int = 1, path: str | None = None, with_ids: bool = False) -> DataFrame:
     """Pieces of all documents with their sequence_id and offset; with_ids adds the ids themselves."""
     spark = docs.sparkSession
-    pieces = cut(cut_documents(docs, doc_id=doc_id, text=text, capacity=capacity, end_id=end_id, path=path, with_ids=with_ids), "pieces")
+    pieces = cut(cut_documents(docs, doc_id=doc_id, text=text, capacity=capacity, end_id=end_id, path=path, with_ids=with_ids), "pieces", TEXT_ROWS)
     by_task = cut(pieces.groupBy("task", "length").agg(F.count("*").alias("n")), "lengths")
     counts = {r["length"]: r["n"] for r in by_task.groupBy("length").agg(F.sum("n").alias("n")).collect()}
     segments, _, _ = plan(counts, capacity)

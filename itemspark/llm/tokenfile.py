@@ -32,6 +32,8 @@ from itemspark.session import cut, new_path, ship
 
 MARK = b"IDMIXRC1"
 NO_ID = -(1 << 63)
+#: Rows with texts that go to a Python worker at once.
+TEXT_ROWS = 1000
 
 
 class FileWriter:
@@ -157,7 +159,7 @@ def write(docs: DataFrame, folder: str | None = None, *, doc_id: str = "doc_id",
             yield pa.RecordBatch.from_pydict({"file": [name], "shard": pa.array([shard], pa.int32()), "n_docs": [len(writer.docs)], "n_tokens": [writer.total], "n_bytes": [size]})
 
     manifest = ordered.mapInArrow(run, "file string, shard int, n_docs long, n_tokens long, n_bytes long")
-    out = cut(manifest, "manifest")
+    out = cut(manifest, "manifest", TEXT_ROWS)
     return out.withColumn("folder", F.lit(folder))
 
 
