@@ -12,7 +12,7 @@ and undoing the two gives the text back. The loss mask covers the text of assist
 
 Defined results: a null text or role is empty; turns with equal numbers follow by role and text;
 a null conversation id is one conversation; repeated rows are turns of their own; a node whose
-parent does not exist is a root; nodes on a cycle have no root and take no part; an empty table
+parent does not exist is a root; nodes without a way to a root (on or below a cycle) take no part; an empty table
 gives an empty result.
 """
 
@@ -96,17 +96,19 @@ def paths(tree: DataFrame, *, best: int | None = None) -> DataFrame:
     jump = cut(known, "jump0")
     leaves = links.alias("n").join(jump.alias("c"), both("n", "c", F.expr("c.up = n.node")), "left_anti").select("n.tree", F.col("n.node").alias("leaf"))
     found = cut(leaves.select("tree", "leaf", F.col("leaf").alias("node"), F.lit(0).alias("away")), "paths0")
-    step, r = 1, 0
-    # only nodes with an ancestor so far away stay, so the rounds get smaller
-    while not jump.isEmpty():
+    step, r, total = 1, 0, links.count()
+    roots = links.alias("n").join(jump.alias("c"), both("n", "c", F.expr("c.node = n.node")), "left_anti").select("n.tree", F.col("n.node").alias("node"))
+    # only nodes with an ancestor so far away stay, so the rounds get smaller; no path without a
+    # cycle is longer than the number of nodes
+    while step <= total and not jump.isEmpty():
         more = found.alias("f").join(jump.alias("j"), both("f", "j", F.expr("f.node = j.node"))).select("f.tree", "f.leaf", F.col("j.up").alias("node"), (F.col("f.away") + step).alias("away"))
         r += 1
         found = cut(found.unionByName(more), f"paths{r}")
         higher = jump.alias("a").join(jump.alias("b"), both("a", "b", F.expr("a.up = b.node"))).select("a.tree", "a.node", F.col("b.up").alias("up"))
         jump = cut(higher, f"jump{r}")
         step *= 2
-        if step > 1 << 40:
-            break
+    rooted = found.alias("f").join(roots.alias("r"), both("f", "r", F.expr("f.node = r.node")), "left_semi").select("tree", "leaf").distinct()
+    found = cut(found.alias("f").join(rooted.alias("r"), both("f", "r", F.expr("f.leaf = r.leaf")), "left_semi"), "paths")
     scored = found.alias("f").join(links.alias("n"), both("f", "n", F.expr("f.node = n.node"))).select("f.tree", "f.leaf", "f.node", "f.away", "n.score")
     branch = scored.groupBy("tree", "leaf").agg(F.avg("score").alias("branch"), F.max("away").alias("last"))
     branch = branch.withColumn("rank", F.row_number().over(Window.partitionBy("tree").orderBy(F.desc("branch"), "leaf")))
@@ -122,7 +124,7 @@ def conversations(tree: DataFrame, *, best: int | None = None, roles: tuple[str,
     """
     ship(tree.sparkSession)
     kept = cut(tree, "tree")
-    chosen = paths(kept, best=best).alias("p").join(kept.alias("t"), F.expr("p.tree <=> t.tree and p.node = t.node")).select("p.tree", "p.rank", "p.leaf", F.struct("p.depth", "t.role", "t.text").alias("turn"))
+    chosen = paths(kept, best=best).alias("p").join(kept.alias("t"), F.expr("p.tree <=> t.tree and p.node = t.node")).select("p.tree", "p.rank", "p.leaf", F.struct("p.depth", F.coalesce("t.role", F.lit("")).alias("role"), F.coalesce("t.text", F.lit("")).alias("text")).alias("turn"))
     whole = chosen.groupBy("tree", "rank", "leaf").agg(F.array_sort(F.collect_list("turn")).alias("turns"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
