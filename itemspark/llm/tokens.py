@@ -85,7 +85,7 @@ def library_encoder(path: str | None = None) -> Callable[[list[str]], list[list[
 class WordCache:
     """Ids of words seen so far. When there are more than ``most``, those met once are forgotten."""
 
-    def __init__(self, encode: Callable[[list[str]], list[list[int]]], most: int = 150_000) -> None:
+    def __init__(self, encode: Callable[[list[str]], list[list[int]]], most: int = 220_000) -> None:
         self.encode, self.most = encode, most
         self.clear()
 
