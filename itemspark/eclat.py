@@ -19,8 +19,11 @@ from itemspark.session import cut, ship
 BATCH = 5_000
 
 
-def _children(layout: str, payload: list, support: list[int], i: int, min_sup: int):
-    """Frequent children of member i: (place of the right sibling, payload, support)."""
+def _children(layout: str, payload: list, support: list[int], i: int, min_sup: int, flag: np.ndarray):
+    """Frequent children of member i: (place of the right sibling, payload, support).
+
+    flag: one False for each id; it marks the ids of member i while its siblings are looked up.
+    """
     mine = payload[i]
     if layout == "bitmask":
         rest = np.bitwise_and(mine, np.stack(payload[i + 1 :]))
@@ -28,18 +31,22 @@ def _children(layout: str, payload: list, support: list[int], i: int, min_sup: i
         for j in np.flatnonzero(count >= min_sup).tolist():
             yield i + 1 + j, rest[j], int(count[j])
         return
+    flag[mine] = True
+    found = []
     for j in range(i + 1, len(payload)):
         if layout == "tidset":
-            data = np.intersect1d(mine, payload[j], assume_unique=True)
+            data = payload[j][flag[payload[j]]]
             n = len(data)
         else:
             # a child loses at least what its right parent loses beyond the left one
             if support[i] - (len(payload[j]) - len(mine)) < min_sup:
                 continue
-            data = np.setdiff1d(payload[j], mine, assume_unique=True)
+            data = payload[j][~flag[payload[j]]]
             n = support[i] - len(data)
         if n >= min_sup:
-            yield j, data, n
+            found.append((j, data, n))
+    flag[mine] = False
+    yield from found
 
 
 def walk_class(layout: str, prefix: list[int], items: list[int], payload: list, support: list[int], min_sup: int, max_k: int | None = None) -> Iterator[tuple[list[int], int, int]]:
@@ -47,6 +54,13 @@ def walk_class(layout: str, prefix: list[int], items: list[int], payload: list,
 
     Only the classes on one path are alive at a time.
     """
+    if layout != "bitmask":
+        # ids are renumbered inside the class, so the flags cost no more than the class
+        ids = np.unique(np.concatenate(payload)) if payload else np.zeros(0, np.int64)
+        payload = [np.searchsorted(ids, p) for p in payload]
+        flag = np.zeros(len(ids), bool)
+    else:
+        flag = np.zeros(0, bool)
     stack = [(prefix, items, payload, support, 0)]
     live = sum(len(p) for p in payload)
     while stack:
@@ -56,7 +70,7 @@ def walk_class(layout: str, prefix: list[int], items: list[int], payload: list,
             continue
         stack.append((prefix, items, payload, support, i + 1))
         base, kids, datas, sups = [*prefix, items[i]], [], [], []
-        for j, data, n in _children(layout, payload, support, i, min_sup):
+        for j, data, n in _children(layout, payload, support, i, min_sup, flag):
             kids.append(items[j])
             datas.append(data)
             sups.append(n)

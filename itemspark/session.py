@@ -2,8 +2,9 @@
 
 from __future__ import annotations
 
+import atexit
 import io
-import os
+import shutil
 import tempfile
 import uuid
 import zipfile
@@ -30,17 +31,24 @@ def ship(spark: SparkSession) -> None:
     spark.sparkContext.addPyFile(str(where))
 
 
+_own_dir: dict[str, str] = {}
+
+
 def shared_dir(spark: SparkSession) -> str:
     """The folder that driver and executors share: ``spark.checkpoint.dir``.
 
-    Only where the session names none (single-machine tests) a folder under the
-    system's temporary directory is taken and remembered in the session.
+    Only where the session names none (single-machine tests) a temporary folder is taken, one for
+    each application, and removed when Python ends.
     """
     where = spark.conf.get("spark.checkpoint.dir", None)
-    if not where:
-        where = "file://" + os.path.join(tempfile.gettempdir(), "itemspark-shared")
-        spark.conf.set("spark.checkpoint.dir", where)
-    return where.rstrip("/")
+    if where:
+        return where.rstrip("/")
+    app = spark.sparkContext.applicationId
+    if app not in _own_dir:
+        path = tempfile.mkdtemp(prefix="itemspark-shared-")
+        atexit.register(shutil.rmtree, path, ignore_errors=True)
+        _own_dir[app] = f"file://{path}"
+    return _own_dir[app]
 
 
 def new_path(spark: SparkSession, name: str) -> str:
