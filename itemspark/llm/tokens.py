@@ -85,7 +85,7 @@ def library_encoder(path: str | None = None) -> Callable[[list[str]], list[list[
 class WordCache:
     """Ids of words seen so far. When there are more than ``most``, those met once are forgotten."""
 
-    def __init__(self, encode: Callable[[list[str]], list[list[int]]], most: int = 220_000) -> None:
+    def __init__(self, encode: Callable[[list[str]], list[list[int]]], most: int = 300_000) -> None:
         self.encode, self.most = encode, most
         self.clear()
 
@@ -138,7 +138,7 @@ class WordCache:
         self.uses = np.concatenate([self.uses, np.zeros(len(keys), np.int64)])
 
 
-def batches_of(texts: list[str | None], limit: int = 1 << 19) -> Iterator[tuple[int, int]]:
+def batches_of(texts: list[str | None], limit: int = 1 << 20) -> Iterator[tuple[int, int]]:
     """Ranges of texts of about ``limit`` characters, one text at least."""
     lo, size = 0, 0
     for i, t in enumerate(texts):
