@@ -220,7 +220,7 @@ def encode(docs: DataFrame, *, text: str = "text", out: str = "ids", path: str |
         _, cache = _worker(path)
         for b in batches:
             texts = b.column(at).to_pylist()
-            for lo, hi in tokens.batches_of(texts):
+            for lo, hi in tokens.batches_of(texts, 1 << 21):
                 flat, offs = cache(texts[lo:hi])
                 ids = pa.ListArray.from_arrays(pa.array(offs.astype(np.int32)), pa.array(flat.astype(np.int32)))
                 part = b.slice(lo, hi - lo)
@@ -255,7 +255,7 @@ def digests(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", path
         merges, cache = _worker(path)
         decimal = [str(i) for i in range(merges.n)]
         for b in batches:
-            for lo, hi in tokens.batches_of(texts := b.column(1).to_pylist()):
+            for lo, hi in tokens.batches_of(texts := b.column(1).to_pylist(), 1 << 21):
                 flat, offs = cache(texts[lo:hi])
                 ids, at = flat.tolist(), offs.tolist()
                 rows = [ids[s:e] for s, e in zip(at, at[1:])]

@@ -1,7 +1,8 @@
 """Token ids of whole texts under the word-end BPE vocabulary, word by word.
 
-Texts repeat their words, so a text is cut into words as the vocabulary's own rules cut it and
-each distinct word is encoded once while it stays in a bounded cache. Texts with characters
+Texts repeat their words. A batch of texts is cut at white space, its distinct chunks are cut into
+words as the vocabulary's own rules do it (no word crosses white space), and each distinct word is
+encoded once while it stays in a bounded cache. Texts with characters
 outside a plainly safe range (where Unicode tables of two libraries may disagree) go to the
 tokenizers library whole. Null texts are empty.
 """
@@ -14,6 +15,8 @@ from collections.abc import Callable, Iterator
 from itertools import repeat
 
 import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 
 #: Fixed values of the vocabulary file: its two special strings with their ids.
 SPECIAL = {"<|startoftext|>": 49406, "<|endoftext|>": 49407}
@@ -46,17 +49,6 @@ def library(path: str | None = None):
     return tok
 
 
-def words(text: str | None) -> list[str]:
-    """The words of a text as keys for an encoder."""
-    if not text:
-        return []
-    if not text.isascii() and _UNSAFE.search(text) or "\x00" in text or text.isascii() and _UNSAFE.search(text):
-        return [WHOLE + text]
-    if "<|" in text and _SPECIAL.search(text):
-        return [w for k, part in enumerate(_SPECIAL.split(text)) for w in ([part] if k % 2 else _WORD.findall(part.lower()))]
-    return _WORD.findall(text.lower())
-
-
 def byte_symbols() -> list[str]:
     """The printable character that stands for each byte value in the vocabulary."""
     plain = {*range(33, 127), *range(161, 173), *range(174, 256)}
@@ -82,6 +74,19 @@ def library_encoder(path: str | None = None) -> Callable[[list[str]], list[list[
     return lambda keys: [ids(k) for k in keys]
 
 
+def is_odd(text: str) -> bool:
+    """The safe rules don't cover the text, or it holds a special string."""
+    return bool(_UNSAFE.search(text)) or ("<|" in text and bool(_SPECIAL.search(text)))
+
+
+def _gather(values: np.ndarray, start: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The stretches ``at`` of ``values`` (cut at ``start``) one after another, and their ends."""
+    first = start[at]
+    size = start[at + 1] - first
+    ends = np.append(0, np.cumsum(size))
+    return values[np.arange(ends[-1]) + np.repeat(first - ends[:-1], size)], ends
+
+
 class WordCache:
     """Ids of words seen so far. When there are more than ``most``, those met once are forgotten."""
 
@@ -106,23 +111,29 @@ class WordCache:
         """Ids of all texts in one array, and the texts' offsets in it."""
         if len(self.at) > self.most:
             self._forget()
-        keys: list[str] = []
-        ends = np.zeros(len(texts) + 1, np.int64)
-        for i, t in enumerate(texts):
-            keys += words(t)
-            ends[i + 1] = len(keys)
+        plain = ["" if not t or is_odd(t) else t.lower() for t in texts]
+        odd = [i for i, t in enumerate(texts) if t and is_odd(t)]
+        # Arrow cuts at white space and numbers the distinct chunks of all texts
+        lists = pc.ascii_split_whitespace(pa.array(plain, pa.large_string()))
+        coded = lists.flatten().dictionary_encode()
+        chunk, ends = coded.indices.to_numpy(), lists.offsets.to_numpy()
+        cut = [_WORD.findall(c) for c in coded.dictionary.to_pylist()] + [[WHOLE + texts[i]] for i in odd]
+        if odd:
+            chunk = np.insert(chunk, ends[odd], np.arange(len(cut) - len(odd), len(cut)))
+            ends = ends + np.append(0, np.cumsum(np.isin(np.arange(len(texts)), odd)))
+        keys = [w for ws in cut for w in ws]
         at = np.fromiter(map(self.at.get, keys, repeat(-1)), np.int64, len(keys))
         new = np.flatnonzero(at < 0)
         if len(new):
             fresh = list(dict.fromkeys(keys[i] for i in new.tolist()))
             self._add(fresh, self.encode(fresh))
             at[new] = np.fromiter((self.at[keys[i]] for i in new.tolist()), np.int64, len(new))
-        self.uses += np.bincount(at, minlength=len(self.at))
-        first = self.start[at]
-        size = self.start[at + 1] - first
-        place = np.append(0, np.cumsum(size))
-        flat = self.ids[np.arange(place[-1]) + np.repeat(first - place[:-1], size)]
-        return flat, place[ends]
+        n_words = np.fromiter(map(len, cut), np.int64, len(cut))
+        times = np.repeat(np.bincount(chunk, minlength=len(cut)), n_words)
+        self.uses += np.bincount(at, times, len(self.at)).astype(np.int64)
+        flat, word_ends = _gather(self.ids, self.start, at)
+        flat, chunk_ends = _gather(flat, word_ends[np.append(0, np.cumsum(n_words))], chunk)
+        return flat, chunk_ends[ends]
 
     def _add(self, keys: list[str], ids: list[list[int]]) -> None:
         n = len(self.at)
@@ -138,8 +149,8 @@ class WordCache:
         self.uses = np.concatenate([self.uses, np.zeros(len(keys), np.int64)])
 
 
-def batches_of(texts: list[str | None], limit: int = 1 << 20) -> Iterator[tuple[int, int]]:
-    """Ranges of texts of about ``limit`` characters, one text at least."""
+def batches_of(texts: list[str | None], limit: int = 1 << 22) -> Iterator[tuple[int, int]]:
+    """Ranges of texts of about ``limit`` characters (more repeat their words more), one text at least."""
     lo, size = 0, 0
     for i, t in enumerate(texts):
         n = len(t) if t else 0
