@@ -81,10 +81,13 @@ def is_odd(text: str) -> bool:
 
 def _gather(values: np.ndarray, start: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """The stretches ``at`` of ``values`` (cut at ``start``) one after another, and their ends."""
-    first = start[at]
-    size = start[at + 1] - first
+    first = start.take(at)
+    size = start.take(at + 1) - first
     ends = np.append(0, np.cumsum(size))
-    return values[np.arange(ends[-1]) + np.repeat(first - ends[:-1], size)], ends
+    # 32-bit places: a batch has far fewer ids
+    place = np.repeat((first - ends[:-1]).astype(np.int32), size)
+    place += np.arange(ends[-1], dtype=np.int32)
+    return values.take(place), ends
 
 
 class WordCache:
@@ -149,7 +152,7 @@ class WordCache:
         self.uses = np.concatenate([self.uses, np.zeros(len(keys), np.int64)])
 
 
-def batches_of(texts: list[str | None], limit: int = 1 << 22) -> Iterator[tuple[int, int]]:
+def batches_of(texts: list[str | None], limit: int = 1 << 21) -> Iterator[tuple[int, int]]:
     """Ranges of texts of about ``limit`` characters (more repeat their words more), one text at least."""
     lo, size = 0, 0
     for i, t in enumerate(texts):
