@@ -94,9 +94,13 @@ def timed(make: Callable[[], DataFrame], reps: int = 1) -> float:
 
 
 def exchange_bytes(spark: SparkSession, run: Callable[[], object]) -> int:
-    """Bytes read from shuffles by the stages of ``run``, from the status store."""
+    """Bytes read from shuffles by the executors during ``run``, from the status store."""
     store = spark.sparkContext._jsc.sc().statusStore()
-    read = lambda: sum(int(store.stageList(None).apply(i).shuffleReadBytes()) for i in range(store.stageList(None).size()))
+
+    def read() -> int:
+        held = store.executorList(False)
+        return sum(int(held.apply(i).totalShuffleRead()) for i in range(held.size()))
+
     before = read()
     run()
     return read() - before
