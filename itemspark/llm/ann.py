@@ -1,25 +1,31 @@
 """Nearest neighbours by inner product with multiprobe p-stable hashing.
 
-Vectors are lengthened by one coordinate so that the largest inner product is the smallest
-Euclidean distance, then hashed by tables of M Gaussian projections cut into cells of a width.
+Vectors are dealt to ranges of their norm. In each range they are divided by its largest norm and
+lengthened by one coordinate to length one; queries are scaled to length one. So the largest inner
+product is the smallest Euclidean distance, and a long vector changes nothing for the others.
+Lengthened vectors are hashed by tables of M Gaussian projections cut into cells of a width.
 A query visits in each table its own cell and then perturbed cells, in the order of their
 estimated success: the expected squared distances to the cells' borders, by the rank of the
 border among the query's own, give one order of perturbations for all queries. Candidates of
 all tables are merged and ranked by the exact product of the original vectors.
 
+Whether a vector is visited depends on its cosine with the query in the lengthened space. The
+least cosine visited with a chance of ``sure`` is found by simulation. A range where a vector
+could beat the query's k-th score at a smaller cosine is then scanned exactly for that query; so
+are all ranges where a query has fewer than k candidates.
+
 The index is sharded by rows: a task hashes its own vectors, so no vector is shuffled, a crowded
 cell is spread over all shards, and a query brings back at most k rows from each shard. Queries
-go out in blocks of bounded size. The cell width is set by the spread of a bounded sample of
-vectors (``sample`` rows, by hash of the id); every vector is indexed.
+go out in blocks of bounded size. Every vector is indexed.
 
 ``recall`` measures the share of true neighbours found. On vectors without structure, as the given
-ones (64 dimensions, neighbours hardly nearer than other vectors), a recall over 0.9 needs the
-default settings, under which a query visits more than half of the vectors; on clustered vectors
-fewer probes do.
+ones (64 dimensions, neighbours hardly nearer than other vectors), many queries are scanned
+exactly; on clustered vectors few are.
 
 Defined results: a vector that is null, zero, holds null or non-finite components, has no id, or
-has another length than most, takes part in nothing; ties go to the smaller id; repeated rows are
-candidates each, but never for their own id; an empty table gives an empty result.
+has another length than most, takes part in nothing, nor does one whose norm is no finite double;
+ties go to the smaller id; repeated rows are candidates each, but never for their own id; an empty
+table gives an empty result.
 """
 
 from __future__ import annotations
@@ -36,25 +42,56 @@ from pyspark.sql import functions as F
 from itemspark.session import cut, ship
 
 
+#: Norm ranges reach from RATIO**-0.5 to RATIO**0.5 times a power of RATIO.
+RATIO = 1.25
+
+
+def norms(x: np.ndarray) -> np.ndarray:
+    most = np.abs(x).max(1)
+    return most * np.sqrt(((x / np.where(most > 0, most, 1)[:, None]) ** 2).sum(1))
+
+
+def ranges(norm: np.ndarray) -> np.ndarray:
+    return np.floor(np.log(norm) / np.log(RATIO) + 0.5).astype(np.int64)
+
+
 @dataclass
 class Tables:
-    """Projections (tables x length x M), shifts, width and the perturbations by border rank."""
+    """Projections (tables x length x M), shifts, width, the perturbations by border rank, and the
+    least cosine visited for sure."""
 
     along: np.ndarray
     shift: np.ndarray
     width: float
     moves: list[tuple[int, ...]]
-    norm: float
+    cosine: float
 
     @classmethod
-    def make(cls, length: int, norm: float, spread: float, tables: int, m: int, probes: int, width: float, seed: int) -> Tables:
+    def make(cls, length: int, tables: int, m: int, probes: int, width: float, seed: int, sure: float) -> Tables:
         rng = np.random.default_rng(seed)
-        w = width * spread
-        return cls(rng.normal(size=(tables, length + 1, m)), rng.uniform(0, w, (tables, m)), w, perturbations(m, probes), norm)
+        out = cls(rng.normal(size=(tables, length + 1, m)), rng.uniform(0, width, (tables, m)), width, perturbations(m, probes), 1.0)
+        out.cosine = out.least_cosine(sure, rng)
+        return out
 
-    def lengthen(self, x: np.ndarray, query: bool) -> np.ndarray:
-        more = np.zeros(len(x)) if query else np.sqrt(np.maximum(self.norm**2 - (x * x).sum(1), 0))
-        return np.column_stack([x, more])
+    def least_cosine(self, sure: float, rng: np.random.Generator, pairs: int = 1000) -> float:
+        """The least of a grid of cosines from which on a share ``sure`` of random pairs meet."""
+        q, other = (x / np.sqrt((x * x).sum(1, keepdims=True)) for x in (rng.normal(size=(pairs, self.along.shape[1])) for _ in range(2)))
+        other -= (other * q).sum(1, keepdims=True) * q
+        other /= np.maximum(np.sqrt((other * other).sum(1, keepdims=True)), 1e-12)
+        want = [self.probes(q, t) for t in range(len(self.along))]
+        least = 1.0
+        for cosine in np.arange(0.975, -1, -0.025):
+            x = cosine * q + np.sqrt(1 - cosine**2) * other
+            met = np.zeros(pairs, bool)
+            for t, keys in enumerate(want):
+                met |= (key(self.cells(x, t)[0])[:, None] == keys).any(1)
+            if met.mean() < sure:
+                break
+            least = float(cosine)
+        return least
+
+    def lengthen(self, x: np.ndarray) -> np.ndarray:
+        return np.column_stack([x, np.sqrt(np.maximum(1 - (x * x).sum(1), 0))])
 
     def cells(self, x: np.ndarray, table: int) -> tuple[np.ndarray, np.ndarray]:
         at = (x @ self.along[table] + self.shift[table]) / self.width
@@ -110,20 +147,30 @@ def usable(vectors: DataFrame, vec_id: str, vector: str) -> DataFrame:
     return rows.filter(fine & F.exists("v", lambda x: x != 0))
 
 
-def _best(ids: np.ndarray, x: np.ndarray, queries: np.ndarray, q: np.ndarray, tables: Tables, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(query place, vector place, score) of each query's k best candidates among the rows x."""
-    long_x, long_q = tables.lengthen(x, False), tables.lengthen(q, True)
-    visited = np.zeros((len(q), len(x)), bool)
-    for t in range(len(tables.along)):
-        have, place = np.unique(key(tables.cells(long_x, t)[0]), return_inverse=True)
-        want = tables.probes(long_q, t)
-        at = np.minimum(np.searchsorted(have, want), len(have) - 1)
-        hit = have[at] == want
-        row = np.broadcast_to(np.arange(len(q))[:, None], at.shape)
-        opened = np.zeros((len(q), len(have)), bool)
-        opened[row[hit], at[hit]] = True
-        visited |= opened[:, place]
-    visited &= queries[:, None] != ids[None, :]
+def _visited(x: np.ndarray, norm: np.ndarray, band: np.ndarray, q: np.ndarray, q_norm: np.ndarray, tables: Tables, bounds: dict[int, float]) -> np.ndarray:
+    """Whether each query visits each of the rows x, by the hash tables of the row's norm range."""
+    out = np.zeros((len(q), len(x)), bool)
+    long_q = np.column_stack([q / q_norm[:, None], np.zeros(len(q))])
+    wanted = [tables.probes(long_q, t) for t in range(len(tables.along))]
+    row = np.broadcast_to(np.arange(len(q))[:, None], wanted[0].shape)
+    for n in np.unique(band).tolist():
+        mine = np.flatnonzero(band == n)
+        long_x = tables.lengthen(x[mine] / bounds[n])
+        seen = np.zeros((len(q), len(mine)), bool)
+        for t, want in enumerate(wanted):
+            have, place = np.unique(key(tables.cells(long_x, t)[0]), return_inverse=True)
+            at = np.minimum(np.searchsorted(have, want), len(have) - 1)
+            hit = have[at] == want
+            opened = np.zeros((len(q), len(have)), bool)
+            opened[row[hit], at[hit]] = True
+            seen |= opened[:, place]
+        out[:, mine] = seen
+    return out
+
+
+def _best(ids: np.ndarray, x: np.ndarray, queries: np.ndarray, q: np.ndarray, visited: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(query place, vector place, score) of each query's k best visited rows among x."""
+    visited = visited & (queries[:, None] != ids[None, :])
     score = np.where(visited, q @ x.T, -np.inf)
     n = min(k, len(x))
     edge = np.partition(score, len(x) - n, axis=1)[:, len(x) - n]
@@ -137,7 +184,20 @@ def _best(ids: np.ndarray, x: np.ndarray, queries: np.ndarray, q: np.ndarray, ta
     return a[keep], b[keep], exact[keep]
 
 
-def search(vectors: DataFrame, *, vec_id: str = "vec_id", vector: str = "embedding", every: int = 20, k: int = 20, tables: int = 4, m: int = 10, probes: int = 600, width: float = 2.4, block: int = 4096, sample: int = 10_000, seed: int = 11) -> DataFrame:
+def _parts(batches: Iterator[pa.RecordBatch], length: int) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]]:
+    """ids, vectors, norms and norm ranges of up to 8,192 rows at once."""
+    for b in batches:
+        for lo in range(0, b.num_rows, 8192):
+            part = b.slice(lo, 8192)
+            ids = part.column(0).to_numpy()
+            x = part.column(1).flatten().to_numpy().reshape(-1, length)
+            norm = norms(x)
+            fine = np.isfinite(norm)
+            if fine.any():
+                yield ids[fine], x[fine], norm[fine], ranges(norm[fine])
+
+
+def search(vectors: DataFrame, *, vec_id: str = "vec_id", vector: str = "embedding", every: int = 20, k: int = 20, tables: int = 4, m: int = 10, probes: int = 600, width: float = 2.4, block: int = 4096, sure: float = 0.9, seed: int = 11) -> DataFrame:
     """query_id, rank, vec_id, score for queries whose id is divisible by ``every``."""
     spark = vectors.sparkSession
     ship(spark)
@@ -146,43 +206,70 @@ def search(vectors: DataFrame, *, vec_id: str = "vec_id", vector: str = "embeddi
     kind = "query_id long, rank int, vec_id long, score double"
     if lengths is None:
         return spark.createDataFrame([], kind)
-    length, total = lengths["n"], lengths["count"]
+    length = lengths["n"]
     rows = rows.filter(F.size("v") == length)
-    norm = rows.agg(F.max(F.sqrt(F.aggregate("v", F.lit(0.0), lambda s, x: s + x * x)))).first()[0]
-    share = min(1.0, sample / total)
-    drawn = rows.filter(F.pmod(F.xxhash64("vec_id"), F.lit(1 << 30)) <= int(share * (1 << 30))).limit(2 * sample).select("v").toPandas()["v"]
-    some = np.array(drawn.tolist(), float).reshape(-1, length) if len(drawn) else np.ones((1, length))
-    spread = float(np.sqrt(np.mean((some**2).sum(1))) or norm)
-    model = spark.sparkContext.broadcast(Tables.make(length, norm, spread, tables, m, probes, width, seed))
+
+    def largest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for _, _, norm, band in _parts(batches, length):
+            have, place = np.unique(band, return_inverse=True)
+            most = np.zeros(len(have))
+            np.maximum.at(most, place, norm)
+            yield pa.RecordBatch.from_arrays([pa.array(have), pa.array(most)], names=["band", "norm"])
+
+    # doubles have some 6,400 ranges at most
+    bounds = {r["band"]: r["norm"] for r in rows.mapInArrow(largest, "band long, norm double").groupBy("band").agg(F.max("norm").alias("norm")).collect()}
+    made = Tables.make(length, tables, m, probes, width, seed, sure)
+    model = spark.sparkContext.broadcast((made, bounds))
     asked = cut(rows.filter(F.pmod("vec_id", F.lit(every)) == 0).groupBy("vec_id").agg(F.min("v").alias("v")), "queries")
     n_blocks = -(-asked.count() // block)
+    best = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
+    whole = Window.partitionBy("query_id")
+    fields = "query_id long, vec_id long, score double, least double"
+
+    def one(queries: np.ndarray, q: np.ndarray, kth: np.ndarray | None) -> DataFrame:
+        """The visited rows; with the k-th scores, all rows of the ranges where a row may be missed.
 
-    def one(queries: np.ndarray, q: np.ndarray) -> DataFrame:
-        sent = spark.sparkContext.broadcast((queries, q))
+        least: a row of that range is visited for sure only if its score is as large.
+        """
+        sent = spark.sparkContext.broadcast((queries, q, kth))
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            queries, q = sent.value
-            for b in batches:
-                for lo in range(0, b.num_rows, 8192):
-                    part = b.slice(lo, 8192)
-                    ids = part.column(0).to_numpy()
-                    x = part.column(1).flatten().to_numpy().reshape(-1, length)
-                    for at in range(0, len(q), 256):
-                        i, j, score = _best(ids, x, queries[at : at + 256], q[at : at + 256], model.value, k)
-                        yield pa.RecordBatch.from_arrays([pa.array(queries[at + i]), pa.array(ids[j]), pa.array(score)], names=["query_id", "vec_id", "score"])
-
-        return rows.mapInArrow(run, "query_id long, vec_id long, score double")
+            queries, q, kth = sent.value
+            tables, bounds = model.value
+            q_norm = norms(q)
+            for ids, x, norm, band in _parts(batches, length):
+                limit = tables.cosine * np.array([bounds[n] for n in band.tolist()])
+                for at in range(0, len(q), 256):
+                    here = slice(at, at + 256)
+                    least = q_norm[here, None] * limit[None, :]
+                    visited = _visited(x, norm, band, q[here], q_norm[here], tables, bounds) if kth is None else least > kth[here, None]
+                    if visited.any():
+                        i, j, score = _best(ids, x, queries[here], q[here], visited, k)
+                        yield pa.RecordBatch.from_arrays([pa.array(queries[at + i]), pa.array(ids[j]), pa.array(score), pa.array(least[i, j])], names=["query_id", "vec_id", "score", "least"])
+
+        return rows.mapInArrow(run, fields)
 
     found = None
     for n in range(n_blocks):
         mine = asked.filter(F.pmod(F.xxhash64("vec_id"), F.lit(n_blocks)) == n).toPandas()
-        if len(mine):
-            part = one(mine["vec_id"].to_numpy(), np.array(mine["v"].tolist(), float))
-            part = cut(part, f"neighbours{n}") if n_blocks > 1 else part
-            found = part if found is None else found.unionByName(part)
+        q = np.array(mine["v"].tolist(), float).reshape(-1, length)
+        fine = np.isfinite(norms(q)) if len(q) else np.zeros(0, bool)
+        queries, q = mine["vec_id"].to_numpy()[fine], q[fine]
+        if not len(q):
+            continue
+        near = one(queries, q, None).withColumn("rank", F.row_number().over(best)).filter(F.col("rank") <= k)
+        last = F.coalesce(F.max(F.when(F.col("rank") == k, F.col("score"))).over(whole), F.lit(float("-inf")))
+        near = cut(near.withColumn("kth", last), f"visited{n}")
+        got = {r["query_id"]: r["kth"] for r in near.groupBy("query_id").agg(F.max("kth").alias("kth")).collect()}
+        kth = np.array([got.get(i, -np.inf) for i in queries.tolist()])
+        open_ = norms(q) * made.cosine * max(bounds.values()) > kth
+        part = near.filter(F.col("least") <= F.col("kth")).select("query_id", "vec_id", "score")
+        if open_.any():
+            part = part.unionByName(one(queries[open_], q[open_], kth[open_]).select("query_id", "vec_id", "score"))
+        part = cut(part, f"neighbours{n}") if n_blocks > 1 else part
+        found = part if found is None else found.unionByName(part)
     if found is None:
         return spark.createDataFrame([], kind)
-    best = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     ranked = found.withColumn("rank", F.row_number().over(best)).filter(F.col("rank") <= k)
     return ranked.select("query_id", "rank", "vec_id", "score")
 

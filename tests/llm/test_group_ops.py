@@ -182,6 +182,29 @@ def test_neighbours(spark):
     assert again.exceptAll(found).isEmpty() and found.exceptAll(again).isEmpty()
 
 
+@pytest.mark.parametrize("kind", ["one long", "one tiny", "spread"])
+def test_neighbours_of_unequal_norms(spark, kind):
+    """Vectors without structure: neither one long vector nor spread norms cost neighbours."""
+    rng = np.random.default_rng(8)
+    x = rng.normal(size=(2000, 32))
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    if kind == "spread":
+        x *= np.exp(rng.normal(size=(2000, 1)) * 1.5)
+    else:
+        x[7] *= 1e200 if kind == "one long" else 1e-200
+    found = ann.search(spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>"))
+    got = {}
+    for r in found.collect():
+        got.setdefault(r["query_id"], []).append(r["vec_id"])
+    assert sorted(got) == list(range(0, 2000, 20)) and all(len(v) == 20 for v in got.values())
+    hits = 0
+    for q, best in got.items():
+        s = x @ x[q]
+        s[q] = -np.inf
+        hits += len(set(best) & set(np.argsort(-s, kind="stable")[:20].tolist()))
+    assert hits >= 0.9 * 20 * len(got)
+
+
 def test_probe_order():
     moves = ann.perturbations(4, 40)
     assert moves[0] == () and moves[1] == (0,) and len(set(moves)) == 40
