@@ -3,14 +3,17 @@
 All is DataFrame functions. Base matches come with their places: the pieces between matches and
 the matches themselves, in turn, add up to the text, so places are running sums of lengths.
 
-Disclosure: a protected entity is a base match. The terms beside its mentions (words of four
-letters or more within ``reach`` characters) may tell who is meant after masking. Over the whole
-corpus, with N rows and n(.) rows holding a term, an entity, or both side by side,
+Disclosure: a protected entity is a base match, and also the group it belongs to: the domain of an
+e-mail address, the first two parts of an ip, the issuer digits of a card, the first digits of a
+phone. (The kind itself is not protected: the mask names it.) The words of a text (three letters or
+more) may tell who is meant after masking. Over the whole corpus, with N rows and n(.) rows holding
+a term, an entity, or both anywhere in the text,
     PMI(t; e) = log2(N n(t, e) / (n(t) n(e))),   IC(e) = log2(N / n(e)),
 and PMI / IC is the share of the entity's information that the term gives: 1 if the term occurs
-with no other. Terms over ``threshold`` with ``support`` different texts behind them are spans of
-kind ``term`` wherever they stand beside that entity; those of share 1 are removed, the others
-generalised. Chance neighbours of one text have no support and are left alone.
+with no other. A term tells when the share is at least ``threshold`` with ``prior`` rows added to
+n(t) that hold the entity by chance, so rare terms need more, and none is left out for being in one
+text only. Telling terms are spans of kind ``term`` at all their places in every text with that
+entity, but for those inside a base match; those of share 1 are removed, the others generalised.
 
 Defined results: a null text is empty; null ids are kept; repeated rows get equal spans, since
 spans depend on texts only; an empty table gives an empty result; other columns are not read.
@@ -34,23 +37,23 @@ PATTERNS = {
     "phone": r"\+[0-9][\x20().0-9-]+[0-9]",
 }
 TERM = "term"
-TERM_PATTERN = r"\p{L}{4,}"
+TERM_PATTERN = r"\p{L}{3,}"
 _NEEDS = {"email": "@", "ip": ".", "phone": "+"}
-_MENTION = "array<struct<start:int,end:int,value:string,before:string,after:string>>"
+_MENTION = "array<struct<start:int,end:int,value:string>>"
 
 
-def located(text: Column, pattern: str, reach: int = 0) -> Column:
-    """Matches of ``pattern`` with their places and up to ``reach`` characters on both sides."""
+def located(text: Column, pattern: str, wanted: Callable[[Column], Column] | None = None) -> Column:
+    """Matches of ``pattern``, or the ``wanted`` of them, with their places."""
     found = F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
     between = F.split(text, pattern, -1)
-    parts = F.arrays_zip(F.slice(between, 1, F.size(found)).alias("gap"), found.alias("value"), F.slice(between, 2, F.size(found)).alias("next"))
+    parts = F.arrays_zip(F.slice(between, 1, F.size(found)).alias("gap"), found.alias("value"))
     start = F.struct(F.lit(0).alias("at"), F.array().cast(_MENTION).alias("out"))
 
     def step(s: Column, p: Column) -> Column:
         begin = s["at"] + F.char_length(p["gap"])
         end = begin + F.char_length(p["value"])
-        one = F.struct(begin.alias("start"), end.alias("end"), p["value"].alias("value"), F.substring(p["gap"], -max(reach, 1), reach).alias("before"), F.substring(p["next"], 1, reach).alias("after"))
-        return F.struct(end.alias("at"), F.concat(s["out"], F.array(one)).alias("out"))
+        out = F.concat(s["out"], F.array(F.struct(begin.alias("start"), end.alias("end"), p["value"].alias("value"))))
+        return F.struct(end.alias("at"), (F.when(wanted(p["value"]), out).otherwise(s["out"]) if wanted else out).alias("out"))
 
     return F.aggregate(parts, start, step, lambda s: s["out"])
 
@@ -81,19 +84,20 @@ def _holds(kind: str, value: Column) -> Column:
     return F.lit(True)
 
 
-def mentions(text: Column, kind: str, reach: int = 0) -> Column:
-    found = located(text, PATTERNS[kind], reach)
+def mentions(text: Column, kind: str) -> Column:
+    found = located(text, PATTERNS[kind])
     valid = F.filter(found, lambda m: _holds(kind, m["value"])) if kind != "email" else found
     if kind in _NEEDS:
         return F.when(F.instr(text, _NEEDS[kind]) > 0, valid).otherwise(F.array().cast(_MENTION))
     return valid
 
 
-def base(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", reach: int = 80) -> DataFrame:
-    """doc_id, digest of the text, and one array of mentions for each kind."""
+def base(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
+    """doc_id, digest of the text, one array of mentions for each kind, and the text if there are any."""
     body = F.coalesce(F.col(text).cast("string"), F.lit(""))
     rows = docs.select(F.col(doc_id).alias("doc_id"), body.alias("body"))
-    return rows.select("doc_id", F.md5("body").alias("digest"), *(mentions(F.col("body"), k, reach).alias(k) for k in PATTERNS))
+    found = rows.select("doc_id", F.md5("body").alias("digest"), *(mentions(F.col("body"), k).alias(k) for k in PATTERNS), "body")
+    return found.withColumn("body", F.when(sum((F.size(k) for k in PATTERNS), F.lit(0)) > 0, F.col("body")))
 
 
 def _each_kind(make: Callable[[str, Column], Column]) -> Column:
@@ -105,49 +109,70 @@ def _each_kind(make: Callable[[str, Column], Column]) -> Column:
     return F.concat(*[of(k) for k in PATTERNS])
 
 
-def _entity(kind: str, mention: Column) -> Column:
-    return F.concat(F.lit(f"{kind}:"), F.lower(mention["value"]))
+def _entities(kind: str, mention: Column) -> Column:
+    """The literal entity and its group."""
+    value = F.lower(mention["value"])
+    group = {"email": F.substring_index(value, "@", -1), "ip": F.substring_index(value, ".", 2), "card": F.substring(_digits(value), 1, 6), "phone": F.substring(_digits(value), 1, 5)}[kind]
+    # a phone written in several ways is one
+    literal = F.concat(F.lit("+"), _digits(value)) if kind == "phone" else _digits(value) if kind == "card" else value
+    return F.array(F.concat(F.lit(f"{kind}:"), literal), F.concat(F.lit(f"{kind}~"), group))
 
 
-def _terms(found: DataFrame, reach: int) -> DataFrame:
-    """Rows digest, entity, term, start, end: the words beside each mention."""
-    every = _each_kind(lambda kind, m: F.struct(_entity(kind, m).alias("entity"), m.alias("at")))
-    one = found.filter(F.size("email") + F.size("ip") + F.size("card") + F.size("phone") > 0).select("digest", F.explode(every).alias("m")).select("digest", "m.entity", "m.at.*")
-    # a word at the far edge of a full window may go on outside it
-    left = F.filter(located(F.col("before"), TERM_PATTERN), lambda w: (w["start"] > 0) | (F.char_length("before") < reach))
-    right = F.filter(located(F.col("after"), TERM_PATTERN), lambda w: (w["end"] < reach) | (F.char_length("after") < reach))
-    shift = lambda words, by: F.transform(words, lambda w: F.struct(F.lower(w["value"]).alias("term"), (w["start"] + by).alias("start"), (w["end"] + by).alias("end")))
-    words = F.concat(shift(left, F.col("start") - F.char_length("before")), shift(right, F.col("end")))
-    return one.select("digest", "entity", F.explode(words).alias("w")).select("digest", "entity", "w.*")
+def _words(text: Column) -> Column:
+    return F.array_distinct(F.transform(F.regexp_extract_all(text, F.lit(TERM_PATTERN), F.lit(0)), F.lower))
 
 
-def disclosures(docs: DataFrame, found: DataFrame, *, text: str = "text", reach: int = 80, threshold: float = 0.8, support: int = 3) -> tuple[DataFrame, DataFrame]:
-    """(entity, term, share) over the threshold, and the places of terms (see ``_terms``)."""
+def _outside(body: Column) -> Column:
+    """The text without its base matches."""
+    start = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
+    step = lambda s, m: F.struct(F.greatest(s["at"], m["end"]).alias("at"), F.concat(s["out"], F.lit(" "), F.substring(body, s["at"] + 1, m["start"] - s["at"])).alias("out"))
+    every = F.array_sort(_each_kind(lambda kind, m: F.struct(m["start"].alias("start"), m["end"].alias("end"))))
+    return F.aggregate(every, start, step, lambda s: F.concat(s["out"], F.lit(" "), F.substring(body, s["at"] + 1, F.lit(2**31 - 1))))
+
+
+def disclosures(docs: DataFrame, found: DataFrame, *, text: str = "text", threshold: float = 0.8, prior: float = 2.0) -> tuple[DataFrame, DataFrame]:
+    """(entity, term, share) of the telling terms, and the texts with entities: digest, body, rows, entities."""
     spark = docs.sparkSession
-    places = cut(_terms(found, reach), "beside")
-    copies = found.groupBy("digest").agg(F.count("*").alias("rows"))
-    texts = places.select("digest", "entity", "term").distinct()
-    pairs = texts.join(copies.hint("merge"), "digest").groupBy("entity", "term").agg(F.count("*").alias("texts"), F.sum("rows").alias("together"))
-    pairs = cut(pairs.filter(F.col("texts") >= support), "pairs")
-    if pairs.isEmpty():
-        return spark.createDataFrame([], "entity string, term string, share double"), places
-    total = found.count()
-    named = F.array_distinct(_each_kind(_entity))
-    held = found.select(F.explode(named).alias("entity")).groupBy("entity").agg(F.count("*").alias("n_entity"))
-    words = docs.select(F.explode(F.array_distinct(F.regexp_extract_all(F.lower(F.col(text).cast("string")), F.lit(TERM_PATTERN), F.lit(0)))).alias("term"))
-    seen = words.groupBy("term").agg(F.count("*").alias("n_term"))
-    rated = pairs.join(held.hint("merge"), "entity").join(seen.hint("merge"), "term")
-    information = F.log2(F.lit(float(total)) / F.col("n_entity"))
-    pmi = F.log2(F.lit(float(total)) * F.col("together") / (F.col("n_term").cast("double") * F.col("n_entity")))
-    share = F.when(information > 0, pmi / information).otherwise(0.0)
-    return cut(rated.select("entity", "term", share.alias("share")).filter(F.col("share") >= threshold), "disclosing"), places
+    named = F.array_distinct(F.flatten(_each_kind(_entities)))
+    texts = found.filter("body is not null").select("digest", "body", named.alias("entities"), _outside(F.col("body")).alias("outside"))
+    texts = texts.groupBy("digest").agg(F.count("*").alias("rows"), *(F.first(c).alias(c) for c in ("body", "entities", "outside")))
+    texts = cut(texts, "texts")
+    held = texts.select(F.explode("entities").alias("entity"), "rows").groupBy("entity").agg(F.sum("rows").alias("n_entity"))
+    total = float(found.count())
+
+    def needed(n_entity: Column) -> Column:
+        """Part of a term's rows, prior rows included, that must hold the entity."""
+        return F.pow(n_entity / F.lit(total), F.lit(1 - threshold))
+
+    # no term with more rows than this tells of any entity
+    most = held.agg(F.max((F.col("n_entity") + prior) / needed(F.col("n_entity")))).first()[0]
+    if most is None:
+        return spark.createDataFrame([], "entity string, term string, share double"), texts
+    words = docs.select(F.explode(_words(F.col(f"`{text}`").cast("string"))).alias("term"))
+    seen = words.groupBy("term").agg(F.count("*").alias("n_term")).filter(F.col("n_term") <= most)
+    # a term that stands in base matches only counts, but there is nothing to mark
+    listed = F.array(*(F.struct(_words(F.col(c)).alias("terms"), F.lit(c == "outside").alias("open")) for c in ("body", "outside")))
+    own = texts.select("digest", F.explode(listed).alias("w")).select("digest", F.explode("w.terms").alias("term"), "w.open")
+    beside = own.join(seen.hint("merge"), "term").join(texts.select("digest", "rows", "entities").hint("merge"), "digest")
+    pairs = beside.select("term", "open", "n_term", "rows", F.explode("entities").alias("entity")).groupBy("entity", "term").agg(F.first("n_term").alias("n_term"), F.sum(F.when(~F.col("open"), F.col("rows"))).alias("together"), F.max("open").alias("open")).filter("open")
+    rated = pairs.join(held.hint("merge"), "entity")
+    chance = F.col("n_entity") / F.lit(total)
+    information = F.log2(1 / chance)
+    share = F.when(information > 0, F.log2(F.col("together") / F.col("n_term") / chance) / information).otherwise(0.0)
+    tells = (information > 0) & ((F.col("together") + prior * chance) / (F.col("n_term") + prior) >= needed(F.col("n_entity")))
+    return cut(rated.filter(tells).select("entity", "term", share.alias("share")), "disclosing").orderBy("entity", "term"), texts
 
 
 def term_spans(docs: DataFrame, found: DataFrame, **options) -> DataFrame:
-    """digest and the sorted array of (start, end, share) of the disclosing terms of that text."""
-    telling, places = disclosures(docs, found, **options)
-    hit = places.join(telling.hint("merge"), ["entity", "term"]).groupBy("digest", "start", "end").agg(F.max("share").alias("share"))
-    return hit.groupBy("digest").agg(F.array_sort(F.collect_list(F.struct("start", "end", "share"))).alias(TERM))
+    """digest and the sorted array of (start, end, share) of the telling terms of that text."""
+    telling, texts = disclosures(docs, found, **options)
+    # words of the text only, so that a domain's many terms aren't dealt to each of its texts
+    own = texts.select("digest", F.explode("entities").alias("entity"), _words(F.col("body")).alias("own")).select("digest", "entity", F.explode("own").alias("term"))
+    hit = own.join(telling.hint("merge"), ["entity", "term"]).groupBy("digest", "term").agg(F.max("share").alias("share"))
+    hit = hit.groupBy("digest").agg(F.map_from_entries(F.collect_list(F.struct("term", "share"))).alias("tell"))
+    at = located(F.col("body"), TERM_PATTERN, lambda w: F.map_contains_key("tell", F.lower(w)))
+    spans = F.transform(at, lambda m: F.struct(m["start"].alias("start"), m["end"].alias("end"), F.element_at("tell", F.lower(m["value"])).alias("share")))
+    return texts.join(hit.hint("merge"), "digest").select("digest", spans.alias(TERM))
 
 
 _SPAN = "array<struct<kind:string,start:int,end:int>>"
@@ -168,7 +193,7 @@ def _joined(spans: str) -> Column:
 
 def find(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", **options) -> DataFrame:
     """doc_id, counts of base kinds, base_sha256 and all spans as one string."""
-    found = cut(base(docs, doc_id=doc_id, text=text, reach=options.get("reach", 80)), "mentions")
+    found = cut(base(docs, doc_id=doc_id, text=text), "mentions")
     whole = _with_terms(found, term_spans(docs, found, text=text, **options))
     counts = [F.size(k).cast("long").alias(f"n_{k}") for k in PATTERNS]
     return whole.select(F.col("doc_id").alias(doc_id), *counts, F.sha2(_joined("base"), 256).alias("base_sha256"), _joined("spans").alias("spans"))
@@ -176,8 +201,7 @@ def find(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", **optio
 
 def sanitise(docs: DataFrame, *, text: str = "text", **options) -> DataFrame:
     """``docs`` with entities and partly telling terms generalised, fully telling terms removed."""
-    reach = options.get("reach", 80)
-    found = cut(base(docs.withColumn("__none", F.lit(None).cast("long")), doc_id="__none", text=text, reach=reach), "mentions")
+    found = cut(base(docs.withColumn("__none", F.lit(None).cast("long")), doc_id="__none", text=text), "mentions")
     terms = term_spans(docs, found, text=text, **options)
     body = F.coalesce(F.col(f"`{text}`").cast("string"), F.lit(""))
     rows = docs.select(F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row"), body.alias("body"))

@@ -317,3 +317,19 @@ def test_disclosure(spark):
     telling, _ = pii.disclosures(docs, found)
     r = telling.first()
     assert (r["entity"], r["term"]) == ("email:joe@ex.com", "quaxolotl") and abs(r["share"] - 1) < 1e-9
+
+
+def test_disclosure_of_seldom_entities(spark):
+    """Entities of one text, and of one domain, have telling terms, wherever these stand in the text."""
+    far = " filler" * 40
+    rows = [(0, f"Zebulon{far} write to one@alone.example and Zebulon reads filler", "k")]
+    rows += [(1 + i, f"Quillfeather{far} mail user{i}@firm.example", "k") for i in range(20)]
+    rows += [(100 + i, f"filler text please write to mail and reads {i}", "k") for i in range(3000)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, spans string")
+    spans = {r["doc_id"]: r["spans"] for r in pii.find(docs).collect()}
+    places = [m.span() for m in re.finditer("Zebulon", rows[0][1])]
+    assert [tuple(map(int, x.split(":")[1:])) for x in spans[0].split(",") if x.startswith("term")] == places and len(places) == 2
+    assert all("term:0:12" in spans[1 + i].split(",") and spans[1 + i].count("term") == 1 for i in range(20))
+    assert not any(spans[100 + i] for i in range(3000))
+    clean = {r["doc_id"]: r["text"] for r in pii.sanitise(docs).collect()}
+    assert "Zebulon" not in clean[0] and "Quillfeather" not in clean[5] and clean[100] == rows[21][1]
