@@ -1,11 +1,13 @@
 """Language identification by the nearest of several centroids per language.
 
-A text is a TF-IDF vector of hashed character n-grams (single letters, pairs and triples around
-each letter, word borders included) of its whole lower-cased length, scaled to length one. The
+A text is a TF-IDF vector of hashed character n-grams (pairs and triples around each letter, word borders included) of its whole lower-cased length, scaled to length one. The
 vectors of a language's training texts are clustered by spherical k-means; a text takes the
 language of the centroid with the largest cosine. A text is rejected as no known language when
-even that cosine is below the centroid language's limit: ``strictness`` times the cosine that all
-but ``outlying`` of the language's training texts reach.
+even that cosine is below the centroid language's limit. Limits are calibrated on the training
+texts: each language is left out in turn, and its texts are foreign to the centroids that are then
+nearest. A limit lies midway between the cosine that all but ``outlying`` of the language's own
+texts reach (against centroids of the other half of them) and the one that as few foreign texts
+exceed, and at the former where foreign texts go beyond it.
 
 Training texts are a bounded sample: ``per_language`` rows of each language at most, by hash.
 
@@ -69,7 +71,7 @@ def counts(texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
             row = owner[at - 1 + mid]
             a, b, d = c[mid - 1], c[mid], c[mid + 1]
             pair = (a << np.uint64(21)) | b
-            for n, gram in enumerate((b, pair, (pair << np.uint64(21)) | d)):
+            for n, gram in enumerate((pair, (pair << np.uint64(21)) | d), 1):
                 grid += np.bincount(row * DIMENSIONS + _hash(gram * np.uint64(4) + np.uint64(n + 1)), minlength=len(grid))
             letters[lo:hi] += np.bincount(row, minlength=hi - lo)
         out[lo:hi] = grid.reshape(hi - lo, DIMENSIONS)
@@ -121,7 +123,7 @@ def _k_means(x: np.ndarray, k: int, rounds: int, rng: np.random.Generator) -> np
     return centre
 
 
-def train(texts: list[str], langs: list[str], *, clusters: int = 3, rounds: int = 8, outlying: float = 0.005, strictness: float = 0.4, seed: int = 5) -> Centroids:
+def train(texts: list[str], langs: list[str], *, clusters: int = 3, rounds: int = 8, outlying: float = 0.005, seed: int = 5) -> Centroids:
     rng = np.random.default_rng(seed)
     count, letters = counts(texts)
     use = letters > 0
@@ -135,9 +137,20 @@ def train(texts: list[str], langs: list[str], *, clusters: int = 3, rounds: int
         c = _k_means(x, clusters, rounds, rng)
         centre.append(c)
         of += [k] * len(c)
-        model.limit[k] = strictness * np.quantile((x @ c.T).max(1), outlying)
     if centre:
         model.centre, model.of = np.concatenate(centre), np.array(of)
+    foreign = [[np.zeros(1)] for _ in names]
+    for k, name in enumerate(names if len(names) > 1 else []):
+        near = model.vectors(count[lang == name]) @ model.centre.T
+        near[:, model.of == k] = -1
+        for j in range(len(names)):
+            foreign[j].append(near.max(1)[model.of[near.argmax(1)] == j])
+    for k, name in enumerate(names):
+        x = model.vectors(count[lang == name])
+        halves = [x[0::2], x[1::2]] if len(x) > 1 else [x, x]
+        own = np.concatenate([(a @ _k_means(b, clusters, rounds, rng).T).max(1) for a, b in (halves, halves[::-1])])
+        low, high = np.quantile(own, outlying), np.quantile(np.concatenate(foreign[k]), 1 - outlying)
+        model.limit[k] = low if high >= low else (low + high) / 2
     return model
 
 

@@ -333,3 +333,16 @@ def test_disclosure_of_seldom_entities(spark):
     assert not any(spans[100 + i] for i in range(3000))
     clean = {r["doc_id"]: r["text"] for r in pii.sanitise(docs).collect()}
     assert "Zebulon" not in clean[0] and "Quillfeather" not in clean[5] and clean[100] == rows[21][1]
+
+
+def test_unknown_languages_are_rejected():
+    """Texts of a language left out of training, and random letters, are rejected; known texts stay."""
+    rng = random.Random(9)
+    kinds = {"en": ["th", "ing", "er", "and"], "de": ["sch", "ung", "ei", "lich"], "es": ["cion", "ar", "que", "do"], "nl": ["ij", "een", "oor", "aan"]}
+    say = lambda parts: " ".join("".join(rng.choice(parts) for _ in range(rng.randint(1, 4))) for _ in range(60))
+    noise = [" ".join("".join(rng.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(6)) for _ in range(60)) for _ in range(100)]
+    for out in kinds:
+        known = [k for k in kinds if k != out] * 100
+        model = langid.train([say(kinds[k]) for k in known], known)
+        assert model.predict([say(kinds[out]) for _ in range(100)])[2].mean() > 0.95 and model.predict(noise)[2].mean() > 0.95
+        assert model.predict([say(kinds[k]) for k in known])[2].mean() < 0.02
