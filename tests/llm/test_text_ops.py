@@ -2,6 +2,8 @@
 
 import hashlib
 import io
+import lzma
+import math
 import random
 import re
 import zlib
@@ -10,10 +12,12 @@ from collections import Counter
 import numpy as np
 import pyarrow as pa
 import pytest
+from py4j.protocol import Py4JJavaError
 from pyspark.sql import functions as F
 
-from itemspark.llm import bpe, langid, mixcoder, packing, pii, quality, textbuf, tokenfile, tokens
+from itemspark.llm import bpe, idcoder, langid, packing, pii, quality, textbuf, tokenfile, tokens
 
+SF = "/root/testdata/sf0.001"
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 SCHEMA = "doc_id long, text string, lang string, kept boolean, n_words string, spans string"
 ODD = ["", None, " \n\t", "a", "é😀 ü", "<|endoftext|> x <|startoftext|>", "Σίσυφος İ ſ \x1c \x85 日本 ١٢ don't 'S ''ll", "x" * 5000, "a b c d e f g h " * 3, "the\nthe\n\nthe\n  \n", "A" * 30 + " !!! %%% ###"]
@@ -135,31 +139,80 @@ def test_bpe_query(docs, nothing, texts):
     assert both.filter("doc_id = 3").first()["decoded"] == "a</w>"
 
 
-def test_coder_round_trip():
+def test_coder_round_trip(spark):
     rng = np.random.default_rng(1)
-    zipf = np.minimum(rng.zipf(1.3, (37, 700)), 49407).astype(np.int32)
-    for grid in (zipf, np.zeros((3, 50), np.int32), rng.integers(0, 49408, (5, 300)).astype(np.int32), np.tile(np.arange(10, dtype=np.int32), (2, 40)), np.full((1, 1), 49407, np.int32)):
-        coded = mixcoder.encode(grid)
-        assert (mixcoder.decode(coded, grid.shape[1]) == grid).all()
-        # blocks are independent
-        assert (mixcoder.decode(coded[-1:], grid.shape[1]) == grid[-1:]).all()
-    assert sum(map(len, mixcoder.encode(np.tile(np.arange(10, dtype=np.int32), (1, 400))))) < 400
+    encode, decode = idcoder.coder(spark, "Encode"), idcoder.coder(spark, "Decode")
+    zipf = np.minimum(rng.zipf(1.3, 40_000), 49407)
+    for ids in (zipf, np.zeros(50), rng.integers(0, 65536, 70_000), np.tile(np.arange(10), 4000), np.full(1, 65535), np.zeros(0), 2 ** np.arange(16).repeat(2 ** np.arange(16))):
+        raw = ids.astype("<u2").tobytes()
+        assert bytes(decode.call(bytes(encode.call(raw)))) == raw
+    assert len(bytes(encode.call(np.tile(np.arange(10), 400).astype("<u2").tobytes()))) < 400
+
+
+def test_blocks_are_checked_and_reset(spark):
+    ids = np.tile(np.random.default_rng(2).integers(0, 3000, 16384), 2)
+    decode = idcoder.coder(spark, "Decode")
+    data = bytes(idcoder.coder(spark, "Encode").call(ids.astype("<u2").tobytes()))
+    tree = int.from_bytes(data[12:16], "little")
+    sizes = np.frombuffer(data, "<u4", 6, 20 + tree)
+    # equal blocks under one tree are equal bytes, whatever came before
+    assert sizes[0] == sizes[3] and sizes[1] == sizes[4]
+    for at in (25, len(data) - 40):
+        with pytest.raises(Py4JJavaError, match="checksum differs"):
+            decode.call(data[:at] + bytes([data[at] ^ 1]) + data[at + 1 :])
+
+
+def test_coder_beats_single_orders(spark, sf=SF):
+    """Blocks of 4,096 ids of the given texts: below an adaptive order-0 model, deflate and lzma."""
+    rows = spark.read.parquet(f"{sf}/documents.parquet").orderBy("doc_id").select("text").collect()
+    ids = tokens.library_cache()([r["text"] for r in rows])[0]
+    blocks = [ids[i : i + 4096] for i in range(0, len(ids), 4096)]
+    coder = idcoder.coder(spark, "Encode")
+    coder.setBlock(4096)
+    mixed = sum(len(bytes(coder.call(ids[i : i + idcoder.GROUP].astype("<u2").tobytes()))) for i in range(0, len(ids), idcoder.GROUP))
+
+    def order0(block) -> float:
+        seen, bits = {}, 0.0
+        for n, x in enumerate(block.tolist()):
+            bits -= math.log2(seen[x] / (n + len(seen) + 1)) if x in seen else math.log2((len(seen) + 1) / (n + len(seen) + 1) / 49408)
+            seen[x] = seen.get(x, 0) + 1
+        return bits / 8
+
+    raw = [b.astype("<u2").tobytes() for b in blocks]
+    assert mixed < sum(map(order0, blocks))
+    assert mixed < sum(len(zlib.compress(b, 9)) for b in raw)
+    assert mixed < sum(len(lzma.compress(b, format=lzma.FORMAT_RAW, filters=[{"id": lzma.FILTER_LZMA2, "preset": 9}])) for b in raw)
+    assert 8 * mixed / len(ids) < 8.0
 
 
 def test_file_checksums():
+    rng = np.random.default_rng(2)
     out = io.BytesIO()
+    out.close = lambda: None
     writer = tokenfile.FileWriter(out)
-    rng = np.random.default_rng(2)
-    docs = [rng.integers(0, 49000, n).astype(np.uint16) for n in (1, 5000, 3, 4096, 9000)]
-    for i, d in enumerate(docs):
-        writer.add(i, d)
+    groups = [(tokenfile.pack_directory([i, None], [i, 2]), rng.bytes(100 + i)) for i in range(5)]
+    for directory, payload in groups:
+        writer.add(directory, payload, 2, 9)
     writer.close()
     data = out.getvalue()
-    got = [x for part in tokenfile.read_file(pa.BufferReader(data)) for x in np.split(part[2], np.cumsum(part[1])[:-1])]
-    assert all((a == b).all() for a, b in zip(got, docs, strict=True))
-    for at in (20, len(data) - 40):
+    assert list(tokenfile.read_groups(pa.BufferReader(data))) == groups
+    assert tokenfile.unpack_directory(groups[3][0]) == ([3, None], [3, 2])
+    for at in (30, len(data) - 40, len(data) - 3):
         with pytest.raises((ValueError, zlib.error)):
-            list(tokenfile.read_file(pa.BufferReader(data[:at] + bytes([data[at] ^ 1]) + data[at + 1 :])))
+            list(tokenfile.read_groups(pa.BufferReader(data[:at] + bytes([data[at] ^ 1]) + data[at + 1 :])))
+
+
+def test_small_groups_and_files(spark, docs):
+    """Documents over many groups, files of few ids, repeated ids and the smallest id."""
+    extra = spark.createDataFrame([(-(1 << 63), "least"), (4, "again " * 300), (4, "again " * 300)], "doc_id long, text string")
+    rows = docs.select("doc_id", "text").unionByName(extra)
+    manifest = tokenfile.write(rows, group=50, file_ids=200)
+    assert manifest.count() > 3
+    key = lambda r: (r["start"], r["doc_id"], r["n_tokens"], r["ids_crc32"])
+    got = sorted(map(key, tokenfile.read(manifest).collect()))
+    want = sorted(map(key, tokenfile.read(tokenfile.write(rows)).collect()))
+    assert sorted(x[1:] for x in got if x[1] is not None) == sorted(x[1:] for x in want if x[1] is not None)
+    assert got[1][1] == -(1 << 63) and [x[0] for x in got] == np.cumsum([0, *(x[2] for x in got)])[:-1].tolist()
 
 
 def test_token_files(docs, nothing, texts):
