@@ -1,21 +1,24 @@
 """Near-duplicate documents: hash minima, bands, signature check, full-set check, components.
 
 1. One pass over the texts gives each row the fingerprint of its shingle set, band keys and a
-   short signature. Rows with equal sets form a class, stood for by its smallest id.
-2. Class representatives that share a band key are candidates. A bucket of n members is not
+   short signature. Rows with equal sets form a class, the node of all that follows, whatever
+   their ids.
+2. Classes that share a band key are candidates. A bucket of n members is not
    expanded into n*n/2 pairs: each member is compared with the bucket's leader, and verified
    links are merged into components. Pairs inside one component need no test, as their link
    cannot change the result. A pair across components is left out only where a bound proves
-   that it is no link (``_across``); all others are compared.
-3. Leader pairs pass the signature check (an estimate, with five standard deviations of slack);
-   all candidates then pass the exact check on full shingle sets.
+   that it is no link (``across``); all others are compared.
+3. Leader pairs pass the signature check (an estimate, with a limit that a link falls short of
+   with a chance under 1e-9); all candidates then pass the exact check on full shingle sets.
 4. Components come from alternating large-star and small-star steps on tables.
 
 Bands are chosen so that a pair at the threshold is missed with a chance under 1e-9.
 
 Defined results: a null or empty text has no shingles and is alone; a null id takes part in
-nothing, has a null component and is kept; repeated rows share their component; an empty table
-gives an empty result; other columns are not read.
+nothing, has a null component and is kept; rows with equal ids are nodes by their texts, so an id
+that has several texts may be in several components; a component is named by the smallest id of
+its rows; very long texts are one set each, as long as the text; similarity equal to the threshold
+is a link; an empty table gives an empty result; other columns are not read.
 """
 
 from __future__ import annotations
@@ -25,7 +28,8 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+import pyarrow.compute as pc
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from itemspark.llm import textbuf
@@ -41,6 +45,16 @@ def bands_for(percent: int) -> int:
     return math.ceil(math.log(MISS) / math.log(1 - (percent / 100) ** ROWS))
 
 
+def least_equal(percent: int, n: int) -> int:
+    """Of n minima, the number that a pair at the threshold falls short of with a chance under MISS."""
+    share, chance, k = percent / 100, 0.0, 0
+    while True:
+        chance += math.comb(n, k) * share**k * (1 - share) ** (n - k)
+        if chance > MISS:
+            return k
+        k += 1
+
+
 def shingles(column: pa.Array, width: int) -> tuple[np.ndarray, np.ndarray]:
     """Distinct shingle hashes of each text, sorted inside a row, and row offsets."""
     buf, offs = textbuf.layout(column)
@@ -86,14 +100,19 @@ def _signed(x: np.ndarray) -> pa.Array:
     return pa.array(x.view(np.int64))
 
 
+def fingerprints(value: np.ndarray, offs: np.ndarray) -> tuple[pa.Array, pa.Array]:
+    """128 bits of each set."""
+    sums = (np.append(np.uint64(0), np.cumsum(textbuf.mix(value ^ np.uint64(salt)))) for salt in (0, 0xA5A5A5A55A5A5A5A))
+    return tuple(_signed(t[offs[1:]] - t[offs[:-1]]) for t in sums)
+
+
 def _sketches(docs: DataFrame, width: int, bands: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             for lo, hi in textbuf.slices(b.column(1), 256 << 10):
                 value, offs = shingles(b.column(1).slice(lo, hi - lo), width)
                 low = minima(value, offs, bands * ROWS)
-                total = np.append(np.uint64(0), np.cumsum(textbuf.mix(value)))
-                other = np.append(np.uint64(0), np.cumsum(textbuf.mix(value ^ np.uint64(0xA5A5A5A55A5A5A5A))))
+                f1, f2 = fingerprints(value, offs)
                 key = np.empty((hi - lo, bands), np.uint64)
                 for j in range(bands):
                     part = low[:, j * ROWS : (j + 1) * ROWS].astype(np.uint64)
@@ -102,27 +121,35 @@ def _sketches(docs: DataFrame, width: int, bands: int) -> DataFrame:
                 yield pa.RecordBatch.from_arrays(
                     [
                         b.column(0).slice(lo, hi - lo),
+                        b.column(2).slice(lo, hi - lo),
                         pa.array(np.diff(offs)),
-                        _signed(total[offs[1:]] - total[offs[:-1]]),
-                        _signed(other[offs[1:]] - other[offs[:-1]]),
+                        f1,
+                        f2,
                         pa.array([x.tobytes() for x in short], pa.binary()),
                         pa.FixedSizeListArray.from_arrays(_signed(key.ravel()), bands).cast(pa.list_(pa.int64())),
                     ],
-                    names=["doc", "n_shingles", "f1", "f2", "sig", "bands"],
+                    names=["doc", "th", "n_shingles", "f1", "f2", "sig", "bands"],
                 )
 
-    return docs.mapInArrow(run, "doc long, n_shingles long, f1 long, f2 long, sig binary, bands array<long>")
+    return docs.mapInArrow(run, "doc long, th long, n_shingles long, f1 long, f2 long, sig binary, bands array<long>")
+
 
+def _sets_of(docs: DataFrame, wanted: DataFrame, nodes: DataFrame, width: int, name: str) -> DataFrame:
+    """(node, set) of the ``wanted`` nodes, from the text of one row of each class."""
 
-def _sets(docs: DataFrame, width: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             for lo, hi in textbuf.slices(b.column(1)):
                 value, offs = shingles(b.column(1).slice(lo, hi - lo), width)
+                f1, f2 = fingerprints(value, offs)
+                # two texts of one id with equal hashes differ here
+                same = pc.and_(pc.equal(f1, b.column(2).slice(lo, hi - lo)), pc.equal(f2, b.column(3).slice(lo, hi - lo)))
                 sets = [value[s:e].tobytes() for s, e in zip(offs[:-1], offs[1:], strict=True)]
-                yield pa.RecordBatch.from_arrays([b.column(0).slice(lo, hi - lo), pa.array(sets, pa.binary())], names=["doc", "set"])
+                yield pa.RecordBatch.from_arrays([b.column(0).slice(lo, hi - lo), pa.array(sets, pa.binary())], names=["node", "set"]).filter(same)
 
-    return docs.mapInArrow(run, "doc long, set binary")
+    asked = wanted.join(nodes.hint("merge"), "node")
+    texts = docs.join(asked.hint("merge"), ["doc", "th"]).select("node", "text", "f1", "f2")
+    return cut(texts.mapInArrow(run, "node long, set binary").dropDuplicates(["node"]), name, TEXT_ROWS)
 
 
 def _pairs_where(pairs: DataFrame, side: DataFrame, column: str, test) -> DataFrame:
@@ -133,18 +160,18 @@ def _pairs_where(pairs: DataFrame, side: DataFrame, column: str, test) -> DataFr
             ok = np.fromiter((test(x.as_buffer(), y.as_buffer()) for x, y in zip(batch.column(2), batch.column(3), strict=True)), bool, batch.num_rows)
             yield batch.select([0, 1]).filter(pa.array(ok))
 
-    left = side.select(F.col("doc").alias("a"), F.col(column).alias("x"))
-    right = side.select(F.col("doc").alias("b"), F.col(column).alias("y"))
+    left = side.select(F.col("node").alias("a"), F.col(column).alias("x"))
+    right = side.select(F.col("node").alias("b"), F.col(column).alias("y"))
     joined = pairs.join(left.hint("merge"), "a").join(right.hint("merge"), "b").select("a", "b", "x", "y")
     return joined.mapInArrow(run, "a long, b long")
 
 
-def _alike(pairs: DataFrame, sketches: DataFrame, minimum: float) -> DataFrame:
-    """Pairs whose signatures agree often enough."""
+def _alike(pairs: DataFrame, sketches: DataFrame, least: int) -> DataFrame:
+    """Pairs whose signatures agree in ``least`` places."""
 
     def alike(x, y) -> bool:
         x, y = np.frombuffer(x, np.uint16), np.frombuffer(y, np.uint16)
-        return (x == y).mean() >= minimum
+        return int((x == y).sum()) >= least
 
     return _pairs_where(pairs, sketches, "sig", alike)
 
@@ -162,12 +189,8 @@ def _linked(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return _pairs_where(pairs, sets, "set", linked)
 
 
-def _sets_of(docs: DataFrame, wanted: DataFrame, width: int, name: str) -> DataFrame:
-    return cut(_sets(docs.join(wanted.hint("merge"), "doc", "left_semi"), width).dropDuplicates(["doc"]), name, TEXT_ROWS)
-
-
 def components(links: DataFrame, name: str = "stars") -> DataFrame:
-    """(node, root) for each end of ``links`` (a, b): the smallest id that can be reached.
+    """(node, root) for each end of ``links`` (a, b): the smallest node that can be reached.
 
     Large-star and small-star steps in turn, until each node has one edge and no root has any.
     """
@@ -185,99 +208,178 @@ def components(links: DataFrame, name: str = "stars") -> DataFrame:
     return edges.select(F.col("a").alias("node"), F.col("b").alias("root")).unionByName(edges.select(F.col("b").alias("node"), F.col("b").alias("root")).distinct())
 
 
-def _across(docs: DataFrame, own: DataFrame, width: int, percent: int) -> tuple[DataFrame, DataFrame]:
+def _differences(placed: DataFrame, sets: DataFrame) -> DataFrame:
+    """For each (node, root, lead): sizes, the shingles in the node only (own) and in the lead only (missing)."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for node, root, lead, x, y in zip(*batch.columns, strict=True):
+                x, y = np.frombuffer(x.as_buffer(), np.int64), np.frombuffer(y.as_buffer(), np.int64)
+                own, missing = np.setdiff1d(x, y, assume_unique=True), np.setdiff1d(y, x, assume_unique=True)
+                fixed = [pa.array([v], pa.int64()) for v in (node.as_py(), root.as_py(), lead.as_py(), len(x), len(y), len(own), len(missing))]
+                yield pa.RecordBatch.from_arrays([*fixed, *(pa.array([v], pa.list_(pa.int64())) for v in (own, missing))], names=["node", "root", "lead", "size", "lead_size", "a", "b", "own", "missing"])
+
+    joined = placed.join(sets.withColumnRenamed("set", "x").hint("merge"), "node").join(sets.select(F.col("node").alias("lead"), F.col("set").alias("y")).hint("merge"), "lead")
+    kind = "node long, root long, lead long, size long, lead_size long, a long, b long, own array<long>, missing array<long>"
+    return cut(joined.select("node", "root", "lead", "x", "y").mapInArrow(run, kind), "differences", SET_ROWS)
+
+
+def meetings(diffs: DataFrame, percent: int) -> list[tuple[DataFrame, DataFrame]]:
+    """Pairs of tables whose joins on (lead, side, item) hold every possible link across components.
+
+    Let p be the lead, A(x) the shingles of x that p lacks, B(x) those of p that x lacks. A link
+    of x and y allows tau = c (|x| + |y|), c = (1 - t) / (1 + t), shingles in one of them only, and
+        |A(x) & A(y)| >= (|A(x)| + |A(y)| + | |B(x)| - |B(y)| | - tau) / 2.
+    Its least value over all partners comes from a few minima for each lead: among the members
+    that link with p ("near") and the others ("far"). Where it is positive, the pair shares one of
+    the rarest shingles of A on both sides (prefix filtering), and what all pages of a template
+    lack of p is never looked at: only shingles that p lacks are. Far members whose least value
+    is not positive are compared by all their differences, of which a link shares
+        |D(x) & D(y)| >= (|D(x)| + |D(y)| - tau) / 2,  |D(x)| > c (|x| + |p|) if x is far,
+    so again one of the rarest. Pairs of near members are in p's component.
+    """
+    t = percent / 100
+    c = (1 - t) / (1 + t)
+    wide = F.col("a") - c * F.col("size")
+    near = (100 + percent) * (F.col("a") + F.col("b")) <= (100 - percent) * (F.col("size") + F.col("lead_size"))
+    members = diffs.select("node", "root", "lead", "size", "lead_size", "a", "b", near.alias("near"))
+    least = lambda v, who: F.min(F.when(who, v))
+    others = members.filter("node <> lead")
+    far = ~F.col("near")
+    bounds = others.groupBy("lead").agg(least(wide, far).alias("g_far"), least(wide - F.col("b"), far).alias("h_far"), least(wide + F.col("b"), far).alias("k_far"), least(wide, F.col("near")).alias("g_near"), least(wide - F.col("b"), F.col("near")).alias("h_near"))
+    up = lambda v: F.ceil(v / 2 - 1e-6)
+    with_far = up(F.greatest(wide + F.col("g_far"), wide + F.col("b") + F.col("h_far")))
+    with_near = up(F.greatest(wide + F.col("g_near"), wide + F.col("b") + F.col("h_near")))
+    from_near = up(F.greatest(wide + F.col("g_far"), wide - F.col("b") + F.col("k_far")))
+    rated = others.join(bounds.hint("merge"), "lead").select("node", "lead", "near", F.when(F.col("near"), from_near).otherwise(with_far).alias("to_far"), F.when(F.col("near"), None).otherwise(with_near).alias("to_near"))
+    whole = diffs.join(rated.hint("merge"), ["node", "lead"])
+
+    items = whole.select("node", "lead", F.explode(F.concat("own", "missing")).alias("item")).groupBy("lead", "item").agg(F.count("*").alias("n")).filter("n > 1")
+    often = cut(items, "item-counts")
+    fields = ["node", "root", "lead", "size", "lead_size", "a", "b", "near", "to_far", "to_near"]
+
+    def ranked(rows: DataFrame, items: Column, name: str) -> DataFrame:
+        """Shingles that other members have, too, each with its place by rarity, and their number."""
+        one = Window.partitionBy("node", "lead")
+        rows = rows.select(*fields, F.size(items).alias("held"), F.explode(items).alias("item")).join(often.hint("merge"), ["lead", "item"])
+        rows = rows.withColumns({"order": F.row_number().over(one.orderBy("n", "item")), "common": F.count("*").over(one)})
+        # those that no other member has come first
+        return cut(rows.withColumn("place", F.col("held") - F.col("common") + F.col("order")).drop("order", "n"), name)
+
+    def sides(rows: DataFrame, size: Column, to_far: Column, to_near: Column) -> tuple[DataFrame, DataFrame]:
+        """Left: far members against far and near ones; right: members of either kind, against far ones."""
+
+        def within(need: str) -> Column:
+            return F.col("place") <= size - F.greatest(F.lit(1), F.col(need)) + 1
+
+        enough = F.greatest(F.lit(1), F.col("need")) <= F.col("common")
+        both = F.explode(F.array(F.struct(F.lit("far").alias("side"), to_far.alias("need"), F.col("to_far").alias("safe")), F.struct(F.lit("near").alias("side"), to_near.alias("need"), F.col("to_near").alias("safe"))))
+        left = rows.filter("not near and root <> lead").withColumn("w", both).select("*", "w.*").drop("w").filter("need is not null").filter(enough & within("need"))
+        right = rows.withColumns({"side": F.when(F.col("near"), "near").otherwise("far"), "need": to_far, "safe": F.col("to_far")}).filter(enough & within("need"))
+        return left.withColumn("safe", F.col("safe") >= 1), right.withColumn("safe", F.col("safe") >= 1)
+
+    left, right = sides(ranked(whole, F.col("own"), "rarest-own"), F.col("a"), F.col("to_far"), F.col("to_near"))
+    out = [(left.filter("safe"), right), (left.filter("not safe"), right.filter("safe"))]
+
+    # members that are not safe against one kind meet those of that kind that aren't either
+    d = F.col("a") + F.col("b")
+    any_one = F.ceil(d - c * (1 + 1 / t) * F.col("size") - 1e-6)
+    a_far_one = F.ceil((d + c * (F.col("lead_size") - F.col("size"))) / 2 - 1e-6)
+    every = ranked(whole.filter("to_far < 1 or to_near < 1"), F.concat("own", "missing"), "rarest")
+    left, right = sides(every, d, F.when(F.col("near"), a_far_one).otherwise(F.greatest(any_one, a_far_one)), any_one)
+    return [*out, (left.filter("not safe"), right.filter("not safe"))]
+
+
+def across(docs: DataFrame, own: DataFrame, nodes: DataFrame, width: int, percent: int) -> tuple[DataFrame, DataFrame]:
     """Pairs (a, b) of different components in one bucket that can still be links, and their sets.
 
-    Let p be the root of the bucket's largest component and D(x) the shingles in just one of x
-    and p. Sets x and y differ in |D(x)| + |D(y)| - 2 |D(x) & D(y)| shingles, and a link allows
-    tau(x, y) = (1 - t) / (1 + t) * (|x| + |y|). So x itself links with p or not by |D(x)|. For an
-    x that does not, |D(x)| > tau(x, p), a link with y needs
-        |D(x) & D(y)| >= (|D(x)| + |D(y)| - tau(x, y)) / 2,
-    which is at least |D(x)| - tau(x, y) and at least (|D(y)| + tau(p, p)/2 - tau(y, y)/2) / 2:
-    about half of the smaller D. Hence such pairs share an element among the rarest few of each D
-    (prefix filtering). Copies edited in different places share none there, so a large group of
-    them makes no pairs, while no link is lost.
+    The lead of a bucket is the root of its largest component. Members that link with it by the
+    size of their difference are known; the others meet as ``meetings`` says, so a large group of
+    copies edited in different places, or of pages of one template, makes no pairs, and no link
+    is lost.
     """
     by_root = own.groupBy("key", "root").agg(F.count("*").alias("n"))
     main = by_root.groupBy("key").agg(F.max(F.struct("n", "root")).alias("main"), F.count("*").alias("roots")).filter("roots > 1")
     main = cut(main.select("key", F.col("main.root").alias("lead")), "open")
-    placed = cut(own.join(main.hint("merge"), "key").select("doc", "root", "lead").distinct(), "placed")
-    sets = _sets_of(docs, placed.select("doc").union(placed.select("lead")).distinct(), width, "open-sets")
-
-    def differences(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for doc, root, lead, x, y in zip(*batch.columns, strict=True):
-                x, y = np.frombuffer(x.as_buffer(), np.int64), np.frombuffer(y.as_buffer(), np.int64)
-                odd = np.setxor1d(x, y, assume_unique=True)
-                # a row for p's own copy, too, as it has no difference
-                n = max(1, len(odd))
-                fixed = [pa.array(np.full(n, v, np.int64)) for v in (doc.as_py(), root.as_py(), lead.as_py(), len(x), len(y), len(odd))]
-                yield pa.RecordBatch.from_arrays([*fixed, pa.array(odd if len(odd) else [None], pa.int64())], names=["doc", "root", "lead", "size", "lead_size", "odd", "item"])
-
-    joined = placed.join(sets.withColumnRenamed("set", "x").hint("merge"), "doc").join(sets.select(F.col("doc").alias("lead"), F.col("set").alias("y")).hint("merge"), "lead")
-    rows = joined.select("doc", "root", "lead", "x", "y").mapInArrow(differences, "doc long, root long, lead long, size long, lead_size long, odd long, item long")
-    t = percent / 100
-    part = (1 - t) / (1 + t)
-    linked = (100 + percent) * F.col("odd") <= (100 - percent) * (F.col("size") + F.col("lead_size"))
-    least_x = F.greatest(F.lit(1), F.ceil(F.col("odd") - part * (1 + 1 / t) * F.col("size") - 1e-6))
-    least_y = F.greatest(F.lit(1), F.ceil((F.col("odd") + part * (F.col("lead_size") - F.col("size"))) / 2 - 1e-6))
-    rows = rows.withColumns({"linked": linked, "reach_x": F.col("odd") - least_x + 1, "reach_y": F.col("odd") - least_y + 1})
-    rows = cut(rows, "differences", SET_ROWS)
-    direct = rows.filter("linked and root <> lead and doc <> lead").select(F.greatest("doc", "lead").alias("a"), F.least("doc", "lead").alias("b")).distinct()
-    items = rows.filter("item is not null")
-    often = cut(items.groupBy("lead", "item").agg(F.count("*").alias("n")), "item-counts")
-    # ranks and sums inside one D: its rows only, at most two sets' sizes
-    whole = Window.partitionBy("doc", "lead")
-    counted = items.join(often.hint("merge"), ["lead", "item"]).withColumns({"place": F.row_number().over(whole.orderBy("n", "item")), "common": F.sum(F.when(F.col("n") > 1, 1).otherwise(0)).over(whole)})
-    counted = counted.filter("n > 1").withColumns({"by_x": ~F.col("linked") & F.expr("root <> lead and place <= reach_x and odd - reach_x + 1 <= common"), "by_y": F.expr("place <= reach_y and odd - reach_y + 1 <= common")})
-    ranked = cut(counted.filter("by_x or by_y"), "rarest")
-    side = lambda n: [F.col(c).alias(f"{c}{n}") for c in ("doc", "root", "size", "odd", "common")]
-    left, right = ranked.filter("by_x").select("lead", "item", *side(1)), ranked.filter("by_y").select("lead", "item", *side(2))
-    # elements held by one member only can't be shared
-    differ = F.col("odd1") + F.col("odd2") - 2 * F.least("common1", "common2")
-    can_be = (100 + percent) * differ <= (100 - percent) * (F.col("size1") + F.col("size2"))
-    found = left.join(right.hint("merge"), ["lead", "item"]).filter((F.col("root1") != F.col("root2")) & can_be).select(F.col("doc1").alias("d1"), F.col("doc2").alias("d2"))
-    return found.select(F.greatest("d1", "d2").alias("a"), F.least("d1", "d2").alias("b")).union(direct).distinct(), sets
-
-
-def near_duplicates(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", width: int = 3, percent: int = 85) -> DataFrame:
-    """For each row: its id, n_shingles, component_id and kept (see the module's text)."""
+    placed = cut(own.join(main.hint("merge"), "key").select("node", "root", "lead").distinct(), "placed")
+    sets = _sets_of(docs, placed.select("node").union(placed.select("lead")).distinct(), nodes, width, "open-sets")
+    diffs = _differences(placed, sets)
+    linked = (100 + percent) * (F.col("a") + F.col("b")) <= (100 - percent) * (F.col("size") + F.col("lead_size"))
+    found = diffs.filter(linked & F.expr("root <> lead and node <> lead")).select(F.greatest("node", "lead").alias("a"), F.least("node", "lead").alias("b"))
+    # shingles held by one member only can't be shared
+    apart = F.col("a1") + F.col("a2") + F.abs(F.col("b1") - F.col("b2"))
+    for n, (left, right) in enumerate(meetings(diffs, percent)):
+        side = lambda df, k: df.select("lead", "side", "item", *(F.col(x).alias(f"{x}{k}") for x in ("node", "root", "size", "a", "b", "common")))
+        differ = (apart if n < 2 else F.col("a1") + F.col("b1") + F.col("a2") + F.col("b2")) - 2 * F.least("common1", "common2")
+        can_be = (100 + percent) * differ <= (100 - percent) * (F.col("size1") + F.col("size2"))
+        met = side(left, 1).join(side(right, 2).hint("merge"), ["lead", "side", "item"]).filter((F.col("root1") != F.col("root2")) & can_be)
+        found = found.union(met.select(F.greatest("node1", "node2").alias("a"), F.least("node1", "node2").alias("b")))
+    return found.distinct(), sets
+
+
+def _assigned(docs: DataFrame, doc_id: str, text: str, width: int, percent: int) -> DataFrame:
+    """doc, th, n_shingles, component (its smallest id) and first: the row's class gives the component's row.
+
+    th is a hash of the text.
+    """
     ship(docs.sparkSession)
     bands = bands_for(percent)
-    sent = docs.select(F.col(doc_id).cast("long").alias("doc"), F.col(text).cast("string").alias("text"))
-    share = percent / 100
-    minimum = share - 5 * math.sqrt(share * (1 - share) / (bands * ROWS))
+    least = least_equal(percent, bands * ROWS)
+    sent = docs.select(F.col(doc_id).cast("long").alias("doc"), F.col(text).cast("string").alias("text")).withColumn("th", F.xxhash64("text"))
 
     all_rows = cut(_sketches(sent, width, bands), "sketches", TEXT_ROWS)
     live = all_rows.filter("doc is not null and n_shingles > 0")
-    classes = cut(live.groupBy("f1", "f2").agg(F.min("doc").alias("rep")), "classes")
-    reps = classes.select(F.col("rep").alias("doc"), "f1", "f2")
-    chosen = cut(live.select("doc", "f1", "f2", "sig", "bands").join(reps.hint("merge"), ["doc", "f1", "f2"]).dropDuplicates(["doc", "f1", "f2"]), "reps")
+    # numbered as they are written: a node for each class, whose text is that of its smallest row
+    classes = live.groupBy("f1", "f2").agg(F.min(F.struct("doc", "th")).alias("r")).select("f1", "f2", "r.doc", "r.th")
+    nodes = cut(classes.withColumn("node", F.monotonically_increasing_id()), "classes")
+    chosen = cut(live.select("doc", "th", "f1", "f2", "sig", "bands").join(nodes.hint("merge"), ["doc", "th", "f1", "f2"]).dropDuplicates(["node"]).select("node", "sig", "bands"), "reps")
 
-    banded = chosen.select("doc", F.explode("bands").alias("key"))
-    shared = cut(banded.groupBy("key").agg(F.count("*").alias("n"), F.min("doc").alias("low")).filter("n > 1").drop("n"), "shared")
+    banded = chosen.select("node", F.explode("bands").alias("key"))
+    shared = cut(banded.groupBy("key").agg(F.count("*").alias("n"), F.min("node").alias("low")).filter("n > 1").drop("n"), "shared")
     member = cut(banded.join(shared.hint("merge"), "key"), "members")
 
-    led = cut(member.filter("doc <> low").select(F.col("doc").alias("a"), F.col("low").alias("b")).distinct(), "led")
-    near = cut(_alike(led, chosen, minimum), "near")
-    sets = _sets_of(sent, near.select(F.explode(F.array("a", "b")).alias("doc")).distinct(), width, "sets")
+    led = cut(member.filter("node <> low").select(F.col("node").alias("a"), F.col("low").alias("b")).distinct(), "led")
+    near = cut(_alike(led, chosen, least), "near")
+    sets = _sets_of(sent, near.select(F.explode(F.array("a", "b")).alias("node")).distinct(), nodes, width, "sets")
     links = cut(_linked(near, sets, percent), "links", SET_ROWS)
     comp = cut(components(links), "components")
 
-    root = comp.select(F.col("node").alias("doc"), "root")
-    own = cut(member.join(root.hint("merge"), "doc", "left").select("doc", "key", F.coalesce("root", "doc").alias("root")), "own")
-    across, sets = _across(sent, own, width, percent)
-    more = cut(_linked(cut(across.join(led.hint("merge"), ["a", "b"], "left_anti"), "across"), sets, percent), "more-links", SET_ROWS)
+    own = cut(member.join(comp.hint("merge"), "node", "left").select("node", "key", F.coalesce("root", "node").alias("root")), "own")
+    pairs, sets = across(sent, own, nodes, width, percent)
+    # pairs that were compared in full already
+    more = cut(_linked(cut(pairs.join(near.hint("merge"), ["a", "b"], "left_anti"), "across"), sets, percent), "more-links", SET_ROWS)
     if not more.isEmpty():
         comp = cut(components(links.unionByName(more), "more-stars"), "more-components")
 
-    named = all_rows.select("doc", "n_shingles", "f1", "f2").join(classes.hint("merge"), ["f1", "f2"], "left")
-    named = named.select("doc", "n_shingles", F.when(F.col("n_shingles") > 0, F.col("rep")).otherwise(F.col("doc")).alias("node"))
-    out = named.join(comp.hint("merge"), "node", "left").select("doc", "n_shingles", F.when(F.col("doc").isNotNull(), F.coalesce("root", "node")).alias("component_id"))
-    return out.select(F.col("doc").alias(doc_id), "n_shingles", "component_id", F.coalesce(F.col("doc") == F.col("component_id"), F.lit(True)).alias("kept"))
+    named = comp.join(nodes.select("node", "doc").hint("merge"), "node")
+    roots = named.groupBy("root").agg(F.min(F.struct("doc", "node")).alias("low")).select("root", F.col("low.doc").alias("component"), F.col("low.node").alias("head"))
+    placed = nodes.join(comp.join(roots.hint("merge"), "root").select("node", "component", "head").hint("merge"), "node", "left")
+    placed = placed.select("f1", "f2", F.coalesce("component", "doc").alias("component"), F.when(F.coalesce("head", "node") == F.col("node"), F.struct("doc", "th")).alias("head"))
+    # rows without shingles, as many as there may be, stand alone and join nothing
+    alone = all_rows.filter("doc is null or n_shingles = 0").select("doc", "th", "n_shingles", F.col("doc").alias("component"), F.lit(True).alias("first"))
+    row = F.struct("doc", "th")
+    rest = live.select("doc", "th", "n_shingles", "f1", "f2").join(placed.hint("merge"), ["f1", "f2"])
+    return rest.select("doc", "th", "n_shingles", "component", F.coalesce(row == F.col("head"), F.lit(False)).alias("first")).unionByName(alone)
+
+
+def near_duplicates(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", width: int = 3, percent: int = 85) -> DataFrame:
+    """For each row: its id, n_shingles, component_id and kept: whether the id names the component."""
+    out = _assigned(docs, doc_id, text, width, percent)
+    return out.select(F.col("doc").alias(doc_id), "n_shingles", F.col("component").alias("component_id"), F.coalesce(F.col("doc") == F.col("component"), F.lit(True)).alias("kept"))
 
 
 def keep_one(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", width: int = 5, percent: int = 80) -> DataFrame:
-    """The rows of ``docs`` whose id stands for its component, with its columns."""
-    gone = near_duplicates(docs, doc_id=doc_id, text=text, width=width, percent=percent).filter(~F.col("kept")).select(F.col(doc_id).alias("__gone")).distinct()
-    return docs.join(gone.hint("merge"), F.col(f"`{doc_id}`") == F.col("__gone"), "left_anti")
+    """One row of each component, that of the smallest id, with the columns of ``docs``.
+
+    Rows with a null id or without shingles are all kept. Of rows that repeat the smallest id and
+    its text, one is kept.
+    """
+    head = _assigned(docs, doc_id, text, width, percent).filter("first and doc is not null and n_shingles > 0").select(F.col("doc").alias("__doc"), F.col("th").alias("__th")).distinct()
+    names = [F.col(f"`{c}`") for c in docs.columns]
+    body = F.col(f"`{text}`").cast("string")
+    rows = docs.select(*names, F.col(f"`{doc_id}`").cast("long").alias("__doc"), F.xxhash64(body).alias("__th"))
+    # no word, no shingle
+    alone = F.col("__doc").isNull() | ~F.coalesce(body.rlike(textbuf.WORD), F.lit(False))
+    one = rows.filter(~alone).groupBy("__doc", "__th").agg(F.first(F.struct(*names)).alias("__row"))
+    one = one.join(head.hint("merge"), ["__doc", "__th"], "left_semi")
+    return one.select(*(F.col(f"__row.`{c}`").alias(c) for c in docs.columns)).unionByName(rows.filter(alone).select(*names))

@@ -2,6 +2,7 @@
 
 import base64
 import hashlib
+import math
 import random
 import re
 import zlib
@@ -83,13 +84,73 @@ def test_near_duplicates(spark, width, percent):
     if width == 5:
         kept = near_dup.keep_one(df, width=width, percent=percent)
         assert kept.columns == df.columns
-        assert {r["doc_id"] for r in kept.collect()} - {None} == {i for i, (_, c) in want.items() if i == c}
+        ids = [r["doc_id"] for r in kept.collect()]
+        assert sorted(i for i in ids if i is not None) == sorted(i for i, (_, c) in want.items() if i == c) and len(ids) == len(set(ids))
 
 
 def test_near_duplicates_of_nothing(spark):
     assert near_dup.near_duplicates(spark.createDataFrame([], "doc_id long, text string")).count() == 0
 
 
+def test_repeated_ids_are_rows(spark):
+    """Rows of one id with several texts are told apart, and no text is lost."""
+    rng = random.Random(3)
+    a, b, c = (" ".join(f"{x}{rng.randrange(900)}" for _ in range(60)) for x in "abc")
+    rows = [(3, a, 1), (5, a, 2), (5, b, 3), (5, b, 3), (2, c, 4), (None, b, 5), (None, b, 5), (5, "", 6), (5, None, 7), (9, c + " more", 8)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, __doc int")
+    got = sorted((r["doc_id"] or 0, r["n_shingles"], r["component_id"] or 0, r["kept"]) for r in near_dup.near_duplicates(df).collect())
+    assert got == sorted([(3, 58, 3, True), (5, 58, 3, False), *[(5, 58, 5, True)] * 2, (2, 58, 2, True), *[(0, 58, 0, True)] * 2, *[(5, 0, 5, True)] * 2, (9, 59, 2, False)])
+    df = df.withColumnRenamed("__doc", "kept")
+    kept = sorted((r["doc_id"] or 0, r["text"] or "", r["kept"]) for r in near_dup.keep_one(df).collect())
+    assert kept == sorted([(3, a, 1), (5, b, 3), (2, c, 4), (0, b, 5), (0, b, 5), (5, "", 6), (5, "", 7)])
+
+
+def template_pages(n, seed, own=(50, 50)):
+    rng = random.Random(seed)
+    frame = [f"t{rng.randrange(100_000)}" for _ in range(400)]
+    return [" ".join([*frame[:200], *(f"p{k}x{rng.randrange(10**9)}" for _ in range(rng.randint(*own))), *frame[200:]]) for k in range(n)]
+
+
+@pytest.mark.parametrize("own", [(50, 50), (42, 60)])
+def test_template_pages_make_no_pairs(spark, own, monkeypatch):
+    """Pages of one template, no two alike enough: rows that meet grow with the pages, not their square."""
+    met, plain = [], near_dup.meetings
+
+    def counted(diffs, percent):
+        out = plain(diffs, percent)
+        keys = ["lead", "side", "item"]
+        met.append(sum(left.groupBy(keys).count().withColumnRenamed("count", "n").join(right.groupBy(keys).count(), keys).selectExpr("coalesce(sum(n * count), 0) AS n").first()["n"] for left, right in out))
+        return out
+
+    monkeypatch.setattr(near_dup, "meetings", counted)
+    for n in (300, 2000) if own[0] == own[1] else (600,):
+        df = spark.createDataFrame(list(enumerate(template_pages(n, 5, own))), "doc_id long, text string")
+        out = near_dup.near_duplicates(df)
+        assert out.filter("doc_id <> component_id").isEmpty()
+        assert met.pop() <= 5 * n
+
+
+def test_template_pages_with_links(spark):
+    """Near copies of template pages are found among pages that are no links, as brute force does."""
+    rng = random.Random(11)
+    pages = [p.split() for p in template_pages(120, 6, (20, 60))]
+    texts = [" ".join(p) for p in pages]
+    texts += [" ".join(edited(rng, p, rng.randint(1, 12), ["new", "other"])) for p in pages[:60]]
+    texts += [" ".join(p[: len(p) - rng.randint(0, 70)]) for p in pages[30:90]]
+    rows = list(enumerate(texts))
+    rng.shuffle(rows)
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in near_dup.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == brute_components(rows, 3, 85)
+
+
+def test_signature_limit():
+    for percent in (80, 85):
+        n = near_dup.bands_for(percent) * near_dup.ROWS
+        k = near_dup.least_equal(percent, n)
+        short = lambda k: sum(math.comb(n, i) * (percent / 100) ** i * (1 - percent / 100) ** (n - i) for i in range(k))
+        assert short(k) <= 1e-9 < short(k + 1)
+
+
 def test_components(spark):
     rng = random.Random(1)
     links = [(i, i + 1) for i in range(60)] + [(100, k) for k in range(101, 140)] + [(rng.randrange(200, 260), rng.randrange(200, 260)) for _ in range(50)]
@@ -133,6 +194,12 @@ def test_archives(spark):
     assert len(chunks) == 14 and max(len(c["bytes"]) for c in chunks) == 100_000
     assert b"".join(bytes(c["bytes"]) for c in chunks).decode() == html[3]
     assert [c["digest"] is not None for c in chunks] == [False] * 13 + [True]
+    cells = warc.plan_records(spark.createDataFrame(rows, "page_id long, url string, html string, digest int"), chunk=100_000)
+    assert cells.filter("page_id = 3").count() == 14 and max(len(r["bytes"] or b"") for r in cells.collect()) == 100_000
+    with pytest.raises(Exception, match="chunk is missing"):
+        warc.write(cells.filter("chunk <> 5"))
+    with pytest.raises(Exception, match="chunks of a record are missing"):
+        warc.pages_of(warc.read(warc.write(cells), chunk=100_000).filter("chunk <> 5")).collect()
     small = warc.plan_records(spark.createDataFrame(rows, "page_id long, url string, html string, digest int"), least=5)
     assert {r["page_id"] for r in small.filter("refers_to is not null").collect()} == {0, 4}
     none = warc.write(warc.plan_records(spark.createDataFrame([], "page_id long, url string, html string")))
@@ -142,8 +209,17 @@ def test_archives(spark):
 def test_broken_archive(tmp_path):
     out = fs.LocalFileSystem().open_output_stream(str(tmp_path / "a.warc.gz"), compression=None)
     writer = warc.ArchiveWriter(out)
-    writer.page(1, "u", b"abc" * 1000, "D", None)
-    out.close()
+    body = b"abc" * 1000
+    writer.page(0, 1, "u", len(body), base64.b32encode(hashlib.sha1(body).digest()).decode(), None)
+    with pytest.raises(ValueError, match="chunk is missing"):
+        writer.feed(1, body, True)
+    writer.feed(0, body[:1000], False)
+    writer.feed(1, body[1000:], True)
+    writer.page(1, 2, "u", 3, "not the digest", None)
+    with pytest.raises(ValueError, match="add up"):
+        writer.feed(0, b"abc", True)
+    writer.member = None
+    writer.close()
     data = (tmp_path / "a.warc.gz").read_bytes()
     assert zlib.decompress(data, 31).startswith(b"WARC/1.1\r\nWARC-Type: response")
     for part in (data[:-9], data[: len(data) // 2]):
