@@ -7,17 +7,20 @@ driver from counts; rows only look up their place in it.
 Reduction (Martello and Toth): going down the lengths, a set of two or three lengths is fixed for
 good as often as its counts allow when it provably dominates every other set that holds its
 largest member (it fills the sequence exactly with one partner; or only one more item fits and the
-partner is the largest such; or only two more fit and no other choice can hold more). What is
-left is packed best-fit by falling length, all bins of equal free space at once.
+partner is the largest such; or only two more fit, and any two fit into the partner's place, or
+the smaller of any two into the second partner's). What is
+left is packed best-fit by falling length, all bins of equal free space at once; equal rooms are
+filled from the one made last.
 
 Defined results: a null or empty text is just the end id; every row is packed, repeated ones too;
-a null id is kept; an empty table gives an empty result.
+a null id is kept; a very long text is cut into pieces (its ids are in one task's memory); an empty
+table gives an empty result.
 """
 
 from __future__ import annotations
 
 import zlib
-from bisect import bisect_left, insort
+from bisect import bisect_left, bisect_right, insort
 from collections.abc import Iterator
 
 import numpy as np
@@ -81,6 +84,18 @@ class _Plan:
                 break
         return out
 
+    def _largest_pair(self, room: int, without: list[int]) -> int:
+        """The largest sum of two remaining lengths that is at most ``room``, 0 if none is."""
+        have = [s for s in self.sizes[: bisect_left(self.sizes, room)] if self.left[s] > without.count(s)]
+        best = 0
+        for i, size in enumerate(have):
+            k = min(i, bisect_right(have, room - size) - 1)
+            if k == i and self.left[size] - without.count(size) < 2:
+                k -= 1
+            if k >= 0:
+                best = max(best, size + have[k])
+        return best
+
     def _times(self, members: list[int]) -> int:
         return min(self.left[x] // members.count(x) for x in set(members))
 
@@ -95,12 +110,12 @@ class _Plan:
             return [size, k]
         if len(small) == 3 and sum(small) <= room:
             return None
-        # at most two more fit
+        # at most two more fit: both beside k's place, or the smaller of them in b's
         b = self._largest(room - k, [size, k])
+        if self._largest_pair(room, [size]) <= k:
+            return [size, k] if b is None else [size, k, b]
         half = self._largest(room // 2, [size])
-        if b is None:
-            return [size, k] if half is None or 2 * half <= k else None
-        return [size, k, b] if half is None or half <= b else None
+        return [size, k, b] if b is not None and (half is None or half <= b) else None
 
     def reduce(self) -> None:
         k = len(self.sizes) - 1
@@ -209,7 +224,8 @@ def pack(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", capacit
 
     before = Window.partitionBy("length").orderBy("task").rowsBetween(Window.unboundedPreceding, -1)
     base = by_task.select("task", "length", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("base"))
-    ranked = pieces.join(base, ["task", "length"]).withColumn("rank", F.col("base") + F.col("local")).drop("base", "local", "task")
+    # (task, length) rows grow with the data, so neither side is ever broadcast
+    ranked = pieces.join(base.hint("merge"), ["task", "length"]).withColumn("rank", F.col("base") + F.col("local")).drop("base", "local", "task")
     names = ranked.columns
     at_length, at_rank = names.index("length"), names.index("rank")
     keep = [n for n in ["doc_id", "piece", "start", "length", "ids_crc32", "ids"] if n in names]
