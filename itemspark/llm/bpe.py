@@ -31,6 +31,7 @@ class Merges:
     """The vocabulary and merge list, with the arrays that the border test reads."""
 
     def __init__(self, path: str | None = None) -> None:
+        self.path = path
         with open(tokens.vocabulary(path), encoding="utf-8") as f:
             model = json.load(f)["model"]
         self.vocab: dict[str, int] = model["vocab"]
@@ -188,7 +189,7 @@ class Merges:
 
     def _whole(self, text: str) -> list[int]:
         """A text outside the safe range: the library cuts it, this class encodes the words."""
-        tok = tokens.cached("cutter", tokens.library)
+        tok = tokens.cached(f"cutter {self.path}", lambda: tokens.library(self.path))
         out: list[int] = []
         for k, part in enumerate(tokens._SPECIAL.split(text)):
             if k % 2:

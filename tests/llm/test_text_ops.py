@@ -15,7 +15,7 @@ import pytest
 from py4j.protocol import Py4JJavaError
 from pyspark.sql import functions as F
 
-from itemspark.llm import bpe, idcoder, langid, packing, pii, quality, textbuf, tokenfile, tokens
+from itemspark.llm import bpe, idcoder, langid, packing, pii, quality, registry, textbuf, tokenfile, tokens
 
 SF = "/root/testdata/sf0.001"
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
@@ -83,7 +83,7 @@ def test_isolation_forest():
             total += p[at]
         assert abs(forest.score(row[None])[0] - 2 ** (-total / 100 / forest.norm)) < 1e-12
     forest.calibrate(score[:0], good[:0])
-    assert forest.threshold == 1.0
+    assert forest.threshold > 1.0
 
 
 def test_quality_query(spark, docs, nothing, texts):
@@ -101,6 +101,64 @@ def test_quality_query(spark, docs, nothing, texts):
     assert quality.keep_good(nothing, labels).count() == 0
 
 
+def brute_statistics(t):
+    n_words, word_chars, n_symbols, dup_lines, repeat = rule_counts(t)
+    c, w, lines = max(1, len(t or "")), max(1, n_words), (t or "").count("\n") + 1
+    return [n_symbols / c, len(re.findall("[A-Z]", t or "")) / c, sum(x in "!?" for x in t or "") / c, word_chars / w, dup_lines / lines, repeat / w]
+
+
+def test_kept_equals_brute_force(spark):
+    """Every verdict of the query, from trees walked one by one and a threshold found by trying all."""
+    docs, labels = (spark.read.parquet(f"{SF}/{n}.parquet") for n in ("documents", "labels"))
+    got = {r["doc_id"]: r for r in registry.op1_isolation_rules(spark, SF).collect()}
+    texts = {r["doc_id"]: r["text"] for r in docs.collect()}
+    stats = {i: brute_statistics(t) for i, t in texts.items()}
+    forests = quality.fit_rules(docs, labels).forests
+    good = {r["doc_id"]: r["quality"] == 1 for r in labels.collect() if r["doc_id"] in texts and not got[r["doc_id"]]["base_failed"]}
+    over = {i: False for i in texts}
+    for name, columns in quality.FAMILIES.items():
+        forest, at = forests[name], [quality.FEATURES.index(c) for c in columns]
+
+        def path(x, t):
+            node = 0
+            while forest.feature[t][node] >= 0:
+                node = 2 * node + 1 + (x[at[forest.feature[t][node]]] >= forest.cut[t][node])
+            return forest.path[t][node]
+
+        score = {i: 2 ** (-sum(path(x, t) for t in range(len(forest.path))) / len(forest.path) / forest.norm) for i, x in stats.items()}
+        n_good, n_bad = sum(good.values()), len(good) - sum(good.values())
+        best, limit = 0, 1.5
+        for s in sorted({score[i] for i in good}, reverse=True):
+            lost = sum(score[i] >= s and g for i, g in good.items()) / n_good
+            caught = sum(score[i] >= s and not g for i, g in good.items()) / n_bad
+            if lost <= 0.002 and caught - lost > best + 1e-12:
+                best, limit = caught - lost, s
+        over = {i: over[i] or score[i] >= limit - 1e-12 for i in texts}
+        assert forest.threshold <= limit + 1e-9
+    # a threshold lies between two labelled scores, so unlabelled texts may fall between them, too
+    for i in good:
+        assert got[i]["kept"] == (not over[i])
+    for i, r in got.items():
+        assert not (r["kept"] and r["base_failed"])
+        if r["kept"]:
+            assert not over[i]
+
+
+def test_training_sample_is_bounded(spark):
+    """Null ids and one hot id are drawn row by row; an id with both labels is left out."""
+    text = F.concat_ws(" ", F.lit("word " * 25), F.col("id").cast("string"))
+    docs = spark.range(30_000).select(F.when(F.col("id") % 3 == 0, None).when(F.col("id") % 3 == 1, 7).otherwise(F.col("id")).alias("doc_id"), text.alias("text"))
+    labels = spark.createDataFrame([(7, 1, 0), (7, 0, 0), (2, 1, 0)], "doc_id long, quality int, toxic int")
+    seen = []
+    fit = quality.RuleForests.fit
+    quality.RuleForests.fit = lambda x, *a: seen.append(len(x)) or fit(x, *a)
+    try:
+        quality.fit_rules(docs, labels, trees=10, subsample=100)
+    finally:
+        quality.RuleForests.fit = fit
+    assert 800 <= seen[0] <= 1200
+
+
 def test_encoder_equals_library(texts):
     want = [e.ids for e in tokens.library().encode_batch([t or "" for t in texts], add_special_tokens=False)]
     merges = bpe.Merges()
@@ -134,6 +192,7 @@ def test_bpe_query(docs, nothing, texts):
             ids = want[r["doc_id"]]
             assert r["n_tokens"] == len(ids)
             assert r["ids_sha256"] == hashlib.sha256(" ".join(map(str, ids)).encode()).hexdigest()
+            assert r["decoded_sha256"] == hashlib.sha256(tokens.library().decode(ids, skip_special_tokens=False).encode()).hexdigest()
     assert len(rows) == len(texts) + 2 and bpe.digests(nothing).count() == 0
     both = bpe.decode(bpe.encode(docs.select("doc_id", "text")).select("doc_id", "ids"))
     assert both.filter("doc_id = 3").first()["decoded"] == "a</w>"
@@ -271,6 +330,8 @@ def test_packing_plan():
         assert p.fixed + optimum(rest, room) == best
         extra += n - best
     assert extra <= 4
+    # two items that don't fit into the partner's place: the largest partner doesn't dominate
+    assert packing.plan(Counter([2000, 1900, 1600, 1500, 550, 500]), 4096)[1] == 2
 
 
 def test_packing_query(docs, nothing, texts):
