@@ -29,7 +29,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from itemspark.llm import textbuf
@@ -224,70 +224,46 @@ def _differences(placed: DataFrame, sets: DataFrame) -> DataFrame:
     return cut(joined.select("node", "root", "lead", "x", "y").mapInArrow(run, kind), "differences", SET_ROWS)
 
 
-def meetings(diffs: DataFrame, percent: int) -> list[tuple[DataFrame, DataFrame]]:
-    """Pairs of tables whose joins on (lead, side, item) hold every possible link across components.
+def meetings(diffs: DataFrame, percent: int) -> tuple[DataFrame, DataFrame]:
+    """Two tables whose join on (lead, side, item) holds every possible link across components.
 
-    Let p be the lead, A(x) the shingles of x that p lacks, B(x) those of p that x lacks. A link
-    of x and y allows tau = c (|x| + |y|), c = (1 - t) / (1 + t), shingles in one of them only, and
-        |A(x) & A(y)| >= (|A(x)| + |A(y)| + | |B(x)| - |B(y)| | - tau) / 2.
-    Its least value over all partners comes from a few minima for each lead: among the members
-    that link with p ("near") and the others ("far"). Where it is positive, the pair shares one of
-    the rarest shingles of A on both sides (prefix filtering), and what all pages of a template
-    lack of p is never looked at: only shingles that p lacks are. Far members whose least value
-    is not positive are compared by all their differences, of which a link shares
-        |D(x) & D(y)| >= (|D(x)| + |D(y)| - tau) / 2,  |D(x)| > c (|x| + |p|) if x is far,
-    so again one of the rarest. Pairs of near members are in p's component.
+    Let p be the lead and D(x) the shingles in just one of x and p. A link of x and y allows
+    tau = c (|x| + |y|), c = (1 - t) / (1 + t), shingles in just one of x and y, so it shares
+        |D(x) & D(y)| >= (|D(x)| + |D(y)| - tau) / 2.
+    With m the least |D(y)| - c |y| among the members that y may be, that is at least
+    (|D(x)| - c |x| + m) / 2; and as |y| <= |x| / t, at least |D(x)| - c (1 + 1/t) |x|. So a pair
+    shares one of the rarest elements of each D (prefix filtering). m is taken for each lead
+    among the members that link with p ("near") and among the others ("far"). Pages of one
+    template that are no links all lack the same of p, but m is so large that their own words, which
+    no other page has, fill their prefixes; so do the edits of copies edited in different
+    places. Pairs of near members are in p's component.
     """
     t = percent / 100
     c = (1 - t) / (1 + t)
-    wide = F.col("a") - c * F.col("size")
-    near = (100 + percent) * (F.col("a") + F.col("b")) <= (100 - percent) * (F.col("size") + F.col("lead_size"))
-    members = diffs.select("node", "root", "lead", "size", "lead_size", "a", "b", near.alias("near"))
-    least = lambda v, who: F.min(F.when(who, v))
-    others = members.filter("node <> lead")
-    far = ~F.col("near")
-    bounds = others.groupBy("lead").agg(least(wide, far).alias("g_far"), least(wide - F.col("b"), far).alias("h_far"), least(wide + F.col("b"), far).alias("k_far"), least(wide, F.col("near")).alias("g_near"), least(wide - F.col("b"), F.col("near")).alias("h_near"))
-    up = lambda v: F.ceil(v / 2 - 1e-6)
-    with_far = up(F.greatest(wide + F.col("g_far"), wide + F.col("b") + F.col("h_far")))
-    with_near = up(F.greatest(wide + F.col("g_near"), wide + F.col("b") + F.col("h_near")))
-    from_near = up(F.greatest(wide + F.col("g_far"), wide - F.col("b") + F.col("k_far")))
-    rated = others.join(bounds.hint("merge"), "lead").select("node", "lead", "near", F.when(F.col("near"), from_near).otherwise(with_far).alias("to_far"), F.when(F.col("near"), None).otherwise(with_near).alias("to_near"))
+    d = F.col("a") + F.col("b")
+    spare = d - c * F.col("size")
+    near = (100 + percent) * d <= (100 - percent) * (F.col("size") + F.col("lead_size"))
+    others = diffs.filter("node <> lead").select("node", "lead", "size", "a", "b", near.alias("near"))
+    least = others.groupBy("lead").agg(F.min(F.when(~F.col("near"), spare)).alias("m_far"), F.min(F.when(F.col("near"), spare)).alias("m_near"))
+    alone = F.ceil(d - c * (1 + 1 / t) * F.col("size") - 1e-6)
+    need = lambda m: F.greatest(F.lit(1).cast("long"), alone, F.ceil((spare + F.col(m)) / 2 - 1e-6))
+    rated = others.join(least, "lead").select("node", "lead", "near", need("m_far").alias("to_far"), need("m_near").alias("to_near"))
     whole = diffs.join(rated.hint("merge"), ["node", "lead"])
 
-    items = whole.select("node", "lead", F.explode(F.concat("own", "missing")).alias("item")).groupBy("lead", "item").agg(F.count("*").alias("n")).filter("n > 1")
-    often = cut(items, "item-counts")
-    fields = ["node", "root", "lead", "size", "lead_size", "a", "b", "near", "to_far", "to_near"]
-
-    def ranked(rows: DataFrame, items: Column, name: str) -> DataFrame:
-        """Shingles that other members have, too, each with its place by rarity, and their number."""
-        one = Window.partitionBy("node", "lead")
-        rows = rows.select(*fields, F.size(items).alias("held"), F.explode(items).alias("item")).join(often.hint("merge"), ["lead", "item"])
-        rows = rows.withColumns({"order": F.row_number().over(one.orderBy("n", "item")), "common": F.count("*").over(one)})
-        # those that no other member has come first
-        return cut(rows.withColumn("place", F.col("held") - F.col("common") + F.col("order")).drop("order", "n"), name)
-
-    def sides(rows: DataFrame, size: Column, to_far: Column, to_near: Column) -> tuple[DataFrame, DataFrame]:
-        """Left: far members against far and near ones; right: members of either kind, against far ones."""
-
-        def within(need: str) -> Column:
-            return F.col("place") <= size - F.greatest(F.lit(1), F.col(need)) + 1
-
-        enough = F.greatest(F.lit(1), F.col("need")) <= F.col("common")
-        both = F.explode(F.array(F.struct(F.lit("far").alias("side"), to_far.alias("need"), F.col("to_far").alias("safe")), F.struct(F.lit("near").alias("side"), to_near.alias("need"), F.col("to_near").alias("safe"))))
-        left = rows.filter("not near and root <> lead").withColumn("w", both).select("*", "w.*").drop("w").filter("need is not null").filter(enough & within("need"))
-        right = rows.withColumns({"side": F.when(F.col("near"), "near").otherwise("far"), "need": to_far, "safe": F.col("to_far")}).filter(enough & within("need"))
-        return left.withColumn("safe", F.col("safe") >= 1), right.withColumn("safe", F.col("safe") >= 1)
-
-    left, right = sides(ranked(whole, F.col("own"), "rarest-own"), F.col("a"), F.col("to_far"), F.col("to_near"))
-    out = [(left.filter("safe"), right), (left.filter("not safe"), right.filter("safe"))]
-
-    # members that are not safe against one kind meet those of that kind that aren't either
-    d = F.col("a") + F.col("b")
-    any_one = F.ceil(d - c * (1 + 1 / t) * F.col("size") - 1e-6)
-    a_far_one = F.ceil((d + c * (F.col("lead_size") - F.col("size"))) / 2 - 1e-6)
-    every = ranked(whole.filter("to_far < 1 or to_near < 1"), F.concat("own", "missing"), "rarest")
-    left, right = sides(every, d, F.when(F.col("near"), a_far_one).otherwise(F.greatest(any_one, a_far_one)), any_one)
-    return [*out, (left.filter("not safe"), right.filter("not safe"))]
+    each = F.explode(F.concat("own", "missing"))
+    often = cut(whole.select("lead", each.alias("item")).groupBy("lead", "item").agg(F.count("*").alias("n")).filter("n > 1"), "item-counts")
+    flagged = lambda side, mine: F.transform(side, lambda x: F.struct(x.alias("item"), F.lit(mine).alias("mine")))
+    items = whole.select("node", "root", "lead", "size", "a", "b", "near", "to_far", "to_near", F.explode(F.concat(flagged("own", 1), flagged("missing", 0))).alias("i")).select("*", "i.*").drop("i")
+    one = Window.partitionBy("node", "lead")
+    found = items.join(often.hint("merge"), ["lead", "item"]).withColumns({"order": F.row_number().over(one.orderBy("n", "item")), "shared_a": F.sum("mine").over(one), "shared_b": F.sum(1 - F.col("mine")).over(one)})
+    # what no other member has comes first
+    shared = F.col("shared_a") + F.col("shared_b")
+    placed = found.withColumns({"place": d - shared + F.col("order"), "shared": shared})
+    placed = cut(placed.filter((F.least("to_far", "to_near") <= F.col("shared")) & (F.col("place") <= d - F.least("to_far", "to_near") + 1)).drop("order", "n", "mine"), "rarest")
+    within = lambda need: (F.col(need) <= F.col("shared")) & (F.col("place") <= d - F.col(need) + 1)
+    left = placed.filter("not near and root <> lead").withColumn("w", F.explode(F.array(F.struct(F.lit("far").alias("side"), F.col("to_far").alias("need")), F.struct(F.lit("near").alias("side"), F.col("to_near").alias("need"))))).select("*", "w.*").drop("w")
+    right = placed.withColumn("side", F.when(F.col("near"), "near").otherwise("far"))
+    return left.filter(within("need")), right.filter(within("to_far"))
 
 
 def across(docs: DataFrame, own: DataFrame, nodes: DataFrame, width: int, percent: int) -> tuple[DataFrame, DataFrame]:
@@ -306,14 +282,13 @@ def across(docs: DataFrame, own: DataFrame, nodes: DataFrame, width: int, percen
     diffs = _differences(placed, sets)
     linked = (100 + percent) * (F.col("a") + F.col("b")) <= (100 - percent) * (F.col("size") + F.col("lead_size"))
     found = diffs.filter(linked & F.expr("root <> lead and node <> lead")).select(F.greatest("node", "lead").alias("a"), F.least("node", "lead").alias("b"))
+    left, right = meetings(diffs, percent)
+    side = lambda df, k: df.select("lead", "side", "item", *(F.col(x).alias(f"{x}{k}") for x in ("node", "root", "size", "a", "b", "shared_a", "shared_b")))
     # shingles held by one member only can't be shared
-    apart = F.col("a1") + F.col("a2") + F.abs(F.col("b1") - F.col("b2"))
-    for n, (left, right) in enumerate(meetings(diffs, percent)):
-        side = lambda df, k: df.select("lead", "side", "item", *(F.col(x).alias(f"{x}{k}") for x in ("node", "root", "size", "a", "b", "common")))
-        differ = (apart if n < 2 else F.col("a1") + F.col("b1") + F.col("a2") + F.col("b2")) - 2 * F.least("common1", "common2")
-        can_be = (100 + percent) * differ <= (100 - percent) * (F.col("size1") + F.col("size2"))
-        met = side(left, 1).join(side(right, 2).hint("merge"), ["lead", "side", "item"]).filter((F.col("root1") != F.col("root2")) & can_be)
-        found = found.union(met.select(F.greatest("node1", "node2").alias("a"), F.least("node1", "node2").alias("b")))
+    differ = sum(F.col(f"{x}1") + F.col(f"{x}2") - 2 * F.least(f"shared_{x}1", f"shared_{x}2") for x in "ab")
+    can_be = (100 + percent) * differ <= (100 - percent) * (F.col("size1") + F.col("size2"))
+    met = side(left, 1).join(side(right, 2).hint("merge"), ["lead", "side", "item"]).filter((F.col("root1") != F.col("root2")) & can_be)
+    found = found.union(met.select(F.greatest("node1", "node2").alias("a"), F.least("node1", "node2").alias("b")))
     return found.distinct(), sets
 
 
