@@ -15,8 +15,14 @@ n(t) that hold the entity by chance, so rare terms need more, and none is left o
 text only. Telling terms are spans of kind ``term`` at all their places in every text with that
 entity, but for those inside a base match; those of share 1 are removed, the others generalised.
 
-Defined results: a null text is empty; null ids are kept; repeated rows get equal spans, since
-spans depend on texts only; an empty table gives an empty result; other columns are not read.
+Each pattern runs once over all texts. What is marked depends on the text alone, so it is found once
+for each distinct text with an entity and joined back by digest; rows that can hold none (no digit
+and no @) join nothing.
+
+Defined results: a null text is empty and stays null; null ids are kept; repeated rows get equal
+spans, since spans depend on texts only; a share equal to the threshold tells; very long texts are
+read whole, and places are summed in blocks, so that their cost stays in proportion; an empty table
+gives an empty result; other columns are not read.
 """
 
 from __future__ import annotations
@@ -42,20 +48,41 @@ _NEEDS = {"email": "@", "ip": ".", "phone": "+"}
 _MENTION = "array<struct<start:int,end:int,value:string>>"
 
 
+#: Matches whose places are summed in one go: a list is copied for each match it gets.
+BLOCK = 256
+
+
+def _let(value: Column, use: Callable[[Column], Column]) -> Column:
+    """``use`` of a value that is computed once."""
+    return F.element_at(F.transform(F.array(value), use), 1)
+
+
 def located(text: Column, pattern: str, wanted: Callable[[Column], Column] | None = None) -> Column:
-    """Matches of ``pattern``, or the ``wanted`` of them, with their places."""
-    found = F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
-    between = F.split(text, pattern, -1)
-    parts = F.arrays_zip(F.slice(between, 1, F.size(found)).alias("gap"), found.alias("value"))
+    """Matches of ``pattern``, or the ``wanted`` of them, with their places.
+
+    The last gap has no match. Blocks of matches are placed from 0 and then moved.
+    """
+    parts = F.arrays_zip(F.split(text, pattern, -1).alias("gap"), F.regexp_extract_all(text, F.lit(pattern), F.lit(0)).alias("value"))
     start = F.struct(F.lit(0).alias("at"), F.array().cast(_MENTION).alias("out"))
 
     def step(s: Column, p: Column) -> Column:
         begin = s["at"] + F.char_length(p["gap"])
         end = begin + F.char_length(p["value"])
         out = F.concat(s["out"], F.array(F.struct(begin.alias("start"), end.alias("end"), p["value"].alias("value"))))
-        return F.struct(end.alias("at"), (F.when(wanted(p["value"]), out).otherwise(s["out"]) if wanted else out).alias("out"))
+        keep = p["value"].isNotNull() & wanted(p["value"]) if wanted else p["value"].isNotNull()
+        return F.struct(end.alias("at"), F.when(keep, out).otherwise(s["out"]).alias("out"))
 
-    return F.aggregate(parts, start, step, lambda s: s["out"])
+    def moved(s: Column, w: Column) -> Column:
+        here = F.transform(w["out"], lambda m: F.struct((m["start"] + s["at"]).alias("start"), (m["end"] + s["at"]).alias("end"), m["value"].alias("value")))
+        return F.struct((s["at"] + w["at"]).alias("at"), F.concat(s["out"], F.array(here)).alias("out"))
+
+    def whole(parts: Column) -> Column:
+        last = F.floor((F.size(parts) - 1) / BLOCK).cast("int")
+        blocks = F.transform(F.sequence(F.lit(0), last), lambda b: F.aggregate(F.slice(parts, b * BLOCK + 1, F.lit(BLOCK)), start, step))
+        none = F.struct(F.lit(0).alias("at"), F.array().cast(f"array<{_MENTION}>").alias("out"))
+        return F.aggregate(blocks, none, moved, lambda s: F.flatten(s["out"]))
+
+    return _let(parts, whole)
 
 
 def _digits(value: Column) -> Column:
@@ -131,11 +158,11 @@ def _outside(body: Column) -> Column:
 
 
 def disclosures(docs: DataFrame, found: DataFrame, *, text: str = "text", threshold: float = 0.8, prior: float = 2.0) -> tuple[DataFrame, DataFrame]:
-    """(entity, term, share) of the telling terms, and the texts with entities: digest, body, rows, entities."""
+    """(entity, term, share) of the telling terms, and the distinct texts with entities."""
     spark = docs.sparkSession
     named = F.array_distinct(F.flatten(_each_kind(_entities)))
-    texts = found.filter("body is not null").select("digest", "body", named.alias("entities"), _outside(F.col("body")).alias("outside"))
-    texts = texts.groupBy("digest").agg(F.count("*").alias("rows"), *(F.first(c).alias(c) for c in ("body", "entities", "outside")))
+    texts = found.filter("body is not null").select("digest", "body", named.alias("entities"), _outside(F.col("body")).alias("outside"), *PATTERNS)
+    texts = texts.groupBy("digest").agg(F.count("*").alias("rows"), *(F.first(c).alias(c) for c in ("body", "entities", "outside", *PATTERNS)))
     texts = cut(texts, "texts")
     held = texts.select(F.explode("entities").alias("entity"), "rows").groupBy("entity").agg(F.sum("rows").alias("n_entity"))
     total = float(found.count())
@@ -163,28 +190,25 @@ def disclosures(docs: DataFrame, found: DataFrame, *, text: str = "text", thresh
     return cut(rated.filter(tells).select("entity", "term", share.alias("share")), "disclosing").orderBy("entity", "term"), texts
 
 
-def term_spans(docs: DataFrame, found: DataFrame, **options) -> DataFrame:
-    """digest and the sorted array of (start, end, share) of the telling terms of that text."""
+_SPAN = "array<struct<kind:string,start:int,end:int>>"
+
+
+def marked(docs: DataFrame, found: DataFrame, **options) -> DataFrame:
+    """For each distinct text with an entity: digest, body, its base spans, the telling terms
+    apart from them (start, end, share), and all spans, base kinds as listed, then terms."""
     telling, texts = disclosures(docs, found, **options)
     # words of the text only, so that a domain's many terms aren't dealt to each of its texts
     own = texts.select("digest", F.explode("entities").alias("entity"), _words(F.col("body")).alias("own")).select("digest", "entity", F.explode("own").alias("term"))
     hit = own.join(telling.hint("merge"), ["entity", "term"]).groupBy("digest", "term").agg(F.max("share").alias("share"))
     hit = hit.groupBy("digest").agg(F.map_from_entries(F.collect_list(F.struct("term", "share"))).alias("tell"))
-    at = located(F.col("body"), TERM_PATTERN, lambda w: F.map_contains_key("tell", F.lower(w)))
-    spans = F.transform(at, lambda m: F.struct(m["start"].alias("start"), m["end"].alias("end"), F.element_at("tell", F.lower(m["value"])).alias("share")))
-    return texts.join(hit.hint("merge"), "digest").select("digest", spans.alias(TERM))
-
-
-_SPAN = "array<struct<kind:string,start:int,end:int>>"
-
-
-def _with_terms(found: DataFrame, terms: DataFrame) -> DataFrame:
-    """``found`` with the array ``spans`` (kind, start, end): base kinds as listed, then terms."""
     plain = _each_kind(lambda kind, m: F.struct(F.lit(kind).alias("kind"), m["start"].alias("start"), m["end"].alias("end")))
-    joined = found.join(terms, "digest", "left").withColumn("base", plain)
-    apart = F.filter(F.coalesce(F.col(TERM), F.array().cast("array<struct<start:int,end:int,share:double>>")), lambda t: ~F.exists("base", lambda b: (b["start"] < t["end"]) & (t["start"] < b["end"])))
-    more = F.transform(apart, lambda t: F.struct(F.lit(TERM).alias("kind"), t["start"].alias("start"), t["end"].alias("end")))
-    return joined.withColumn("apart", apart).withColumn("spans", F.concat("base", more).cast(_SPAN))
+    at = located(F.col("body"), TERM_PATTERN, lambda w: F.map_contains_key("tell", F.lower(w)))
+    terms = F.transform(at, lambda m: F.struct(m["start"].alias("start"), m["end"].alias("end"), F.element_at("tell", F.lower(m["value"])).alias("share")))
+    none = F.array().cast("array<struct<start:int,end:int,share:double>>")
+    whole = texts.join(hit.hint("merge"), "digest", "left").select("digest", "body", plain.alias("base"), F.when(F.col("tell").isNull(), none).otherwise(terms).alias(TERM))
+    apart = F.filter(TERM, lambda t: ~F.exists("base", lambda b: (b["start"] < t["end"]) & (t["start"] < b["end"])))
+    more = F.transform("apart", lambda t: F.struct(F.lit(TERM).alias("kind"), t["start"].alias("start"), t["end"].alias("end")))
+    return whole.withColumn("apart", apart).withColumn("spans", F.concat("base", more).cast(_SPAN)).drop(TERM)
 
 
 def _joined(spans: str) -> Column:
@@ -194,21 +218,21 @@ def _joined(spans: str) -> Column:
 def find(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", **options) -> DataFrame:
     """doc_id, counts of base kinds, base_sha256 and all spans as one string."""
     found = cut(base(docs, doc_id=doc_id, text=text), "mentions")
-    whole = _with_terms(found, term_spans(docs, found, text=text, **options))
-    counts = [F.size(k).cast("long").alias(f"n_{k}") for k in PATTERNS]
-    return whole.select(F.col("doc_id").alias(doc_id), *counts, F.sha2(_joined("base"), 256).alias("base_sha256"), _joined("spans").alias("spans"))
+    spans = cut(marked(docs, found, text=text, **options).select("digest", _joined("base").alias("base"), _joined("spans").alias("spans")), "spans")
+    short = found.select("doc_id", "digest", F.col("body").isNotNull().alias("some"), *(F.size(k).cast("long").alias(f"n_{k}") for k in PATTERNS))
+    held = short.filter("some").join(spans, "digest")
+    empty = short.filter("not some").withColumns({"base": F.lit(""), "spans": F.lit("")})
+    return held.unionByName(empty).select(F.col("doc_id").alias(doc_id), *(f"n_{k}" for k in PATTERNS), F.sha2("base", 256).alias("base_sha256"), "spans")
 
 
 def sanitise(docs: DataFrame, *, text: str = "text", **options) -> DataFrame:
-    """``docs`` with entities and partly telling terms generalised, fully telling terms removed."""
+    """``docs`` with entities and partly telling terms generalised, fully telling terms removed.
+
+    Of overlapping spans the first counts.
+    """
     found = cut(base(docs.withColumn("__none", F.lit(None).cast("long")), doc_id="__none", text=text), "mentions")
-    terms = term_spans(docs, found, text=text, **options)
-    body = F.coalesce(F.col(f"`{text}`").cast("string"), F.lit(""))
-    rows = docs.select(F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row"), body.alias("body"))
-    rows = rows.select("row", "body", F.md5("body").alias("digest"), *(mentions(F.col("body"), k).alias(k) for k in PATTERNS))
-    whole = _with_terms(rows, terms)
     put = lambda kind: F.concat(F.lit("<"), F.upper(kind), F.lit(">"))
-    marked = F.concat(
+    cuts = F.concat(
         F.transform("base", lambda s: F.struct(s["start"].alias("start"), s["end"].alias("end"), put(s["kind"]).alias("put"))),
         F.transform("apart", lambda t: F.struct(t["start"].alias("start"), t["end"].alias("end"), F.when(t["share"] >= 1 - 1e-9, F.lit("")).otherwise(put(F.lit(TERM))).alias("put"))),
     )
@@ -220,7 +244,13 @@ def sanitise(docs: DataFrame, *, text: str = "text", **options) -> DataFrame:
         return F.struct(F.greatest(s["at"], m["end"]).alias("at"), F.when(fresh, F.concat(s["out"], F.array(kept, m["put"]))).otherwise(s["out"]).alias("out"))
 
     rest = F.lit(2**31 - 1)
-    clean = F.aggregate(F.array_sort(marked), begin, step, lambda s: F.concat(F.concat_ws("", s["out"]), F.substring(F.col("body"), s["at"] + 1, rest)))
-    changed = F.when(F.size("spans") > 0, clean).otherwise(F.col(f"row.`{text}`"))
-    whole = whole.withColumn("changed", changed)
-    return whole.select(*(F.col("changed").alias(c) if c == text else F.col(f"row.`{c}`").alias(c) for c in docs.columns))
+    clean = F.aggregate(F.array_sort(cuts), begin, step, lambda s: F.concat(F.concat_ws("", s["out"]), F.substring(F.col("body"), s["at"] + 1, rest)))
+    # one row for each distinct text with an entity
+    changed = cut(marked(docs, found, text=text, **options).select(F.col("digest").alias("__digest"), clean.alias("__clean")), "cleaned")
+    body = F.coalesce(F.col(f"`{text}`").cast("string"), F.lit(""))
+    rows = docs.select(F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("__row"), body.alias("__body"))
+    # no kind is without a digit or an @
+    able = F.col("__body").rlike("[0-9@]")
+    joined = rows.filter(able).withColumn("__digest", F.md5("__body")).join(changed, "__digest", "left").select("__row", "__clean")
+    whole = joined.unionByName(rows.filter(~able).select("__row", F.lit(None).cast("string").alias("__clean")))
+    return whole.select(*(F.coalesce("__clean", F.col(f"__row.`{c}`").cast("string")).alias(c) if c == text else F.col(f"__row.`{c}`").alias(c) for c in docs.columns))

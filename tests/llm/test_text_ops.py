@@ -433,6 +433,17 @@ def test_disclosure(spark):
     assert (r["entity"], r["term"]) == ("email:joe@ex.com", "quaxolotl") and abs(r["share"] - 1) < 1e-9
 
 
+def test_many_matches_in_one_text(spark):
+    """Places over block borders, and a text of several hundred thousand characters, in seconds."""
+    for n in (255, 256, 257, 1000):
+        text = "é " + " ".join(f"a{k}@b.cd" for k in range(n))
+        r = pii.base(spark.createDataFrame([(1, text)], "doc_id long, text string")).first()
+        assert [(m["start"], m["end"]) for m in r["email"]] == [m.span() for m in re.finditer(BASE["email"], text)]
+    text = " ".join(f"10.0.{k % 256}.{k % 99} word{k}" for k in range(30_000))
+    r = pii.base(spark.createDataFrame([(1, text)], "doc_id long, text string")).first()
+    assert len(r["ip"]) == 30_000 and r["ip"][-1]["end"] == text.rindex(" word")
+
+
 def test_disclosure_of_seldom_entities(spark):
     """Entities of one text, and of one domain, have telling terms, wherever these stand in the text."""
     far = " filler" * 40
