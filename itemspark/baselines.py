@@ -10,37 +10,66 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from itemspark.apriori import siblings
+from itemspark.apriori import BROADCAST_CANDIDATES, siblings
 from itemspark.baskets import Baskets, Threshold, encode, label_sets
 from itemspark.eclat import eclat, walk_class
 from itemspark.session import cut, ship
 
+#: Pairs of a part that one task mines in memory.
+PART_PAIRS = 4_000_000
+
 
 def _count_horizontal(rows: DataFrame, sets: DataFrame, items: int) -> DataFrame:
-    """(node, n): each transaction counts the candidates it holds; partial sums, no locks."""
+    """(node, support): each transaction counts the candidates it holds; partial sums, no locks.
+
+    Candidates that may be sent along are walked in prefix order, so a prefix they share is tested
+    once; more of them are joined with the transactions.
+    """
+    if sets.count() > BROADCAST_CANDIDATES:
+        return _count_joined(rows, sets)
     spark = rows.sparkSession
     ship(spark)
     found = sets.select("node", "itemset").toPandas()
-    sent = spark.sparkContext.broadcast((found["node"].to_numpy(), [np.array(x) for x in found["itemset"]]))
+    inorder = sorted((list(map(int, s)), int(n)) for n, s in zip(found["node"], found["itemset"], strict=True))
+    sent = spark.sparkContext.broadcast([(n, s) for s, n in inorder])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        node, want = sent.value
-        total = np.zeros(len(node), np.int64)
+        want = sent.value
+        total = np.zeros(len(want), np.int64)
         for b in batches:
             col = b.column(0)
             held = np.zeros((items, b.num_rows), bool)
             held[col.flatten().to_numpy(), np.repeat(np.arange(b.num_rows), col.value_lengths().to_numpy())] = True
-            for c, s in enumerate(want):
-                total[c] += np.logical_and.reduce(held[s]).sum()
-        yield pa.RecordBatch.from_arrays([pa.array(node), pa.array(total)], names=["node", "n"])
+            path: list[tuple[int, np.ndarray]] = []
+            for c, (_, s) in enumerate(want):
+                same = 0
+                while same < min(len(path), len(s)) and path[same][0] == s[same]:
+                    same += 1
+                del path[same:]
+                for item in s[same:]:
+                    path.append((item, path[-1][1] & held[item] if path else held[item]))
+                total[c] += path[-1][1].sum()
+        yield pa.RecordBatch.from_arrays([pa.array([n for n, _ in want], pa.int64()), pa.array(total)], names=["node", "n"])
 
     return rows.select("items").mapInArrow(run, "node long, n long").groupBy("node").agg(F.sum("n").alias("support"))
 
 
+def _count_joined(rows: DataFrame, sets: DataFrame) -> DataFrame:
+    """The same by an equi-join: a transaction meets the candidates whose first two items it holds."""
+    two = lambda v: F.coalesce(F.get(v, F.lit(1)), F.lit(-1))
+    want = sets.select("node", "itemset", F.get("itemset", F.lit(0)).alias("a"), two("itemset").alias("b"))
+    first = rows.select(F.posexplode("items").alias("p", "a"), "items")
+    later = F.concat(F.array(F.lit(-1)), F.slice("items", F.col("p") + 2, F.size("items")))
+    met = first.select("a", F.explode(later).alias("b"), "items").join(want, ["a", "b"])
+    held = met.filter(F.size(F.array_except("itemset", "items")) == 0)
+    return held.groupBy("node").agg(F.count("*").alias("support"))
+
+
 def apriori_horizontal(b: Baskets, threshold: Threshold, mode: str = "broadcast_trie", max_k: int | None = None) -> DataFrame:
     """Level-wise mining that reads all transactions again at every level.
 
-    mode "explode" counts the subsets of each transaction instead (levels 2 and 3 only).
+    mode "broadcast_trie" sends the candidates along while they are few; "explode" counts the
+    subsets of each transaction at levels 2 and 3 and joins beyond; "join" joins at all levels.
     """
     e = encode(b, threshold)
     rows = cut(e.pairs.groupBy("shard", "off").agg(F.array_sort(F.collect_list("item")).alias("items")), "horizontal")
@@ -57,7 +86,8 @@ def apriori_horizontal(b: Baskets, threshold: Threshold, mode: str = "broadcast_
             sums = rows.select(F.explode(more).alias("itemset")).groupBy("itemset").agg(F.count("*").alias("support"))
             counted = cands.join(sums, "itemset")
         else:
-            counted = cands.join(_count_horizontal(rows, cands, items), "node")
+            count = _count_horizontal(rows, cands, items) if mode == "broadcast_trie" else _count_joined(rows, cands)
+            counted = cands.join(count, "node")
         trie = cut(counted.filter(F.col("support") >= e.min_sup).select("node", F.col("left").alias("parent"), "item", "support", "itemset"), "trie")
         if trie.isEmpty():
             break
@@ -69,6 +99,11 @@ def apriori_horizontal(b: Baskets, threshold: Threshold, mode: str = "broadcast_
     return label_sets(freq, e.dict)
 
 
+def serial(b: Baskets, threshold: Threshold, layout: str = "tidset") -> DataFrame:
+    """All classes in one task, one after another: what speed-ups are measured against."""
+    return eclat(b, threshold, layout, how="static", tasks=1)
+
+
 def fpgrowth(b: Baskets, threshold: Threshold) -> DataFrame:
     """The library's FP-growth, with a fraction that rounds up to the same support."""
     from pyspark.ml.fpm import FPGrowth
@@ -106,13 +141,15 @@ def mine_sql(b: Baskets, threshold: Threshold) -> DataFrame:
         SELECT itemset, k, CAST(size(tids) AS BIGINT) AS support FROM grown""")
 
 
-def two_pass(b: Baskets, threshold: Threshold, parts: int = 8) -> DataFrame:
+def two_pass(b: Baskets, threshold: Threshold, parts: int | None = None) -> DataFrame:
     """Mine each part at its share of the threshold; recount the union over all parts.
 
-    A set frequent overall is frequent in some part at the proportional threshold.
+    A set frequent overall is frequent in some part at the proportional threshold. There are as
+    many parts as keep each within PART_PAIRS pairs, since one is mined in memory.
     """
     e = encode(b, threshold)
     ship(b.pairs.sparkSession)
+    parts = parts or max(8, -(-e.pairs.count() // PART_PAIRS))
     dealt = e.pairs.withColumn("part", F.pmod(F.xxhash64("shard", "off"), F.lit(parts)).cast("int"))
     n, min_sup = e.n, e.min_sup
 

@@ -36,7 +36,12 @@ class Baskets:
 
     pairs: DataFrame
     n: int
-    dropped: int = 0
+    raw: DataFrame | None = None
+
+    @property
+    def dropped(self) -> int:
+        """Rows of the source with a null tid or item, counted when asked for."""
+        return self.raw.filter("tid IS NULL OR item IS NULL").count() if self.raw is not None else 0
 
     @classmethod
     def from_columns(cls, df: DataFrame, tid: str | Column, item: str | Column) -> Baskets:
@@ -44,7 +49,7 @@ class Baskets:
         tid, item = (F.col(c) if isinstance(c, str) else c for c in (tid, item))
         raw = df.select(tid.alias("tid"), item.cast("string").alias("item"))
         pairs = cut(raw.dropna().distinct(), "pairs")
-        return cls(pairs, pairs.select("tid").distinct().count())
+        return cls(pairs, pairs.select("tid").distinct().count(), raw)
 
     @classmethod
     def from_record(cls, df: DataFrame, tid: str | Column, exprs: dict[str, Column]) -> Baskets:
@@ -92,18 +97,19 @@ def dictionary(b: Baskets, min_sup: int = 1, order: str = "id") -> DataFrame:
 def dense_tid(b: Baskets) -> DataFrame:
     """(tid, dense) with dense from 1 without gaps, without a global sort.
 
-    The tids are first written, so their partitions don't move; each partition counts its own
-    rows and starts at the sum of those before it (one number for each partition is collected).
+    The tids are written with their part and place, so however the table is split when it is read,
+    each keeps its number; a part starts at the sum of those before it (one number for each part
+    is collected).
     """
-    tids = cut(b.pairs.select("tid").distinct(), "tids")
-    local = tids.withColumns({"part": F.spark_partition_id(), "local": F.monotonically_increasing_id().bitwiseAND((1 << 33) - 1)})
-    sizes = sorted((r["part"], r["n"]) for r in local.groupBy("part").agg(F.count("*").alias("n")).collect())
+    placed = b.pairs.select("tid").distinct().select("tid", F.spark_partition_id().alias("part"), F.monotonically_increasing_id().bitwiseAND((1 << 33) - 1).alias("local"))
+    tids = cut(placed, "tids")
+    sizes = sorted((r["part"], r["n"]) for r in tids.groupBy("part").agg(F.count("*").alias("n")).collect())
     starts, at = [], 0
     for part, n in sizes:
         starts.append((part, at))
         at += n
     base = tids.sparkSession.createDataFrame(starts or [(0, 0)], "part int, base long")
-    return cut(local.join(F.broadcast(base), "part").select("tid", (F.col("base") + F.col("local") + 1).alias("dense")), "dense")
+    return cut(tids.join(F.broadcast(base), "part").select("tid", (F.col("base") + F.col("local") + 1).alias("dense")), "dense")
 
 
 @dataclass
@@ -115,6 +121,7 @@ class Encoded:
     n: int
     min_sup: int
     order: str
+    tids: DataFrame  # tid, dense (from 1)
 
     @property
     def trie(self) -> DataFrame:
@@ -129,13 +136,22 @@ def encode(b: Baskets, threshold: Threshold, *, strict: bool = False, order: str
     codes = words.select(F.col("label").alias("item"), F.col("item").alias("code"))
     codes = F.broadcast(codes) if words.count() <= BROADCAST_ITEMS else codes
     kept = b.pairs.join(codes, "item").select("tid", "code")
-    numbered = kept.join(dense_tid(b), "tid").select("code", (F.col("dense") - 1).alias("d"))
+    tids = dense_tid(b)
+    numbered = kept.join(tids, "tid").select("code", (F.col("dense") - 1).alias("d"))
     pairs = numbered.select(F.shiftright("d", 15).cast("int").alias("shard"), F.col("d").bitwiseAND(SHARD - 1).cast("int").alias("off"), F.col("code").alias("item"))
-    return Encoded(cut(pairs, "encoded"), words, b.n, min_sup, order)
+    return Encoded(cut(pairs, "encoded"), words, b.n, min_sup, order, tids)
 
 
 def label_sets(freq: DataFrame, words: DataFrame) -> DataFrame:
-    """FREQ with code arrays as (itemset string, k, support), labels in byte order."""
+    """FREQ with code arrays as (itemset string, k, support), labels in byte order.
+
+    A dictionary of few rows goes along as one map; a larger one is joined by code.
+    """
+    if words.count() > BROADCAST_ITEMS:
+        sets = cut(freq.withColumn("at", F.monotonically_increasing_id()), "sets")
+        each = sets.select("at", "support", F.explode("itemset").alias("item")).join(words.select("item", "label"), "item")
+        found = each.groupBy("at").agg(F.first("support").alias("support"), F.array_sort(F.collect_list("label")).alias("labels"))
+        return found.select(F.array_join("labels", ",").alias("itemset"), F.size("labels").alias("k"), F.col("support").cast("long").alias("support"))
     one = words.agg(F.map_from_entries(F.collect_list(F.struct("item", "label"))).alias("names"))
     named = freq.crossJoin(F.broadcast(one)).withColumn("labels", F.array_sort(F.transform("itemset", lambda x: F.element_at(F.col("names"), x))))
     return named.select(F.array_join("labels", ",").alias("itemset"), F.size("labels").alias("k"), F.col("support").cast("long").alias("support"))

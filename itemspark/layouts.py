@@ -58,6 +58,11 @@ def mask_to_ids(mask: Column) -> Column:
     return F.flatten(bits)
 
 
+def words_to_ids(words: str, width: int = 64) -> Column:
+    """Offsets of the set bits of an array of words."""
+    return F.flatten(F.transform(words, lambda w, i: F.transform(F.filter(F.sequence(F.lit(0), F.lit(width - 1)), lambda j: F.call_function("getbit", w, j) == 1), lambda j: (i * width + j).cast("int"))))
+
+
 def convert(v: DataFrame, e: Encoded, source: str, target: str) -> DataFrame:
     """Between "tidset", "bitmask" and "diffset" (against the universe)."""
     if source == target:

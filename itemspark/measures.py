@@ -1,4 +1,4 @@
-"""Measures over answers, schedules and published timings."""
+"""Measures of runs (payload tables, what candidates read, what a walk holds), over answers, schedules and timings."""
 
 from __future__ import annotations
 
@@ -8,6 +8,26 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from itemspark.apriori import mine_levels
+from itemspark.baskets import Encoded
+from itemspark.eclat import mine_classes
+
+
+def run_levels(e: Encoded, layout: str, **options) -> DataFrame:
+    """(k, candidates, counted, frequent, cells, parents) of a breadth-first run.
+
+    cells: ids, or words of masks, in the level's payload table; parents: cells of both parents of
+    every candidate, summed over the tables that were read.
+    """
+    _, trace = mine_levels(e, layout, measure=True, **options)
+    rows = [(t["k"], t["candidates"], t.get("counted", t["candidates"]), t["frequent"], int(t["cells"]), t.get("parents")) for t in trace]
+    return e.pairs.sparkSession.createDataFrame(rows, "k int, candidates long, counted long, frequent long, cells long, parents long")
+
+
+def run_path(e: Encoded, layout: str) -> DataFrame:
+    """The largest number of cells that a task held while it walked its classes."""
+    return mine_classes(e, layout, base="never", live=True).agg(F.max("live").alias("peak_path"))
+
 
 def relative_support(freq: DataFrame, n: int) -> DataFrame:
     return freq.withColumn("relative", F.round(F.col("support") / F.lit(n), 6))

@@ -6,11 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from itemspark.baskets import Baskets, Encoded, Threshold, encode, label_sets
-from itemspark.eclat import mine_classes
-
-#: Ids of one class (all its members) that a task may hold: 64 MB of 8-byte ids.
-TASK_BUDGET = 8_000_000
-MAX_SPLIT = 4
+from itemspark.eclat import CLASS_BYTES, mine_classes
 
 
 def choose_layout(e: Encoded) -> str:
@@ -29,17 +25,14 @@ def choose_layout(e: Encoded) -> str:
 
 
 def choose_depth(e: Encoded, cores: int = 8) -> int:
-    """Levels grown breadth first before classes are walked: until the largest class fits a task."""
-    ids, m, top = e.dict.agg(F.sum("support"), F.count("*"), F.max("support")).first()
-    depth = 1 if (m or 0) >= 4 * cores else 2
-    load = ids or 0
-    while load > TASK_BUDGET and depth < MAX_SPLIT and top:
-        depth += 1
-        load = load * top // max(1, e.n)
-    return depth
-
-
-def mine(b: Baskets, threshold: Threshold, *, cores: int = 8, order: str = "id", max_k: int | None = None) -> DataFrame:
-    """(itemset, k, support): breadth first to the chosen depth, then depth first."""
+    """Levels grown breadth first before classes are walked: another one where items are few for the cores.
+
+    Classes that would not fit into a task stay breadth first whatever is chosen here.
+    """
+    return 1 if e.dict.count() >= 4 * cores else 2
+
+
+def mine(b: Baskets, threshold: Threshold, *, cores: int = 8, order: str = "id", max_k: int | None = None, class_limit: int = CLASS_BYTES) -> DataFrame:
+    """(itemset, k, support): breadth first until classes fit into a task, then depth first."""
     e = encode(b, threshold, order=order)
-    return label_sets(mine_classes(e, choose_layout(e), split_depth=choose_depth(e, cores), max_k=max_k), e.dict)
+    return label_sets(mine_classes(e, choose_layout(e), split_depth=choose_depth(e, cores), max_k=max_k, class_limit=class_limit), e.dict)

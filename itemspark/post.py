@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from itemspark.baskets import Baskets
+from itemspark.session import cut
 
 
 def _shorter(freq: DataFrame) -> DataFrame:
@@ -37,9 +38,12 @@ def rules(freq: DataFrame, n: int, conf_num: int = 1, conf_den: int = 2) -> Data
 
 
 def recommend(b: Baskets, found: DataFrame, top: int = 3) -> DataFrame:
-    """tid, rank, item: consequents of one-item rules whose antecedent is bought and which isn't."""
+    """tid, rank, item: consequents of rules all of whose antecedent is bought and which aren't."""
     have = b.pairs
-    hit = have.join(found.select(F.col("antecedent").alias("item"), "consequent", "confidence", "lift"), "item")
+    ways = cut(found.select("antecedent", "consequent", "confidence", "lift").withColumn("rule", F.monotonically_increasing_id()), "rules")
+    need = ways.select(F.col("rule"), F.explode(F.split("antecedent", ",")).alias("item"), F.size(F.split("antecedent", ",")).alias("size"))
+    full = have.join(need, "item").groupBy("tid", "rule").agg(F.count("*").alias("n"), F.first("size").alias("size")).filter("n = size")
+    hit = full.select("tid", "rule").join(ways, "rule")
     best = hit.groupBy("tid", F.col("consequent").alias("item")).agg(F.max(F.struct("confidence", "lift")).alias("s"))
     fresh = best.join(have, ["tid", "item"], "left_anti")
     order = Window.partitionBy("tid").orderBy(F.desc("s.confidence"), F.desc("s.lift"), "item")

@@ -8,10 +8,10 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from itemspark import baselines, functions, measures, planner, post, published, relational, schedule, sources, streaming
-from itemspark.apriori import apriori, count_level, siblings
-from itemspark.baskets import Threshold, encode, label_sets
+from itemspark.apriori import apriori, count_level, mine_levels, next_level, siblings
+from itemspark.baskets import SHARD, Baskets, Threshold, encode, label_sets
 from itemspark.eclat import eclat
-from itemspark.layouts import convert, mask_to_ids, to_bitmasks, to_bitwords, to_diffsets, to_horizontal, to_tidsets
+from itemspark.layouts import convert, mask_to_ids, to_bitmasks, to_bitwords, to_diffsets, to_horizontal, to_tidsets, vertical, words_to_ids
 from itemspark.session import cut, new_path, table
 from itemspark.workloads import MAKE, SQL, basket_sql, mined_sql
 
@@ -46,9 +46,11 @@ def _encoded(spark: SparkSession, d: str, threshold: Threshold = Threshold(count
 
 
 def _ids_as_text(v: DataFrame, e) -> DataFrame:
-    """(item, n, digest) of a vertical layout: its dense ids can't be compared, their number can."""
-    named = v.join(F.broadcast(e.dict.select(F.col("item").cast("long").alias("node"), "label")), "node")
-    return named.groupBy(F.col("label").alias("item")).agg(F.sum(F.size("data")).cast("long").alias("n"))
+    """(item, n, tids) of a vertical layout: its dense ids are turned back into tids, and those digested."""
+    each = v.select("node", F.explode("data").alias("off"), "shard").select("node", (F.col("shard").cast("long") * SHARD + F.col("off") + 1).alias("dense"))
+    named = each.join(e.tids, "dense").join(F.broadcast(e.dict.select(F.col("item").cast("long").alias("node"), "label")), "node")
+    digest = F.md5(F.array_join(F.array_sort(F.collect_list("tid")).cast("array<string>"), ","))
+    return named.groupBy(F.col("label").alias("item")).agg(F.count("*").alias("n"), digest.alias("tids"))
 
 
 @query("layout_horizontal", _CB + " SELECT tid, string_agg(item, ',' ORDER BY item) AS items FROM b GROUP BY tid")
@@ -57,34 +59,42 @@ def _(spark, d):
 
 
 _PER_ITEM = _CB + " SELECT item, count(*) AS n FROM b GROUP BY item"
+_TIDS = "count(*) AS n, md5(string_agg(CAST(tid AS VARCHAR), ',' ORDER BY tid)) AS tids"
+_PER_IDS = _CB + f" SELECT item, {_TIDS} FROM b GROUP BY item"
 
 
-@query("layout_tidset", _PER_ITEM)
+@query("layout_tidset", _PER_IDS)
 def _(spark, d):
     e = _encoded(spark, d)
     return _ids_as_text(to_tidsets(e), e)
 
 
-@query("layout_bitmask", _PER_ITEM)
+@query("layout_bitmask", _PER_IDS)
 def _(spark, d):
     e = _encoded(spark, d)
     return _ids_as_text(to_bitmasks(e).select("shard", "node", mask_to_ids(F.col("data")).alias("data")), e)
 
 
-@query("layout_bitwords", _PER_ITEM)
+@query("layout_bitwords", _PER_IDS)
+def _(spark, d):
+    e = _encoded(spark, d)
+    return _ids_as_text(to_bitwords(e).select("shard", "node", words_to_ids("data").alias("data")), e)
+
+
+@query("layout_popcount", _PER_ITEM)
 def _(spark, d):
     e = _encoded(spark, d)
     named = to_bitwords(e).join(F.broadcast(e.dict.select(F.col("item").cast("long").alias("node"), "label")), "node")
     return named.groupBy(F.col("label").alias("item")).agg(F.sum(functions.popcount_words_native("data")).alias("n"))
 
 
-@query("layout_diffset", _CB + " SELECT item, (SELECT count(DISTINCT tid) FROM b) - count(*) AS n FROM b GROUP BY item")
+@query("layout_diffset", _CB + f" SELECT item, {_TIDS} FROM ((SELECT item, tid FROM (SELECT DISTINCT item FROM b), (SELECT DISTINCT tid FROM b)) EXCEPT SELECT item, tid FROM b) GROUP BY item")
 def _(spark, d):
     e = _encoded(spark, d)
     return _ids_as_text(to_diffsets(e), e)
 
 
-@query("layout_roundtrip", _PER_ITEM)
+@query("layout_roundtrip", _PER_IDS)
 def _(spark, d):
     e = _encoded(spark, d)
     v = to_tidsets(e)
@@ -128,9 +138,14 @@ _CAND = "SELECT a.itemset || ',' || string_split(b.itemset, ',')[-1] AS itemset
 
 
 def _cands(k: int) -> Query:
+    """The miner's own candidates of level k + 1, from its trie of level k."""
+
     def run(spark: SparkSession, d: str) -> DataFrame:
-        freq = apriori(MAKE["cust_brand"](spark, d), HALF, "tidset", max_k=k)
-        return measures.candidates(freq).filter(F.col("k") == k + 1).select("itemset")
+        e = _encoded(spark, d, HALF)
+        trie, payload = e.trie, vertical(e, "tidset")
+        for at in range(1, k):
+            trie, payload, _ = next_level(trie, payload, e.min_sup, "tidset", at)
+        return label_sets(siblings(trie).select("itemset", F.lit(0).alias("support")), e.dict).select("itemset")
 
     return run
 
@@ -139,6 +154,16 @@ query("candidates_k2", mined_sql("cust_brand", HALF, _CAND.format(k=1)))(_cands(
 query("candidates_k3", mined_sql("cust_brand", HALF, _CAND.format(k=2)))(_cands(2))
 query("prune_threshold", mined_sql("cust_brand", HALF, "SELECT itemset, k, support FROM freq WHERE k <= 2"))(lambda s, d: apriori(MAKE["cust_brand"](s, d), HALF, "diffset", max_k=2))
 query("apriori_subset_prune", mined_sql("cust_brand", HALF))(lambda s, d: apriori(MAKE["cust_brand"](s, d), HALF, "tidset", subset_prune=True))
+_TRIED = ", q AS (SELECT *, CASE WHEN k > 1 THEN regexp_replace(itemset, ',[^,]*$', '') ELSE '' END AS pre, string_split(itemset, ',')[-1] AS last FROM freq), cd AS (SELECT a.k + 1 AS k, a.itemset || ',' || b.last AS itemset FROM q a JOIN q b ON a.k = b.k AND a.pre = b.pre AND a.last < b.last), su AS (SELECT cd.k, cd.itemset, array_to_string(list_filter(string_split(cd.itemset, ','), lambda x: x <> u.i), ',') AS sub FROM cd, unnest(string_split(cd.itemset, ',')) u(i)), ok AS (SELECT su.k, su.itemset, bool_and(f.itemset IS NOT NULL) AS fine FROM su LEFT JOIN freq f ON f.itemset = su.sub GROUP BY 1, 2)"
+
+
+@query("subset_prune_trace", mined_sql("cust_brand", HALF, f"{_TRIED} SELECT CAST(ok.k AS INT) AS k, count(*) AS candidates, count(*) FILTER (fine) AS counted, any_value(coalesce(n.n, 0)) AS frequent FROM ok LEFT JOIN (SELECT k, count(*) AS n FROM freq GROUP BY k) n ON n.k = ok.k GROUP BY ok.k"))
+def _(spark, d):
+    _, trace = mine_levels(_encoded(spark, d, HALF), "tidset", subset_prune=True)
+    rows = [(t["k"], t["candidates"], t["counted"], t["frequent"]) for t in trace if t["k"] > 1 and t["candidates"]]
+    return spark.createDataFrame(rows, "k int, candidates long, counted long, frequent long")
+
+
 query("star_filter", "WITH " + basket_sql("cust_mix_star") + " SELECT item, count(*) AS support, (SELECT n FROM n) AS n FROM b GROUP BY item")(lambda s, d: (lambda b: b.supports().withColumn("n", F.lit(b.n).cast("long")))(MAKE["cust_mix_star"](s, d)))
 
 # --- miners --------------------------------------------------------------------------------------
@@ -153,6 +178,11 @@ _miner("apriori_complement_cust_brand", lambda b, t: apriori(b, t, "diffset", co
 _miner("apriori_kernel_cust_brand", lambda b, t: apriori(b, t, "diffset", mode="kernel"), "cust_brand", HALF)
 _miner("eclat_split2_cust_brand", lambda b, t: eclat(b, t, "bitmask", split_depth=2, order="asc", how="weighted"), "cust_brand", HALF)
 _miner("eclat_guided_cust_brand", lambda b, t: eclat(b, t, "tidset", how="guided", order="desc"), "cust_brand", HALF)
+_miner("apriori_static_cust_brand", lambda b, t: apriori(b, t, "tidset", schedule="static", tasks=4), "cust_brand", HALF)
+_miner("apriori_dynamic_cust_brand", lambda b, t: apriori(b, t, "diffset", schedule="dynamic", tasks=4, max_k=3), "cust_brand", _T(num=11, den=20))
+_miner("apriori_guided_cust_brand", lambda b, t: apriori(b, t, "bitmask", schedule="guided", tasks=4), "cust_brand", _T(num=11, den=20))
+_miner("eclat_assembled_cust_brand", lambda b, t: eclat(b, t, "diffset", base="never", how="static", tasks=4), "cust_brand", HALF)
+_miner("eclat_limited_cust_brand", lambda b, t: eclat(b, t, "tidset", base="never", class_limit=8_000), "cust_brand", HALF)
 _miner("apriori_diffset_line_record", lambda b, t: apriori(b, t, "diffset"), "line_record", _T(num=1, den=20))
 _miner("eclat_tidset_line_record", lambda b, t: eclat(b, t, "tidset"), "line_record", _T(num=1, den=20))
 _miner("eclat_diffset_en_words", lambda b, t: eclat(b, t, "diffset"), "en_words", HALF, width=8192)
@@ -170,6 +200,8 @@ _miner("eclat_diffset_conv_words", lambda b, t: eclat(b, t, "diffset"), "conv_wo
 # --- baselines and variants ----------------------------------------------------------------------
 
 _miner("apriori_horizontal_cust_brand", lambda b, t: baselines.apriori_horizontal(b, t), "cust_brand", HALF)
+_miner("serial_cust_brand", baselines.serial, "cust_brand", HALF)
+_miner("apriori_horizontal_join_user_day", lambda b, t: baselines.apriori_horizontal(b, t, mode="join"), "user_day", _T(num=1, den=100))
 _miner("fpgrowth_cust_brand", baselines.fpgrowth, "cust_brand", HALF)
 _miner("sql_recursive_small", baselines.mine_sql, "toy", _T(count=1))
 _miner("mine_auto_cust_brand", planner.mine, "cust_brand", HALF)
@@ -229,6 +261,22 @@ _CANDS = ", q AS (SELECT *, CASE WHEN k > 1 THEN regexp_replace(itemset, ',[^,]*
 _measure("parents_read", lambda f, n: measures.parents_read(f, measures.candidates(f)), f"{_CANDS} SELECT k, count(*) AS candidates, CAST(sum(ls + rs) AS BIGINT) AS ids FROM cd GROUP BY k")
 _measure("level_counts", lambda f, n: measures.level_counts(f), f"{_CANDS} SELECT coalesce(a.k, b.k) AS k, coalesce(a.c, b.c) AS candidates, coalesce(b.c, 0) AS frequent, coalesce(a.c, b.c) - coalesce(b.c, 0) AS pruned FROM (SELECT k, count(*) AS c FROM cd GROUP BY k) a FULL JOIN (SELECT k, count(*) AS c FROM freq GROUP BY k) b ON a.k = b.k")
 
+
+
+def _run(name: str, f: Callable, tail: str) -> None:
+    query(name, mined_sql("cust_brand", HALF, tail))(lambda spark, d: f(_encoded(spark, d, HALF)))
+
+
+def _cells(layout: str) -> Callable:
+    return lambda e: measures.run_levels(e, layout).filter("frequent > 0").select("k", "cells")
+
+
+_run("run_footprint_tidset", _cells("tidset"), "SELECT k, CAST(sum(support) AS BIGINT) AS cells FROM freq GROUP BY k")
+_run("run_footprint_bitmask", _cells("bitmask"), f"SELECT k, count(*) * 512 * (({_N} + 32767) // 32768) AS cells FROM freq GROUP BY k")
+_run("run_footprint_diffset", _cells("diffset"), f"{_UP} SELECT k, CAST(sum(support) AS BIGINT) AS cells FROM freq WHERE k = 1 GROUP BY k UNION ALL SELECT k, CAST(sum(up - support) AS BIGINT) FROM p GROUP BY k")
+_run("run_parents_read", lambda e: measures.run_levels(e, "tidset").filter("candidates > 0 AND k > 1").select("k", "candidates", F.col("parents").alias("ids")), f"{_CANDS} SELECT k, count(*) AS candidates, CAST(sum(ls + rs) AS BIGINT) AS ids FROM cd GROUP BY k")
+_run("run_path_peak", lambda e: measures.run_path(e, "tidset"), f"{_UP}, cl AS (SELECT prefix, sum(support) AS ids FROM p GROUP BY prefix), pa AS (SELECT a.prefix, sum(b.ids) AS path FROM cl a JOIN cl b ON a.prefix = b.prefix OR starts_with(a.prefix, b.prefix || ',') GROUP BY a.prefix) SELECT CAST(max(path) AS BIGINT) AS peak_path FROM pa WHERE prefix LIKE '%,%'")
+
 _SPEED = f"WITH t AS ({published.timings_sql()}) SELECT t.method, t.layout, t.workload, t.workers, "
 query("published_speedup", _SPEED + "round(o.seconds / t.seconds, 4) AS speedup FROM t JOIN t o USING (method, layout, workload) WHERE o.workers = 1")(lambda s, d: measures.speedup(published.timings(s)).drop("efficiency"))
 query("published_efficiency", _SPEED + "round(o.seconds / t.seconds / t.workers, 4) AS efficiency FROM t JOIN t o USING (method, layout, workload) WHERE o.workers = 1")(lambda s, d: measures.speedup(published.timings(s)).drop("speedup"))
@@ -246,7 +294,7 @@ _measure("topk_itemsets", lambda f, n: post.top_k(f, 50, 2), "SELECT * FROM freq
 _measure("win_rank_level", lambda f, n: post.rank_level(f), "SELECT *, CAST(row_number() OVER (PARTITION BY k ORDER BY support DESC, itemset) AS INT) AS rank FROM freq")
 
 
-@query("recommend", mined_sql("cust_brand", HALF, f"{_RULES}, hit AS (SELECT b.tid, ru.consequent AS item, max((ru.confidence, ru.lift)) AS s FROM b JOIN ru ON ru.antecedent = b.item GROUP BY b.tid, ru.consequent), fr AS (SELECT h.* FROM hit h ANTI JOIN b ON b.tid = h.tid AND b.item = h.item) SELECT tid, CAST(rank AS INT) AS rank, item FROM (SELECT tid, item, row_number() OVER (PARTITION BY tid ORDER BY s[1] DESC, s[2] DESC, item) AS rank FROM fr) WHERE rank <= 3"))
+@query("recommend", mined_sql("cust_brand", HALF, f"{_RULES}, rn AS (SELECT row_number() OVER () AS rule, *, len(string_split(antecedent, ',')) AS size FROM ru), ne AS (SELECT rule, u.i AS item, size FROM rn, unnest(string_split(antecedent, ',')) u(i)), fu AS (SELECT b.tid, ne.rule FROM b JOIN ne ON ne.item = b.item GROUP BY b.tid, ne.rule HAVING count(*) = any_value(ne.size)), hit AS (SELECT fu.tid, rn.consequent AS item, max((rn.confidence, rn.lift)) AS s FROM fu JOIN rn USING (rule) GROUP BY fu.tid, rn.consequent), fr AS (SELECT h.* FROM hit h ANTI JOIN b ON b.tid = h.tid AND b.item = h.item) SELECT tid, CAST(rank AS INT) AS rank, item FROM (SELECT tid, item, row_number() OVER (PARTITION BY tid ORDER BY s[1] DESC, s[2] DESC, item) AS rank FROM fr) WHERE rank <= 3"))
 def _(spark, d):
     b = MAKE["cust_brand"](spark, d)
     return post.recommend(b, post.rules(cut(eclat(b, HALF), "freq"), b.n, 3, 4))
@@ -275,6 +323,33 @@ def _(s, d):
     return sources.read_basket_lines(s, path).supports().withColumnRenamed("support", "n")
 
 
+@query("src_json", _PER_ITEM)
+def _(s, d):
+    path = new_path(s, "json")
+    sources.write_json_lines(MAKE["cust_brand"](s, d), path)
+    return sources.read_json_lines(s, path).supports().withColumnRenamed("support", "n")
+
+
+@query("src_csv", _PER_ITEM)
+def _(s, d):
+    path = new_path(s, "csv")
+    sources.write_csv_pairs(MAKE["cust_brand"](s, d), path)
+    return sources.read_csv_pairs(s, path).supports().withColumnRenamed("support", "n")
+
+
+@query("sink_freq", mined_sql("cust_brand", HALF, "SELECT itemset, k, support FROM freq WHERE k = 2"))
+def _(s, d):
+    path = new_path(s, "freq")
+    sources.write_freq(eclat(MAKE["cust_brand"](s, d), HALF), path)
+    return sources.read_freq(s, path, 2)
+
+
+@query("src_dropped", "SELECT count(*) FILTER (tid IS NULL OR item IS NULL) AS dropped FROM (SELECT user_id AS tid, json_extract_string(props, '$.none') AS item FROM events)")
+def _(s, d):
+    b = Baskets.from_columns(table(s, d, "events"), "user_id", F.get_json_object("props", "$.none"))
+    return s.createDataFrame([(b.dropped,)], "dropped long")
+
+
 @query("dictionary", _CB + " SELECT item AS label, CAST(row_number() OVER (ORDER BY item) - 1 AS INT) AS item, count(*) AS support FROM b GROUP BY b.item")
 def _(s, d):
     return _encoded(s, d).dict
@@ -292,8 +367,8 @@ query("join_left", "SELECT c_custkey AS key, count(o_orderkey) AS n FROM custome
 query("join_broadcast", "SELECT n_name, count(*) AS n FROM customer JOIN nation ON c_nationkey = n_nationkey GROUP BY 1")(lambda s, d: table(s, d, "customer").join(F.broadcast(table(s, d, "nation")), F.expr("c_nationkey = n_nationkey")).groupBy("n_name").agg(F.count("*").alias("n")))
 query("join_theta_pairs", _PAIRS)(lambda s, d: (lambda p: relational.join_theta(p, p, "tid", F.expr("a.item < b.item")).groupBy(F.concat_ws(",", "a.item", "b.item").alias("itemset")).agg(F.count("*").alias("support")))(MAKE["cust_brand"](s, d).pairs))
 query("join_cross_small", "SELECT r_name, n_name FROM nation, region")(lambda s, d: relational.join_cross_small(table(s, d, "nation"), table(s, d, "region")).select("r_name", "n_name"))
-query("join_semi", "SELECT o_orderkey FROM orders WHERE o_orderkey IN (SELECT l_orderkey FROM lineitem)")(lambda s, d: table(s, d, "orders").join(table(s, d, "lineitem"), F.expr("o_orderkey = l_orderkey"), "left_semi").select("o_orderkey"))
-query("join_anti", "SELECT o_orderkey FROM orders WHERE o_orderkey NOT IN (SELECT l_orderkey FROM lineitem)")(lambda s, d: table(s, d, "orders").join(table(s, d, "lineitem"), F.expr("o_orderkey = l_orderkey"), "left_anti").select("o_orderkey"))
+query("join_semi", "SELECT o_orderkey FROM orders WHERE o_orderkey IN (SELECT l_orderkey FROM lineitem)")(lambda s, d: relational.keep_in(table(s, d, "orders"), table(s, d, "lineitem"), F.expr("o_orderkey = l_orderkey")).select("o_orderkey"))
+query("join_anti", "SELECT o_orderkey FROM orders WHERE o_orderkey NOT IN (SELECT l_orderkey FROM lineitem)")(lambda s, d: relational.drop_in(table(s, d, "orders"), table(s, d, "lineitem"), F.expr("o_orderkey = l_orderkey")).select("o_orderkey"))
 _IV = "SELECT a.o_orderkey AS first, b.o_orderkey AS second FROM orders a JOIN orders b ON a.o_custkey = b.o_custkey AND a.o_orderkey < b.o_orderkey AND abs(epoch(a.o_orderdate) - epoch(b.o_orderdate)) <= 7 * 86400"
 
 
@@ -305,6 +380,14 @@ def _(s, d):
     return relational.join_interval(a, b, "o_custkey", "ta", "tb", 7).filter("first < second").select("first", "second")
 
 
+@query("join_interval_any", "SELECT a.o_orderkey AS first, b.o_orderkey AS second FROM orders a JOIN orders b ON a.o_orderpriority = '1-URGENT' AND b.o_orderpriority = '5-LOW' AND abs(epoch(a.o_orderdate) - epoch(b.o_orderdate)) <= 86400")
+def _(s, d):
+    o = table(s, d, "orders")
+    a = o.filter("o_orderpriority = '1-URGENT'").select(F.col("o_orderkey").alias("first"), F.col("o_orderdate").alias("ta"))
+    b = o.filter("o_orderpriority = '5-LOW'").select(F.col("o_orderkey").alias("second"), F.col("o_orderdate").alias("tb"))
+    return relational.join_interval(a, b, None, "ta", "tb", 1).select("first", "second")
+
+
 @query("join_asof", "SELECT a.event_id, b.event_id AS viewed FROM (SELECT * FROM events WHERE event_type = 'purchase') a ASOF LEFT JOIN (SELECT user_id, ts, max(event_id) AS event_id FROM events WHERE event_type = 'click' GROUP BY 1, 2) b ON a.user_id = b.user_id AND a.ts >= b.ts")
 def _(s, d):
     e = table(s, d, "events")
@@ -330,6 +413,14 @@ query("agg_rollup", f"SELECT r_name, c_mktsegment, {_GAGG} {_G} GROUP BY ROLLUP
 query("agg_cube", f"SELECT r_name, c_mktsegment, {_GAGG} {_G} GROUP BY CUBE (r_name, c_mktsegment)")(lambda s, d: relational.support_by(_grouped(s, d), ["r_name", "c_mktsegment"], "p_brand", "o_custkey", "cube"))
 
 
+@query("agg_approx_distinct", f"SELECT r_name, count(DISTINCT p_brand) AS items, true AS near {_G} GROUP BY r_name")
+def _(s, d):
+    g = _grouped(s, d)
+    exact = g.groupBy("r_name").agg(F.countDistinct("p_brand").alias("items"))
+    about = relational.distinct_items(g, ["r_name"], "p_brand").withColumnRenamed("items", "about")
+    return exact.join(about, "r_name").select("r_name", "items", (F.abs(F.col("about") - F.col("items")) <= 0.15 * F.col("items")).alias("near"))
+
+
 @query("agg_grouping_sets", f"SELECT r_name, c_mktsegment, {_GAGG} {_G} GROUP BY GROUPING SETS ((r_name), (c_mktsegment), ())")
 def _(s, d):
     _grouped(s, d).createOrReplaceTempView("bought")
@@ -338,6 +429,8 @@ def _(s, d):
 
 _DAYS = "SELECT event_type, CAST(ts AS DATE) AS day, count(*) AS n FROM events GROUP BY 1, 2"
 query("win_running", f"SELECT *, CAST(sum(n) OVER (PARTITION BY event_type ORDER BY day) AS BIGINT) AS running FROM ({_DAYS})")(lambda s, d: relational.running_support(table(s, d, "events").withColumn("day", F.to_date("ts")), "event_type", "day"))
+query("win_range", f"SELECT *, CAST(sum(n) OVER (PARTITION BY event_type ORDER BY day RANGE BETWEEN INTERVAL 6 DAY PRECEDING AND CURRENT ROW) AS BIGINT) AS trailing FROM ({_DAYS})")(lambda s, d: relational.trailing_support(table(s, d, "events").withColumn("day", F.to_date("ts")), "event_type", "day"))
+query("win_ranks", "SELECT c_custkey, CAST(rank() OVER w AS INT) AS rank, CAST(dense_rank() OVER w AS INT) AS dense, CAST(ntile(4) OVER (PARTITION BY c_nationkey ORDER BY floor(c_acctbal / 500) DESC, c_custkey) AS INT) AS tile FROM customer WINDOW w AS (PARTITION BY c_nationkey ORDER BY floor(c_acctbal / 500) DESC)")(lambda s, d: relational.ranks(table(s, d, "customer").withColumn("band", F.floor(F.col("c_acctbal") / 500)), "c_nationkey", "band", "c_custkey").select("c_custkey", "rank", "dense", "tile"))
 query("win_lag", f"SELECT event_type, day, n - lag(n) OVER (PARTITION BY event_type ORDER BY day) AS change FROM ({_DAYS})")(lambda s, d: table(s, d, "events").groupBy("event_type", F.to_date("ts").alias("day")).agg(F.count("*").alias("n")).select("event_type", "day", (F.col("n") - F.lag("n").over(Window.partitionBy("event_type").orderBy("day"))).alias("change")))
 query("win_topn", f"SELECT * FROM (SELECT o_custkey, p_brand, count(*) AS n, CAST(row_number() OVER (PARTITION BY o_custkey ORDER BY count(*) DESC, p_brand) AS INT) AS rank {_G} GROUP BY 1, 2) WHERE rank <= 3")(lambda s, d: _grouped(s, d).groupBy("o_custkey", "p_brand").agg(F.count("*").alias("n")).withColumn("rank", F.row_number().over(Window.partitionBy("o_custkey").orderBy(F.desc("n"), "p_brand"))).filter("rank <= 3"))
 query("fn_string", "SELECT page_id, lower(split_part(split_part(url, '//', 2), '/', 1)) AS host, length(url) AS n FROM pages")(lambda s, d: table(s, d, "pages").select("page_id", F.lower(F.split_part(F.split_part("url", F.lit("//"), F.lit(2)), F.lit("/"), F.lit(1))).alias("host"), F.length("url").cast("long").alias("n")))
@@ -350,6 +443,9 @@ query("udf_popcount", _PER_ITEM)(lambda s, d: (lambda e: to_bitwords(e).join(F.b
 query("udaf_union", _CB + " SELECT substr(item, 1, 7) AS grp, count(DISTINCT tid) AS n FROM b GROUP BY 1")(lambda s, d: (lambda e: to_tidsets(e).join(F.broadcast(e.dict.select(F.col("item").cast("long").alias("node"), "label")), "node").groupBy(F.substring("label", 1, 7).alias("grp"), "shard").agg(functions.union_ids("data").alias("u")).groupBy("grp").agg(F.sum(F.size("u")).cast("long").alias("n")))(_encoded(s, d)))
 
 
+query("udf_subset", _CB + " SELECT count(*) AS n FROM (SELECT tid FROM b WHERE item IN ('Brand#11', 'Brand#12') GROUP BY tid HAVING count(*) = 2)")(lambda s, d: to_horizontal(MAKE["cust_brand"](s, d)).withColumn("want", F.array(F.lit("Brand#11"), F.lit("Brand#12"))).filter(functions.subset_of("want", "items") & functions.subset_of_native("want", "items")).agg(F.count("*").alias("n")))
+
+
 @query("udtf_subsets", "WITH b AS (" + SQL["user_day"] + ") SELECT a.item || ',' || c.item AS itemset, count(*) AS support FROM b a JOIN b c ON a.tid = c.tid AND a.item < c.item GROUP BY 1")
 def _(s, d):
     s.udtf.register("subsets", functions.subsets_udtf())
@@ -372,6 +468,9 @@ query("stream_pairs", f"WITH b AS (SELECT DISTINCT user_id, date_trunc('day', ts
 query("stream_dedup", "SELECT DISTINCT event_id, event_type FROM events")(lambda s, d: streaming.drain(streaming.dedup(streaming.read_events(s, d))))
 query("stream_stateful", "SELECT event_type, count(*) AS n, max(value) AS top FROM events GROUP BY 1")(lambda s, d: streaming.drain(streaming.running(streaming.read_events(s, d)), "update"))
 
+query("stream_baskets", "SELECT event_type, user_id, ts FROM (SELECT event_type, user_id, ts::TIMESTAMP AS ts, lag(ts::TIMESTAMP) OVER (PARTITION BY event_type, user_id ORDER BY ts) AS was FROM events) WHERE was IS NULL OR ts - was > INTERVAL 3 DAY")(lambda s, d: streaming.drain(streaming.baskets_of(streaming.read_events(s, d))))
+query("stream_upkeep", "SELECT event_type, count(DISTINCT user_id) AS support FROM events GROUP BY 1")(lambda s, d: streaming.keep_up(streaming.read_events(s, d)))
+
 
 def queries() -> dict[str, Query]:
     return dict(_QUERIES)

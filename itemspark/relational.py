@@ -27,8 +27,18 @@ def join_cross_small(a: DataFrame, b: DataFrame) -> DataFrame:
     return a.crossJoin(F.broadcast(b))
 
 
-def join_interval(a: DataFrame, b: DataFrame, key: str, ta: str, tb: str, days: int) -> DataFrame:
-    """Rows of equal key whose times are at most ``days`` apart.
+def keep_in(a: DataFrame, b: DataFrame, on: Column | str | list[str]) -> DataFrame:
+    """Rows of a with a partner in b, each once."""
+    return a.join(b, on, "left_semi")
+
+
+def drop_in(a: DataFrame, b: DataFrame, on: Column | str | list[str]) -> DataFrame:
+    """Rows of a without a partner in b; those with a null key stay."""
+    return a.join(b, on, "left_anti")
+
+
+def join_interval(a: DataFrame, b: DataFrame, key: str | None, ta: str, tb: str, days: int) -> DataFrame:
+    """Rows of equal key (of any key, if None) whose times are at most ``days`` apart.
 
     Times are cut into buckets of the width and b is copied to the neighbouring buckets, so a
     frequent key is spread over its buckets.
@@ -37,7 +47,7 @@ def join_interval(a: DataFrame, b: DataFrame, key: str, ta: str, tb: str, days:
     bucket = lambda t: F.floor(F.unix_timestamp(t) / width)
     x = a.withColumn("__b", bucket(ta))
     y = b.withColumn("__b", F.explode(F.array(bucket(tb) - 1, bucket(tb), bucket(tb) + 1)))
-    met = x.join(y, [key, "__b"])
+    met = x.join(y, [*([key] if key else []), "__b"])
     return met.filter(F.abs(F.unix_timestamp(ta) - F.unix_timestamp(tb)) <= width).drop("__b")
 
 
@@ -57,6 +67,24 @@ def support_by(rows: DataFrame, dims: list[str], item: str, tid: str, mode: str
     return grouped.agg(F.grouping_id().cast("int").alias("gid"), F.countDistinct(tid).alias("transactions"), F.countDistinct(item).alias("items"))
 
 
+def distinct_items(rows: DataFrame, dims: list[str], item: str, error: float = 0.05) -> DataFrame:
+    """Distinct items of each group, estimated by a sketch of fixed size with this relative error."""
+    return rows.groupBy(*dims).agg(F.approx_count_distinct(item, error).alias("items"))
+
+
+def trailing_support(rows: DataFrame, item: str, day: str, days: int = 7) -> DataFrame:
+    """item, day, n and the sum of n over the last ``days`` calendar days, whichever have rows."""
+    per = rows.groupBy(item, day).agg(F.count("*").alias("n"))
+    span = Window.partitionBy(item).orderBy(F.unix_date(day)).rangeBetween(1 - days, 0)
+    return per.withColumn("trailing", F.sum("n").over(span))
+
+
+def ranks(rows: DataFrame, by: str, value: str, tie: str, tiles: int = 4) -> DataFrame:
+    """rank, dense_rank and quantile of each row's value within its group, the largest first."""
+    order = Window.partitionBy(by).orderBy(F.desc(value))
+    return rows.withColumns({"rank": F.rank().over(order), "dense": F.dense_rank().over(order), "tile": F.ntile(tiles).over(Window.partitionBy(by).orderBy(F.desc(value), tie))})
+
+
 def running_support(rows: DataFrame, item: str, time: str) -> DataFrame:
     """item, time, n and the running sum of n by item."""
     day = rows.groupBy(item, time).agg(F.count("*").alias("n"))

@@ -5,6 +5,7 @@ All take (rank from 0, weight) rows and give a slot; nothing is collected.
 
 from __future__ import annotations
 
+import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -45,6 +46,26 @@ def assign_weighted(classes: DataFrame, tasks: int) -> DataFrame:
     return classes.crossJoin(F.broadcast(total)).withColumn("slot", F.least(F.lit(tasks - 1), F.floor(F.coalesce(run, F.lit(0)) * tasks / F.col("__w"))).cast("int")).drop("__w")
 
 
+def assign(classes: DataFrame, how: str, tasks: int, chunk: int = 1) -> DataFrame:
+    made = {"static": lambda: assign_static(classes, tasks), "dynamic": lambda: assign_dynamic(classes, chunk), "guided": lambda: assign_guided(classes, tasks), "weighted": lambda: assign_weighted(classes, tasks)}
+    return made[how]()
+
+
+def slots_of(n: int, how: str, tasks: int, chunk: int = 1) -> np.ndarray:
+    """The slot of each of ``n`` ranks, for blocks of candidates."""
+    rank = np.arange(n)
+    if how == "static":
+        return rank * tasks // max(1, n)
+    if how == "dynamic":
+        return rank // chunk
+    return np.searchsorted(guided_bounds(n, tasks), rank, "right") - 1
+
+
+def place(rows: DataFrame, slots: int) -> DataFrame:
+    """One task for each slot: a slot's number is its partition, and no partitions are merged."""
+    return rows.repartitionById(max(1, slots), F.col("slot"))
+
+
 def imbalance(slots: DataFrame) -> DataFrame:
     """Largest and mean work of a slot, and their ratio."""
     work = slots.groupBy("slot").agg(F.sum("weight").alias("w"))

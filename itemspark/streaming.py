@@ -62,22 +62,68 @@ def dedup(events: DataFrame) -> DataFrame:
 
 
 def running(events: DataFrame) -> DataFrame:
-    """Running count and largest value of each type, kept as state from batch to batch."""
+    """Running count and largest value (null if none) of each type, kept as state from batch to batch."""
 
     def step(key: tuple, parts: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
-        n, top = state.get if state.exists else (0, float("-inf"))
+        n, top = state.get if state.exists else (0, None)
         for p in parts:
-            n, top = n + len(p), max(top, float(p["value"].max()))
+            values = p["value"].dropna()
+            n = n + len(p)
+            if len(values):
+                top = float(values.max()) if top is None else max(top, float(values.max()))
         state.update((n, top))
-        yield pd.DataFrame({"event_type": [key[0]], "n": [n], "top": [top]})
+        yield pd.DataFrame({"event_type": [key[0]], "n": [n], "top": pd.Series([top], dtype="float64")})
 
     return events.groupBy("event_type").applyInPandasWithState(step, "event_type string, n long, top double", "n long, top double", "update", "NoTimeout")
 
 
-def upkeep(spark: SparkSession, path: str) -> Callable[[DataFrame, int], None]:
-    """foreachBatch sink of per-batch item supports; a repeated batch replaces its own part."""
+def baskets_of(events: DataFrame, quiet: str = "3 days") -> DataFrame:
+    """(event_type, user_id, ts): each time a user comes to an item anew, after ``quiet`` without it.
+
+    The state of a (type, user) is the time of its last event. It is dropped when the watermark has
+    passed that by ``quiet``: the next event would count anew in any case, so nothing is lost, and
+    what is kept doesn't grow with all users ever seen.
+    """
+    gap = pd.Timedelta(quiet)
+
+    def step(key: tuple, parts: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
+        if state.hasTimedOut:
+            state.remove()
+            return
+        last = pd.Timestamp(state.get[0], unit="us") if state.exists else None
+        out = []
+        for ts in sorted(t for p in parts for t in p["ts"]):
+            if last is None or ts - last > gap:
+                out.append(ts)
+            last = ts if last is None else max(last, ts)
+        state.update((last.value // 1000,))
+        end = int((last + gap).value // 1_000_000)
+        state.setTimeoutTimestamp(max(end, state.getCurrentWatermarkMs() + 1))
+        if out:
+            yield pd.DataFrame({"event_type": key[0], "user_id": key[1], "ts": out})
+
+    kept = events.withWatermark("ts", LATE).select("event_type", "user_id", "ts")
+    return kept.groupBy("event_type", "user_id").applyInPandasWithState(step, "event_type string, user_id long, ts timestamp", "last long", "append", "EventTimeTimeout")
+
+
+def upkeep(path: str) -> Callable[[DataFrame, int], None]:
+    """foreachBatch sink of each batch's distinct (user, item); a repeated batch replaces its own part."""
 
     def add(batch: DataFrame, number: int) -> None:
-        batch.select("user_id", "event_type").distinct().groupBy("event_type").agg(F.count("*").alias("support")).write.mode("overwrite").parquet(f"{path}/batch={number}")
+        batch.select("user_id", "event_type").distinct().write.mode("overwrite").parquet(f"{path}/batch={number}")
 
     return add
+
+
+def kept_supports(spark: SparkSession, path: str) -> DataFrame:
+    """Exact supports over all batches so far: a user seen in several counts once."""
+    pairs = spark.read.schema("user_id long, event_type string, batch int").parquet(path)
+    return pairs.select("user_id", "event_type").distinct().groupBy("event_type").agg(F.count("*").alias("support"))
+
+
+def keep_up(stream: DataFrame) -> DataFrame:
+    """Run the upkeep to the end of what is there; the supports."""
+    spark = stream.sparkSession
+    out, state = new_path(spark, "upkeep"), new_path(spark, "stream-state")
+    stream.writeStream.foreachBatch(upkeep(out)).option("checkpointLocation", state).trigger(availableNow=True).start().awaitTermination()
+    return kept_supports(spark, out)
