@@ -119,7 +119,8 @@ def test_template_pages_make_no_pairs(spark, own, monkeypatch):
     def counted(diffs, percent):
         out = plain(diffs, percent)
         keys = ["lead", "side", "item"]
-        met.append(sum(left.groupBy(keys).count().withColumnRenamed("count", "n").join(right.groupBy(keys).count(), keys).selectExpr("coalesce(sum(n * count), 0) AS n").first()["n"] for left, right in out))
+        left, right = (df.groupBy(keys).count() for df in out)
+        met.append(left.withColumnRenamed("count", "n").join(right, keys).selectExpr("coalesce(sum(n * count), 0) AS n").first()["n"])
         return out
 
     monkeypatch.setattr(near_dup, "meetings", counted)
@@ -253,9 +254,39 @@ def test_neighbours(spark):
     assert hits >= 0.9 * 20 * len(got)
     assert ann.recall(found, df) >= 0.9
     assert ann.search(df.limit(0)).count() == 0
-    # blocks of queries change nothing
-    again = ann.search(df, block=20)
-    assert again.exceptAll(found).isEmpty() and found.exceptAll(again).isEmpty()
+
+
+def test_clustered_vectors_are_hardly_multiplied(spark):
+    """On clustered vectors the chunks visited hold a small part of all pairs, and recall is kept."""
+    rng = np.random.default_rng(12)
+    x = rng.normal(size=(60, 32))[rng.integers(0, 60, 6000)] + rng.normal(size=(6000, 32)) * 0.1
+    df = spark.createDataFrame([(i, v.astype(np.float32).tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<float>")
+    options = dict(tables=4, m=10, probes=150, width=2.4, seed=11, sure=0.9)
+    index = ann.Index.build(df, "vec_id", "embedding", 20, options)
+    visited = index.visits().agg({"n": "sum"}).first()[0]
+    # four tables, each of which may bring a vector again
+    assert visited < 0.15 * 300 * 6000 * 4
+    found = ann.search(df)
+    assert ann.recall(found, df) >= 0.95
+    kth = found.filter("rank = 20").selectExpr("query_id", "score AS kth")
+    scanned = index.scans(kth).agg({"n": "sum"}).first()[0] or 0
+    print("visited share", visited / (4 * 300 * 6000), "scanned share", scanned / (300 * 6000))
+    assert scanned < 0.3 * 300 * 6000
+
+
+def test_crowded_cells_are_cut(spark, monkeypatch):
+    """Thousands of equal vectors fill many chunks, and results stay exact."""
+    monkeypatch.setattr(ann, "CHUNK", 100)
+    x = np.random.default_rng(3).normal(size=(1500, 8))
+    x[:1000] = x[0]
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>")
+    index = ann.Index.build(df, "vec_id", "embedding", 20, dict(tables=2, m=4, probes=20, width=2.4, seed=1, sure=0.9))
+    sizes = [r["count"] for r in index.filed.groupBy("chunk").count().collect()]
+    assert max(sizes) < 180 and sum(sizes) == 2 * 1500
+    rows = ann.search(df, tables=2, m=4, probes=20).filter("query_id = 0").orderBy("rank").collect()
+    own = float((x[0] * x[0]).sum())
+    equal = [r["vec_id"] for r in rows if r["score"] == own]
+    assert len(rows) == 20 and equal and equal == list(range(1, 1 + len(equal)))
 
 
 @pytest.mark.parametrize("kind", ["one long", "one tiny", "spread"])
