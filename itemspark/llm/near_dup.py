@@ -4,8 +4,9 @@
    short signature. Rows with equal sets form a class, the node of all that follows, whatever
    their ids.
 2. Classes that share a band key are candidates. A bucket of n members is not
-   expanded into n*n/2 pairs: each member is compared with the bucket's leader, and verified
-   links are merged into components. Pairs inside one component need no test, as their link
+   expanded into n*n/2 pairs: each member is compared with the bucket's leader, the one that meets
+   most others over all bands (of a group of edited copies that is the text they were made from,
+   whatever its id), and verified links are merged into components. Pairs inside one component need no test, as their link
    cannot change the result. A pair across components is left out only where a bound proves
    that it is no link (``across``); all others are compared.
 3. Leader pairs pass the signature check (an estimate, with a limit that a link falls short of
@@ -209,19 +210,19 @@ def components(links: DataFrame, name: str = "stars") -> DataFrame:
 
 
 def _differences(placed: DataFrame, sets: DataFrame) -> DataFrame:
-    """For each (node, root, lead): sizes, the shingles in the node only (own) and in the lead only (missing)."""
+    """For each (node, root, lead), other (than the lead's component): sizes, the shingles in the node only (own) and in the lead only (missing)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for node, root, lead, x, y in zip(*batch.columns, strict=True):
+            for node, root, lead, other, x, y in zip(*batch.columns, strict=True):
                 x, y = np.frombuffer(x.as_buffer(), np.int64), np.frombuffer(y.as_buffer(), np.int64)
                 own, missing = np.setdiff1d(x, y, assume_unique=True), np.setdiff1d(y, x, assume_unique=True)
                 fixed = [pa.array([v], pa.int64()) for v in (node.as_py(), root.as_py(), lead.as_py(), len(x), len(y), len(own), len(missing))]
-                yield pa.RecordBatch.from_arrays([*fixed, *(pa.array([v], pa.list_(pa.int64())) for v in (own, missing))], names=["node", "root", "lead", "size", "lead_size", "a", "b", "own", "missing"])
+                yield pa.RecordBatch.from_arrays([*fixed, pa.array([other.as_py()]), *(pa.array([v], pa.list_(pa.int64())) for v in (own, missing))], names=["node", "root", "lead", "size", "lead_size", "a", "b", "other", "own", "missing"])
 
     joined = placed.join(sets.withColumnRenamed("set", "x").hint("merge"), "node").join(sets.select(F.col("node").alias("lead"), F.col("set").alias("y")).hint("merge"), "lead")
-    kind = "node long, root long, lead long, size long, lead_size long, a long, b long, own array<long>, missing array<long>"
-    return cut(joined.select("node", "root", "lead", "x", "y").mapInArrow(run, kind), "differences", SET_ROWS)
+    kind = "node long, root long, lead long, size long, lead_size long, a long, b long, other boolean, own array<long>, missing array<long>"
+    return cut(joined.select("node", "root", "lead", "other", "x", "y").mapInArrow(run, kind), "differences", SET_ROWS)
 
 
 def meetings(diffs: DataFrame, percent: int) -> tuple[DataFrame, DataFrame]:
@@ -253,7 +254,7 @@ def meetings(diffs: DataFrame, percent: int) -> tuple[DataFrame, DataFrame]:
     each = F.explode(F.concat("own", "missing"))
     often = cut(whole.select("lead", each.alias("item")).groupBy("lead", "item").agg(F.count("*").alias("n")).filter("n > 1"), "item-counts")
     flagged = lambda side, mine: F.transform(side, lambda x: F.struct(x.alias("item"), F.lit(mine).alias("mine")))
-    items = whole.select("node", "root", "lead", "size", "a", "b", "near", "to_far", "to_near", F.explode(F.concat(flagged("own", 1), flagged("missing", 0))).alias("i")).select("*", "i.*").drop("i")
+    items = whole.select("node", "root", "lead", "size", "a", "b", "near", "other", "to_far", "to_near", F.explode(F.concat(flagged("own", 1), flagged("missing", 0))).alias("i")).select("*", "i.*").drop("i")
     one = Window.partitionBy("node", "lead")
     found = items.join(often.hint("merge"), ["lead", "item"]).withColumns({"order": F.row_number().over(one.orderBy("n", "item")), "shared_a": F.sum("mine").over(one), "shared_b": F.sum(1 - F.col("mine")).over(one)})
     # what no other member has comes first
@@ -261,27 +262,28 @@ def meetings(diffs: DataFrame, percent: int) -> tuple[DataFrame, DataFrame]:
     placed = found.withColumns({"place": d - shared + F.col("order"), "shared": shared})
     placed = cut(placed.filter((F.least("to_far", "to_near") <= F.col("shared")) & (F.col("place") <= d - F.least("to_far", "to_near") + 1)).drop("order", "n", "mine"), "rarest")
     within = lambda need: (F.col(need) <= F.col("shared")) & (F.col("place") <= d - F.col(need) + 1)
-    left = placed.filter("not near and root <> lead").withColumn("w", F.explode(F.array(F.struct(F.lit("far").alias("side"), F.col("to_far").alias("need")), F.struct(F.lit("near").alias("side"), F.col("to_near").alias("need"))))).select("*", "w.*").drop("w")
+    left = placed.filter("not near and other").withColumn("w", F.explode(F.array(F.struct(F.lit("far").alias("side"), F.col("to_far").alias("need")), F.struct(F.lit("near").alias("side"), F.col("to_near").alias("need"))))).select("*", "w.*").drop("w")
     right = placed.withColumn("side", F.when(F.col("near"), "near").otherwise("far"))
     return left.filter(within("need")), right.filter(within("to_far"))
 
 
-def across(docs: DataFrame, own: DataFrame, nodes: DataFrame, width: int, percent: int) -> tuple[DataFrame, DataFrame]:
+def across(docs: DataFrame, own: DataFrame, centres: DataFrame, nodes: DataFrame, width: int, percent: int) -> tuple[DataFrame, DataFrame]:
     """Pairs (a, b) of different components in one bucket that can still be links, and their sets.
 
-    The lead of a bucket is the root of its largest component. Members that link with it by the
+    The lead of a bucket is the most central node of its largest component. Members that link with it by the
     size of their difference are known; the others meet as ``meetings`` says, so a large group of
     copies edited in different places, or of pages of one template, makes no pairs, and no link
     is lost.
     """
     by_root = own.groupBy("key", "root").agg(F.count("*").alias("n"))
     main = by_root.groupBy("key").agg(F.max(F.struct("n", "root")).alias("main"), F.count("*").alias("roots")).filter("roots > 1")
-    main = cut(main.select("key", F.col("main.root").alias("lead")), "open")
-    placed = cut(own.join(main.hint("merge"), "key").select("node", "root", "lead").distinct(), "placed")
+    main = cut(main.select("key", F.col("main.root").alias("root")).join(centres, "root").select("key", "lead"), "open")
+    roots = centres.select("lead", F.col("root").alias("lead_root"))
+    placed = cut(own.join(main.hint("merge"), "key").select("node", "root", "lead").distinct().join(roots.hint("merge"), "lead").select("node", "lead", "root", (F.col("root") != F.col("lead_root")).alias("other")), "placed")
     sets = _sets_of(docs, placed.select("node").union(placed.select("lead")).distinct(), nodes, width, "open-sets")
     diffs = _differences(placed, sets)
     linked = (100 + percent) * (F.col("a") + F.col("b")) <= (100 - percent) * (F.col("size") + F.col("lead_size"))
-    found = diffs.filter(linked & F.expr("root <> lead and node <> lead")).select(F.greatest("node", "lead").alias("a"), F.least("node", "lead").alias("b"))
+    found = diffs.filter(linked & F.col("other")).select(F.greatest("node", "lead").alias("a"), F.least("node", "lead").alias("b"))
     left, right = meetings(diffs, percent)
     side = lambda df, k: df.select("lead", "side", "item", *(F.col(x).alias(f"{x}{k}") for x in ("node", "root", "size", "a", "b", "shared_a", "shared_b")))
     # shingles held by one member only can't be shared
@@ -304,32 +306,38 @@ def _assigned(docs: DataFrame, doc_id: str, text: str, width: int, percent: int)
 
     all_rows = cut(_sketches(sent, width, bands), "sketches", TEXT_ROWS)
     live = all_rows.filter("doc is not null and n_shingles > 0")
-    # numbered as they are written: a node for each class, whose text is that of its smallest row
+    # numbered as they are written, by their smallest row, whose text stands for the class
     classes = live.groupBy("f1", "f2").agg(F.min(F.struct("doc", "th")).alias("r")).select("f1", "f2", "r.doc", "r.th")
+    classes = classes.repartitionByRange("doc", "th", "f1", "f2").sortWithinPartitions("doc", "th", "f1", "f2")
     nodes = cut(classes.withColumn("node", F.monotonically_increasing_id()), "classes")
     chosen = cut(live.select("doc", "th", "f1", "f2", "sig", "bands").join(nodes.hint("merge"), ["doc", "th", "f1", "f2"]).dropDuplicates(["node"]).select("node", "sig", "bands"), "reps")
 
     banded = chosen.select("node", F.explode("bands").alias("key"))
-    shared = cut(banded.groupBy("key").agg(F.count("*").alias("n"), F.min("node").alias("low")).filter("n > 1").drop("n"), "shared")
+    shared = cut(banded.groupBy("key").agg(F.count("*").alias("n")).filter("n > 1"), "shared")
     member = cut(banded.join(shared.hint("merge"), "key"), "members")
+    # how many others a node meets over all its buckets
+    central = cut(member.groupBy("node").agg(F.sum("n").alias("met")), "central")
+    member = cut(member.join(central.hint("merge"), "node").select("node", "key", "met"), "met")
+    leaders = member.groupBy("key").agg(F.max(F.struct("met", -F.col("node"))).alias("top")).select("key", (-F.col("top.col2")).alias("leader"))
 
-    led = cut(member.filter("node <> low").select(F.col("node").alias("a"), F.col("low").alias("b")).distinct(), "led")
-    near = cut(_alike(led, chosen, least), "near")
+    led = member.join(leaders.hint("merge"), "key").filter("node <> leader").select(F.greatest("node", "leader").alias("a"), F.least("node", "leader").alias("b"))
+    near = cut(_alike(cut(led.distinct(), "led"), chosen, least), "near")
     sets = _sets_of(sent, near.select(F.explode(F.array("a", "b")).alias("node")).distinct(), nodes, width, "sets")
     links = cut(_linked(near, sets, percent), "links", SET_ROWS)
     comp = cut(components(links), "components")
 
     own = cut(member.join(comp.hint("merge"), "node", "left").select("node", "key", F.coalesce("root", "node").alias("root")), "own")
-    pairs, sets = across(sent, own, nodes, width, percent)
+    centres = own.select("node", "root").distinct().join(central.hint("merge"), "node").groupBy("root").agg(F.max(F.struct("met", -F.col("node"))).alias("top")).select("root", (-F.col("top.col2")).alias("lead"))
+    pairs, sets = across(sent, own, cut(centres, "centres"), nodes, width, percent)
     # pairs that were compared in full already
     more = cut(_linked(cut(pairs.join(near.hint("merge"), ["a", "b"], "left_anti"), "across"), sets, percent), "more-links", SET_ROWS)
     if not more.isEmpty():
         comp = cut(components(links.unionByName(more), "more-stars"), "more-components")
 
-    named = comp.join(nodes.select("node", "doc").hint("merge"), "node")
-    roots = named.groupBy("root").agg(F.min(F.struct("doc", "node")).alias("low")).select("root", F.col("low.doc").alias("component"), F.col("low.node").alias("head"))
-    placed = nodes.join(comp.join(roots.hint("merge"), "root").select("node", "component", "head").hint("merge"), "node", "left")
-    placed = placed.select("f1", "f2", F.coalesce("component", "doc").alias("component"), F.when(F.coalesce("head", "node") == F.col("node"), F.struct("doc", "th")).alias("head"))
+    # nodes are numbered by their ids, so the root has the smallest
+    named = comp.join(nodes.select(F.col("node").alias("root"), F.col("doc").alias("component")).hint("merge"), "root")
+    placed = nodes.join(named.hint("merge"), "node", "left")
+    placed = placed.select("f1", "f2", F.coalesce("component", "doc").alias("component"), F.when(F.coalesce("root", "node") == F.col("node"), F.struct("doc", "th")).alias("head"))
     # rows without shingles, as many as there may be, stand alone and join nothing
     alone = all_rows.filter("doc is null or n_shingles = 0").select("doc", "th", "n_shingles", F.col("doc").alias("component"), F.lit(True).alias("first"))
     row = F.struct("doc", "th")
