@@ -9,11 +9,16 @@ nearest. A limit lies midway between the cosine that all but ``outlying`` of the
 texts reach (against centroids of the other half of them) and the one that as few foreign texts
 exceed, and at the former where foreign texts go beyond it.
 
-Training texts are a bounded sample: ``per_language`` rows of each language at most, by hash.
+Training texts are a bounded sample: about ``per_language`` rows of each language, drawn one by one by
+a hash of id, text length and place. They are counted where they lie, whole; what comes to the driver
+is at most 24 KB of counts for each, whatever a text's length. More than ``languages``
+different values of the language column are an error, not a sample.
 
 Defined results: a null text, or one without a letter, is ``und`` with score 0 and rejected; rows
-with a null language are never learned from; without training rows all is ``und``; repeated rows
-are judged each; an empty table gives an empty result; other columns are not read.
+with a null language are never learned from; without training rows all is ``und``; equal cosines go
+to the language that sorts first; a cosine equal to the limit is accepted; very long texts are
+counted piece by piece; repeated rows are judged each; an empty table gives an empty result; other
+columns are not read.
 """
 
 from __future__ import annotations
@@ -123,9 +128,12 @@ def _k_means(x: np.ndarray, k: int, rounds: int, rng: np.random.Generator) -> np
     return centre
 
 
-def train(texts: list[str], langs: list[str], *, clusters: int = 3, rounds: int = 8, outlying: float = 0.005, seed: int = 5) -> Centroids:
+def train(texts: list[str], langs: list[str], **options) -> Centroids:
+    return train_counts(*counts(texts), langs, **options)
+
+
+def train_counts(count: np.ndarray, letters: np.ndarray, langs: list[str], *, clusters: int = 3, rounds: int = 8, outlying: float = 0.005, seed: int = 5) -> Centroids:
     rng = np.random.default_rng(seed)
-    count, letters = counts(texts)
     use = letters > 0
     count, lang = count[use], np.array(langs, object)[use]
     names = sorted(set(lang.tolist()))
@@ -158,17 +166,34 @@ def held_out(doc_id: Column) -> Column:
     return F.coalesce(F.crc32(doc_id.cast("string").cast("binary")) % 4 == 2, F.lit(False))
 
 
-def fit(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", lang: str = "lang", per_language: int = 1000, **options) -> Centroids:
+def fit(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", lang: str = "lang", per_language: int = 1000, languages: int = 1000, **options) -> Centroids:
     """Centroids from a bounded sample of the rows that are not held out."""
+    ship(docs.sparkSession)
     rows = docs.select(F.col(doc_id).alias("id"), F.col(text).cast("string").alias("text"), F.col(lang).cast("string").alias("lang")).filter("lang is not null and text is not null")
     rows = rows.filter(~held_out(F.col("id")))
-    sizes = {r["lang"]: r["n"] for r in rows.groupBy("lang").agg(F.count("*").alias("n")).collect()}
+    sizes = {r["lang"]: r["n"] for r in rows.groupBy("lang").agg(F.count("*").alias("n")).limit(languages + 1).collect()}
+    if len(sizes) > languages:
+        raise ValueError(f"more than {languages} languages")
     if not sizes:
         return train([], [], **options)
-    share = F.create_map(*[x for name, n in sizes.items() for x in (F.lit(name), F.lit(min(1.0, 1.2 * per_language / n)))])
-    draw = F.pmod(F.xxhash64("id", F.length("text")), F.lit(1 << 30)) / float(1 << 30)
-    drawn = rows.filter(draw < F.element_at(share, F.col("lang"))).select("lang", "text").limit(2 * per_language * len(sizes)).collect()
-    return train([r["text"] for r in drawn], [r["lang"] for r in drawn], **options)
+    share = F.create_map(*[x for name, n in sizes.items() for x in (F.lit(name), F.lit(min(1.0, per_language / n)))])
+    draw = F.pmod(F.xxhash64("id", F.length("text"), F.monotonically_increasing_id()), F.lit(1 << 30)) / float(1 << 30)
+
+    def counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for lo in range(0, b.num_rows, 64):
+                part = b.slice(lo, 64)
+                count, letters = counts(part.column(2).to_pylist())
+                at = [np.flatnonzero(c) for c in count]
+                yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(letters), pa.array([a.astype("<u2").tobytes() for a in at], pa.binary()), pa.array([c[a].astype("<f4").tobytes() for c, a in zip(count, at, strict=True)], pa.binary())], names=["lang", "draw", "letters", "at", "n"])
+
+    drawn = rows.withColumn("draw", draw).filter(F.col("draw") < F.element_at(share, F.col("lang"))).select("lang", "draw", "text").mapInArrow(counted, "lang string, draw double, letters long, at binary, n binary")
+    # the order in which rows arrive doesn't matter
+    seen = sorted(drawn.collect(), key=lambda r: (r["lang"], r["draw"], bytes(r["at"]), bytes(r["n"])))
+    count = np.zeros((len(seen), DIMENSIONS), np.float32)
+    for row, r in zip(count, seen, strict=True):
+        row[np.frombuffer(r["at"], "<u2")] = np.frombuffer(r["n"], "<f4")
+    return train_counts(count, np.array([r["letters"] for r in seen], np.int64), [r["lang"] for r in seen], **options)
 
 
 def identify(docs: DataFrame, model: Centroids, *, text: str = "text", prefix: str = "") -> DataFrame:
