@@ -186,3 +186,23 @@ def test_levels_are_counted_by_schedule_only_when_few(case, monkeypatch):
     monkeypatch.setattr(levels, "count_scheduled", None)
     short = {k: v for k, v in want.items() if k.count(",") < 2}
     assert answer(apriori(b, HALF, "tidset", schedule="static", max_k=2)) == short
+
+
+def test_sampled_answers(case):
+    """All transactions sampled give the exact answer; half of them an answer that is measured."""
+    b, want = case
+    exact = cut(apriori(b, HALF, "tidset"), "exact")
+    assert answer(baselines.mine_sample(b, HALF, percent=100)) == want
+    half = cut(baselines.mine_sample(b, HALF, percent=50), "half")
+    got = baselines.recall_precision(half, exact).first()
+    both = len(set(answer(half)) & set(want))
+    assert (got["found"], got["true"], got["both"]) == (half.count(), len(want), both)
+    assert got["recall"] == round(both / len(want), 6) and got["precision"] == round(both / half.count(), 6)
+
+
+def test_time_and_exchange(spark):
+    rows = spark.range(50_000).selectExpr("id % 1000 AS k")
+    plain = lambda: rows.selectExpr("sum(k)").collect()
+    shuffled = lambda: rows.repartition(8, "k").groupBy("k").count().collect()
+    assert measures.exchange_bytes(spark, shuffled) > measures.exchange_bytes(spark, plain)
+    assert 0 < measures.timed(lambda: rows, 3) < 60
