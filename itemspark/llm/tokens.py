@@ -1,8 +1,9 @@
 """Token ids of whole texts under the word-end BPE vocabulary, word by word.
 
-Texts repeat their words. A batch of texts is cut at white space, its distinct chunks are cut into
-words as the vocabulary's own rules do it (no word crosses white space), and each distinct word is
-encoded once while it stays in a bounded cache. Texts with characters
+Texts repeat their words. A batch of texts is cut at white space, its distinct chunks are looked up
+in a bounded cache; unknown ones are cut into words as the vocabulary's own rules do it (no word
+crosses white space), and each distinct word is encoded once while it stays in a second such cache.
+Texts with characters
 outside a plainly safe range (where Unicode tables of two libraries may disagree) go to the
 tokenizers library whole. Null texts are empty.
 """
@@ -90,66 +91,92 @@ def _gather(values: np.ndarray, start: np.ndarray, at: np.ndarray) -> tuple[np.n
     return values.take(place), ends
 
 
-class WordCache:
-    """Ids of words seen so far. When there are more than ``most``, those met once are forgotten."""
-
-    def __init__(self, encode: Callable[[list[str]], list[list[int]]], most: int = 300_000) -> None:
-        self.encode, self.most = encode, most
-        self.clear()
+class _Store:
+    """Ids by key, one key's after another's, with the number of uses."""
 
-    def clear(self) -> None:
+    def __init__(self) -> None:
         self.at: dict[str, int] = {}
         self.ids = np.zeros(1 << 16, np.uint16)
         self.start = np.zeros(1, np.int64)
         self.uses = np.zeros(0, np.int64)
 
-    def _forget(self) -> None:
-        keep = [(k, i) for k, i in self.at.items() if self.uses[i] > 1]
-        ids = [self.ids[self.start[i] : self.start[i + 1]].tolist() for _, i in keep]
-        self.clear()
-        if 2 * len(keep) < self.most:
-            self._add([k for k, _ in keep], ids)
+    def add(self, keys: list[str], ids: np.ndarray, size: np.ndarray) -> None:
+        n, used = len(self.at), int(self.start[-1])
+        self.at.update(zip(keys, range(n, n + len(keys)), strict=True))
+        if used + len(ids) > len(self.ids):
+            self.ids = np.concatenate([self.ids, np.zeros(max(len(self.ids), used + len(ids)), np.uint16)])
+        self.ids[used : used + len(ids)] = ids
+        self.start = np.concatenate([self.start, used + np.cumsum(size)])
+        self.uses = np.concatenate([self.uses, np.zeros(len(keys), np.int64)])
+
+    def without_rare(self, most: int) -> _Store:
+        """Only keys used more than once, if these are few enough."""
+        out = _Store()
+        at = np.flatnonzero(self.uses > 1)
+        if 2 * len(at) < most:
+            kept = set(at.tolist())
+            ids, ends = _gather(self.ids, self.start, at)
+            out.add([k for k, i in self.at.items() if i in kept], ids, np.diff(ends))
+        return out
+
+
+class WordCache:
+    """Ids of chunks (stretches without white space) and of words seen so far.
+
+    When there are more than ``most`` words or twice as many chunks, those met once are forgotten. Texts outside the
+    safe range are encoded whole and not kept.
+    """
+
+    def __init__(self, encode: Callable[[list[str]], list[list[int]]], most: int = 300_000) -> None:
+        self.encode, self.most = encode, most
+        self.words, self.chunks = _Store(), _Store()
 
     def __call__(self, texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
         """Ids of all texts in one array, and the texts' offsets in it."""
-        if len(self.at) > self.most:
-            self._forget()
-        plain = ["" if not t or is_odd(t) else t.lower() for t in texts]
+        if len(self.words.at) > self.most:
+            self.words = self.words.without_rare(self.most)
+        if len(self.chunks.at) > 2 * self.most:
+            self.chunks = self.chunks.without_rare(2 * self.most)
         odd = [i for i, t in enumerate(texts) if t and is_odd(t)]
+        apart = set(odd)
         # Arrow cuts at white space and numbers the distinct chunks of all texts
-        lists = pc.ascii_split_whitespace(pa.array(plain, pa.large_string()))
+        lists = pc.ascii_split_whitespace(pa.array(["" if not t or i in apart else t.lower() for i, t in enumerate(texts)], pa.large_string()))
         coded = lists.flatten().dictionary_encode()
         chunk, ends = coded.indices.to_numpy(), lists.offsets.to_numpy()
-        cut = [_WORD.findall(c) for c in coded.dictionary.to_pylist()] + [[WHOLE + texts[i]] for i in odd]
+        keys = coded.dictionary.to_pylist()
+        at = np.fromiter(map(self.chunks.at.get, keys, repeat(-1)), np.int64, len(keys))
+        new = np.flatnonzero(at < 0)
+        if len(new):
+            at[new] = len(self.chunks.at) + np.arange(len(new))
+            self._learn([keys[i] for i in new.tolist()])
+        self.chunks.uses += np.bincount(at, np.bincount(chunk, minlength=len(keys)), len(self.chunks.uses)).astype(np.int64)
+        ids, start, place = self.chunks.ids, self.chunks.start, at[chunk]
         if odd:
-            chunk = np.insert(chunk, ends[odd], np.arange(len(cut) - len(odd), len(cut)))
+            whole = self.encode([WHOLE + texts[i] for i in odd])
+            used, size = int(start[-1]), np.fromiter(map(len, whole), np.int64, len(whole))
+            place = np.insert(place, ends[odd], len(start) - 1 + np.arange(len(odd)))
+            ids = np.concatenate([ids[:used], np.fromiter((x for w in whole for x in w), np.uint16, int(size.sum()))])
+            start = np.concatenate([start, used + np.cumsum(size)])
             ends = ends + np.append(0, np.cumsum(np.isin(np.arange(len(texts)), odd)))
+        flat, chunk_ends = _gather(ids, start, place)
+        return flat, chunk_ends[ends]
+
+    def _learn(self, fresh: list[str]) -> None:
+        """Add chunks, of whose words the unknown ones are encoded once."""
+        cut = list(map(_WORD.findall, fresh))
         keys = [w for ws in cut for w in ws]
-        at = np.fromiter(map(self.at.get, keys, repeat(-1)), np.int64, len(keys))
+        at = np.fromiter(map(self.words.at.get, keys, repeat(-1)), np.int64, len(keys))
         new = np.flatnonzero(at < 0)
         if len(new):
-            fresh = list(dict.fromkeys(keys[i] for i in new.tolist()))
-            self._add(fresh, self.encode(fresh))
-            at[new] = np.fromiter((self.at[keys[i]] for i in new.tolist()), np.int64, len(new))
+            words = list(dict.fromkeys(keys[i] for i in new.tolist()))
+            made = self.encode(words)
+            size = np.fromiter(map(len, made), np.int64, len(made))
+            self.words.add(words, np.fromiter((x for w in made for x in w), np.uint16, int(size.sum())), size)
+            at[new] = np.fromiter((self.words.at[keys[i]] for i in new.tolist()), np.int64, len(new))
+        self.words.uses += np.bincount(at, minlength=len(self.words.uses))
+        ids, ends = _gather(self.words.ids, self.words.start, at)
         n_words = np.fromiter(map(len, cut), np.int64, len(cut))
-        times = np.repeat(np.bincount(chunk, minlength=len(cut)), n_words)
-        self.uses += np.bincount(at, times, len(self.at)).astype(np.int64)
-        flat, word_ends = _gather(self.ids, self.start, at)
-        flat, chunk_ends = _gather(flat, word_ends[np.append(0, np.cumsum(n_words))], chunk)
-        return flat, chunk_ends[ends]
-
-    def _add(self, keys: list[str], ids: list[list[int]]) -> None:
-        n = len(self.at)
-        self.at.update(zip(keys, range(n, n + len(keys)), strict=True))
-        size = np.fromiter(map(len, ids), np.int64, len(ids))
-        used = int(self.start[-1])
-        ends = used + np.cumsum(size)
-        if len(ends) and ends[-1] > len(self.ids):
-            self.ids = np.concatenate([self.ids, np.zeros(max(len(self.ids), int(ends[-1])), np.uint16)])
-        if len(ends):
-            self.ids[used : ends[-1]] = np.fromiter((x for w in ids for x in w), np.uint16, int(ends[-1]) - used)
-        self.start = np.concatenate([self.start, ends])
-        self.uses = np.concatenate([self.uses, np.zeros(len(keys), np.int64)])
+        self.chunks.add(fresh, ids, np.diff(ends[np.append(0, np.cumsum(n_words))]))
 
 
 def batches_of(texts: list[str | None], limit: int = 1 << 21) -> Iterator[tuple[int, int]]:
