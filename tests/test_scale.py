@@ -206,3 +206,23 @@ def test_time_and_exchange(spark):
     shuffled = lambda: rows.repartition(8, "k").groupBy("k").count().collect()
     assert measures.exchange_bytes(spark, shuffled) > measures.exchange_bytes(spark, plain)
     assert 0 < measures.timed(lambda: rows, 3) < 60
+
+
+@pytest.mark.parametrize("layout", ["tidset", "bitmask", "diffset"])
+def test_whole_transactions_are_counted_where_they_lie(spark, monkeypatch, layout):
+    """No table of pairs, numbers or payloads is written, and shards and passes of any size agree."""
+    src = spark.range(500).selectExpr("id", "id % 2 AS a", "CASE WHEN id % 7 > 0 THEN id % 3 END AS b", "id % 5 AS c", "id % 4 DIV 2 AS d")
+    exprs = {k: F.col(k) for k in "abcd"}
+    stored, t = Baskets.from_record(src, "id", exprs), Threshold(count=5)
+    want = {(r["itemset"], r["k"], r["support"]) for r in levels.apriori(stored, t, layout).collect()}
+    written = []
+    plain = baskets.cut
+    for module in (baskets, levels):
+        monkeypatch.setattr(module, "cut", lambda df, name, *a: written.append(name) or plain(df, name, *a))
+    monkeypatch.setattr(levels, "BROADCAST_CANDIDATES", 7)
+    monkeypatch.setattr(levels, "SHARD_BYTES", 4 * 14 * 33)
+    whole = Baskets.from_record(src, "id", exprs, unique=True)
+    assert whole.n == stored.n and whole.dropped == stored.dropped
+    assert {(r["itemset"], r["k"], r["support"]) for r in levels.apriori(whole, t, layout).collect()} == want
+    assert max(k for _, k, _ in want) == 4
+    assert not [n for n in written if n.startswith(("pairs", "payload", "encoded", "tids", "dense"))]
