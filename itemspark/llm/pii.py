@@ -159,10 +159,15 @@ def _outside(body: Column) -> Column:
 
 def disclosures(docs: DataFrame, found: DataFrame, *, text: str = "text", threshold: float = 0.8, prior: float = 2.0) -> tuple[DataFrame, DataFrame]:
     """(entity, term, share) of the telling terms, and the distinct texts with entities."""
+    return _disclosures(docs, found, text, threshold, prior)[:2]
+
+
+def _disclosures(docs: DataFrame, found: DataFrame, text: str = "text", threshold: float = 0.8, prior: float = 2.0) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """The same, and (digest, entities, term, held: it stands in the text as it is) of all terms that are seldom enough to tell."""
     spark = docs.sparkSession
     named = F.array_distinct(F.flatten(_each_kind(_entities)))
-    texts = found.filter("body is not null").select("digest", "body", named.alias("entities"), _outside(F.col("body")).alias("outside"), *PATTERNS)
-    texts = texts.groupBy("digest").agg(F.count("*").alias("rows"), *(F.first(c).alias(c) for c in ("body", "entities", "outside", *PATTERNS)))
+    texts = found.filter("body is not null").select("digest", "body", named.alias("entities"), *PATTERNS)
+    texts = texts.groupBy("digest").agg(F.count("*").alias("rows"), *(F.first(c).alias(c) for c in ("body", "entities", *PATTERNS)))
     texts = cut(texts, "texts")
     held = texts.select(F.explode("entities").alias("entity"), "rows").groupBy("entity").agg(F.sum("rows").alias("n_entity"))
     total = float(found.count())
@@ -174,20 +179,27 @@ def disclosures(docs: DataFrame, found: DataFrame, *, text: str = "text", thresh
     # no term with more rows than this tells of any entity
     most = held.agg(F.max((F.col("n_entity") + prior) / needed(F.col("n_entity")))).first()[0]
     if most is None:
-        return spark.createDataFrame([], "entity string, term string, share double"), texts
+        none = spark.createDataFrame([], "digest string, entities array<string>, term string, held boolean")
+        return spark.createDataFrame([], "entity string, term string, share double"), texts, none
     words = docs.select(F.explode(_words(F.col(f"`{text}`").cast("string"))).alias("term"))
     seen = words.groupBy("term").agg(F.count("*").alias("n_term")).filter(F.col("n_term") <= most)
-    # a term that stands in base matches only counts, but there is nothing to mark
-    listed = F.array(*(F.struct(_words(F.col(c)).alias("terms"), F.lit(c == "outside").alias("open")) for c in ("body", "outside")))
-    own = texts.select("digest", F.explode(listed).alias("w")).select("digest", F.explode("w.terms").alias("term"), "w.open")
+    # a term that stands in base matches only counts, but there is nothing to mark; one row for each term of a text
+    both = F.struct(_words(F.col("body")).alias("held"), _words(_outside(F.col("body"))).alias("open"))
+
+    def listed(w: Column) -> Column:
+        parts = ((F.array_intersect(w["held"], w["open"]), True, True), (F.array_except(w["held"], w["open"]), True, False), (F.array_except(w["open"], w["held"]), False, True))
+        return F.array(*(F.struct(terms.alias("terms"), F.lit(inside).alias("held"), F.lit(free).alias("open")) for terms, inside, free in parts))
+
+    own = texts.select("digest", F.explode(_let(both, listed)).alias("w")).select("digest", F.explode("w.terms").alias("term"), "w.held", "w.open")
     beside = own.join(seen.hint("merge"), "term").join(texts.select("digest", "rows", "entities").hint("merge"), "digest")
-    pairs = beside.select("term", "open", "n_term", "rows", F.explode("entities").alias("entity")).groupBy("entity", "term").agg(F.first("n_term").alias("n_term"), F.sum(F.when(~F.col("open"), F.col("rows"))).alias("together"), F.max("open").alias("open")).filter("open")
+    beside = cut(beside.select("digest", "entities", "rows", "term", "held", "open", "n_term"), "beside")
+    pairs = beside.select("term", "held", "open", "n_term", "rows", F.explode("entities").alias("entity")).groupBy("entity", "term").agg(F.first("n_term").alias("n_term"), F.sum(F.when(F.col("held"), F.col("rows"))).alias("together"), F.max("open").alias("open")).filter("open")
     rated = pairs.join(held.hint("merge"), "entity")
     chance = F.col("n_entity") / F.lit(total)
     information = F.log2(1 / chance)
     share = F.when(information > 0, F.log2(F.col("together") / F.col("n_term") / chance) / information).otherwise(0.0)
     tells = (information > 0) & ((F.col("together") + prior * chance) / (F.col("n_term") + prior) >= needed(F.col("n_entity")))
-    return cut(rated.filter(tells).select("entity", "term", share.alias("share")), "disclosing").orderBy("entity", "term"), texts
+    return cut(rated.filter(tells).select("entity", "term", share.alias("share")), "disclosing").orderBy("entity", "term"), texts, beside
 
 
 _SPAN = "array<struct<kind:string,start:int,end:int>>"
@@ -196,9 +208,9 @@ _SPAN = "array<struct<kind:string,start:int,end:int>>"
 def marked(docs: DataFrame, found: DataFrame, **options) -> DataFrame:
     """For each distinct text with an entity: digest, body, its base spans, the telling terms
     apart from them (start, end, share), and all spans, base kinds as listed, then terms."""
-    telling, texts = disclosures(docs, found, **options)
-    # words of the text only, so that a domain's many terms aren't dealt to each of its texts
-    own = texts.select("digest", F.explode("entities").alias("entity"), _words(F.col("body")).alias("own")).select("digest", "entity", F.explode("own").alias("term"))
+    telling, texts, beside = _disclosures(docs, found, **options)
+    # words of the text only, so that a domain's many terms aren't dealt to each of its texts; frequent ones tell nothing
+    own = beside.filter("held").select("digest", F.explode("entities").alias("entity"), "term")
     hit = own.join(telling.hint("merge"), ["entity", "term"]).groupBy("digest", "term").agg(F.max("share").alias("share"))
     hit = hit.groupBy("digest").agg(F.map_from_entries(F.collect_list(F.struct("term", "share"))).alias("tell"))
     plain = _each_kind(lambda kind, m: F.struct(F.lit(kind).alias("kind"), m["start"].alias("start"), m["end"].alias("end")))

@@ -471,3 +471,14 @@ def test_unknown_languages_are_rejected():
         model = langid.train([say(kinds[k]) for k in known], known)
         assert model.predict([say(kinds[out]) for _ in range(100)])[2].mean() > 0.95 and model.predict(noise)[2].mean() > 0.95
         assert model.predict([say(kinds[k]) for k in known])[2].mean() < 0.02
+
+
+def test_disclosing_words_are_listed_once(spark):
+    """Texts are kept once, without a second copy, and a term of a text is one row, also where a match cuts it."""
+    rows = ["a@b.cordelia mine", "a@b.coméabc mine alone", "call a@b.co cordelia mine", None, "mine"]
+    docs = spark.createDataFrame(list(enumerate(rows)), "doc_id long, text string")
+    _, texts, beside = pii._disclosures(docs, pii.base(docs), prior=9.0)
+    assert "outside" not in texts.columns
+    terms = [(r["digest"], r["term"], r["held"]) for r in beside.collect()]
+    assert len({t[:2] for t in terms}) == len(terms)
+    assert {(t, h) for _, t, h in terms if t in ("coméabc", "cordelia")} == {("coméabc", True), ("cordelia", True)}
