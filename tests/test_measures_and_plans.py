@@ -118,3 +118,18 @@ def test_registry():
 
     assert set(entry.oracle_sql()) <= set(entry.queries())
     assert len(entry.queries()) > 100
+
+
+@pytest.mark.parametrize("name", ["published_speedup", "published_efficiency", "sql_recursive_small"])
+def test_given_tables_are_read_and_agree_with_sql(spark, name):
+    import duckdb
+
+    from itemspark import registry
+
+    df = registry.queries()[name](spark, SF)
+    con = duckdb.connect()
+    for t in ("lineitem", "events"):
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{SF}/{t}.parquet'")
+    got = sorted(map(tuple, df.collect()))
+    assert got and got == sorted(con.execute(registry.oracle_sql()[name]).fetchall())
+    assert "lineitem" in explain(df) or name == "sql_recursive_small"
