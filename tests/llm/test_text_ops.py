@@ -159,6 +159,32 @@ def test_training_sample_is_bounded(spark):
     assert 800 <= seen[0] <= 1200
 
 
+def test_all_labels_and_rows_count(spark):
+    """Thresholds come from every labelled id and leaf sizes from every row: nothing is bounded but the drawn splits."""
+    n = 15_000
+    rng = random.Random(3)
+    # bad ones only beyond the first 12,000 in the order of a hash
+    late = {r["id"] for r in spark.range(n).orderBy(F.xxhash64("id"), "id").tail(n - 12_000)}
+    bad = [i in late and rng.random() < 0.3 for i in range(n)]
+    texts = ["".join(rng.choice("A!#") if rng.random() < rng.random() * (0.3 if b else 0.15) else "x" for _ in range(20)) + " " + " ".join(map(str, range(20))) for b in bad]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    labels = spark.createDataFrame([(i, int(not b), 0) for i, b in enumerate(bad)], "doc_id long, quality int, toxic int")
+    forests = quality.fit_rules(docs, labels, trees=10, subsample=256)
+    feats = quality.statistics(pa.array(texts))[1]
+    for name, forest in forests.forests.items():
+        x = quality.RuleForests.of(name, feats)
+        found = forest.threshold
+        forest.calibrate(forest.score(x), ~np.array(bad), 0.002)
+        assert found == pytest.approx(forest.threshold, abs=1e-12)
+        sizes = [Counter(at.tolist()) for at in forest.leaves(x)]
+        assert all(sum(s.values()) == n for s in sizes)
+        for path, s in zip(forest.path, sizes, strict=True):
+            for leaf, size in s.items():
+                assert path[leaf] == pytest.approx(math.floor(math.log2(leaf + 1)) + quality._mean_path(size))
+        assert forest.norm == pytest.approx(quality._mean_path(n))
+    assert forests.forests["characters"].threshold < 1
+
+
 def test_encoder_equals_library(texts):
     want = [e.ids for e in tokens.library().encode_batch([t or "" for t in texts], add_special_tokens=False)]
     merges = bpe.Merges()
