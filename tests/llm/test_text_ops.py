@@ -198,6 +198,25 @@ def test_encoder_equals_library(texts):
     assert merges.exact(long) == merges.merge(merges._atoms(long + bpe.END)) == tok.encode(long, add_special_tokens=False).ids
 
 
+def test_known_chunks_are_numbers():
+    """Chunks of up to 16 bytes are found without a Python string, whatever their slots; longer ones by it."""
+    rng = random.Random(1)
+    keys = list({"".join(rng.choice("ab,é") for _ in range(rng.randint(1, 20))) for _ in range(60_000)})
+    keys += ["x" * n for n in range(1, 40)] + ["12345678" + "y" * n for n in range(10)]
+    store = tokens.WordCache(tokens.library_encoder()).chunks
+    for lo in range(0, len(keys), 25_000):
+        part = keys[lo : lo + 25_000]
+        assert (store.find(pa.array(part, pa.large_string())) == -1).all()
+        store.add(part, np.arange(lo, lo + len(part)).astype(np.uint16), np.ones(len(part), np.int64))
+    assert store.find(pa.array(keys, pa.large_string())).tolist() == list(range(len(keys)))
+    assert sorted(store.at) == sorted(k for k in keys if len(k.encode()) > 16)
+    store.uses[5::3] += 2
+    kept = store.without_rare(1 << 20)
+    assert kept.find(pa.array(keys[5::3], pa.large_string())).tolist() == list(range(len(kept)))
+    assert (kept.find(pa.array(keys[6::3], pa.large_string())) == -1).all()
+    assert kept.ids[: len(kept)].tolist() == store.ids[5 : len(keys) : 3].tolist()
+
+
 def test_border_test_is_exact():
     """apart() for token pairs is what merging their joined text says."""
     merges, rng = bpe.Merges(), random.Random(3)
