@@ -217,6 +217,16 @@ def test_known_chunks_are_numbers():
     assert kept.ids[: len(kept)].tolist() == store.ids[5 : len(keys) : 3].tolist()
 
 
+def test_words_are_encoded_together():
+    """One call of the library for all new words; each word's ids are those it has alone."""
+    encode, tok = tokens.library_encoder(), tokens.library()
+    words = ["the", "'s", "''", "</", ">", "w", "é", "€…", "straße", "7", "x" * 5000, "\xa9\xae", "thequickbrown"]
+    flat, size = encode(words)
+    assert [w.tolist() for w in np.split(flat, np.cumsum(size)[:-1])] == [tok.encode(w, add_special_tokens=False).ids for w in words]
+    assert encode(["the", *tokens.SPECIAL]) == [flat[: size[0]].tolist(), *([i] for i in tokens.SPECIAL.values())]
+    assert encode(["the", tokens.WHOLE + "The 漢字"])[1] == tok.encode("The 漢字", add_special_tokens=False).ids
+
+
 def test_border_test_is_exact():
     """apart() for token pairs is what merging their joined text says."""
     merges, rng = bpe.Merges(), random.Random(3)
@@ -301,6 +311,9 @@ def test_file_checksums():
     data = out.getvalue()
     assert list(tokenfile.read_groups(pa.BufferReader(data))) == groups
     assert tokenfile.unpack_directory(groups[3][0]) == ([3, None], [3, 2])
+    # the former coder's files are refused, not misread
+    with pytest.raises(ValueError, match="not a token-id file"):
+        list(tokenfile.read_groups(pa.BufferReader(data[:-8] + b"IDMIXRC2")))
     for at in (30, len(data) - 40, len(data) - 3):
         with pytest.raises((ValueError, zlib.error)):
             list(tokenfile.read_groups(pa.BufferReader(data[:at] + bytes([data[at] ^ 1]) + data[at + 1 :])))
