@@ -8,8 +8,8 @@ from pyspark.sql import functions as F
 from itemspark import apriori as levels
 from itemspark import baselines, baskets, eclat, measures, planner, schedule, sources, streaming
 from itemspark.apriori import apriori, count_level, count_scheduled, frequent_pairs, siblings
-from itemspark.baskets import Baskets, Threshold, dense_tid, encode
-from itemspark.layouts import to_tidsets
+from itemspark.baskets import Baskets, Encoded, Threshold, dense_tid, encode
+from itemspark.layouts import to_bitwords, to_tidsets, words_to_ids
 from itemspark.session import cut, new_path
 from itemspark.workloads import MAKE
 
@@ -226,3 +226,42 @@ def test_whole_transactions_are_counted_where_they_lie(spark, monkeypatch, layou
     assert {(r["itemset"], r["k"], r["support"]) for r in levels.apriori(whole, t, layout).collect()} == want
     assert max(k for _, k, _ in want) == 4
     assert not [n for n in written if n.startswith(("pairs", "payload", "encoded", "tids", "dense"))]
+
+
+def test_recursive_query_holds_bits(spark, monkeypatch):
+    """The recursive step is given a bit for each transaction of an item, no ids, over several shards."""
+    written = {}
+    plain = baselines.cut
+
+    def kept(df, name):
+        out = plain(df, name)
+        written.setdefault(name, out)
+        return out
+
+    monkeypatch.setattr(baselines, "cut", kept)
+    n = 2 * baskets.SHARD + 10
+    items = "explode(filter(array('a', IF(id % 2 = 0, 'b,c', NULL), IF(id % 3 > 0, 'd', NULL), IF(id % 30000 = 8, 'z', NULL), IF(id = 9, 'once', NULL)), x -> x IS NOT NULL)) AS item"
+    b = Baskets.from_columns(spark.range(n).selectExpr("concat('transaction ', id) AS tid", items), "tid", "item")
+    sets = {"a": lambda i: True, "b,c": lambda i: i % 2 == 0, "d": lambda i: i % 3 > 0, "z": lambda i: i % 30000 == 8}
+    want = {}
+    for mask in range(1, 16):
+        names = [s for j, s in enumerate(sets) if mask >> j & 1]
+        held = sum(all(sets[s](i) for s in names) for i in range(n))
+        if held >= 3:
+            want[",".join(names), len(names)] = held
+    assert {(r["itemset"], r["k"]): r["support"] for r in baselines.mine_sql(b, Threshold(count=3)).collect()} == want
+    words = written["held"].select("item", F.explode("data").alias("shard")).select("item", F.explode("shard").alias("word"))
+    assert written["held"].count() == 4 and words.groupBy("item").count().agg(F.max("count")).first()[0] <= n // 64 + 1
+    assert answer(baselines.mine_sql(b, Threshold(count=n + 1))) == {}
+    assert answer(baselines.mine_sql(Baskets.from_columns(spark.createDataFrame([], "tid long, item string"), "tid", "item"), Threshold(count=1))) == {}
+
+
+def test_words_with_gaps(spark):
+    """Words between set bits are 0, whatever the width, and the last set one ends the array."""
+    offs = [0, 1, 63, 64, 300, 32_767]
+    e = Encoded(spark.createDataFrame([(s, o, 5) for s in (0, 3) for o in offs[s:]], "shard int, off int, item int"), None, 0, 1, "id", None)
+    for width in (64, 32):
+        got = {r["shard"]: r["data"] for r in to_bitwords(e, width).collect()}
+        want = {s: [sum(1 << o % width for o in offs[s:] if o // width == w) for w in range(32_768 // width)] for s in (0, 3)}
+        assert {s: [x % (1 << 64) for x in v] for s, v in got.items()} == want
+        assert {r["ids"] and tuple(r["ids"]) for r in to_bitwords(e, width).select(words_to_ids("data", width).alias("ids")).collect()} == {tuple(offs), tuple(offs[3:])}
